@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from ordermine.llm import linededup, mixing
+from pyspark.sql import functions as F
+
+from ordermine.llm import linededup, mixing, simhash
 from ordermine.storage import load
 
 
@@ -10,10 +12,15 @@ def op1_line_dedup(spark, sf_dir):
     return linededup.summary(load(spark, sf_dir, "documents"), min_docs=10)
 
 
+def op2_simhash_neardup(spark, sf_dir):
+    found = simhash.cluster(load(spark, sf_dir, "documents"), words=3, radius=3, seed=42)
+    return found.select("doc_id", F.lpad(F.lower(F.hex("bits")), 16, "0").alias("fingerprint"), "component_id")
+
+
 def op8_mix_sources(spark, sf_dir):
     plan = mixing.plan_mix(load(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op8_mix_sources)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op8_mix_sources)}
 SQL = {"op1_line_dedup": linededup.SQL, "op8_mix_sources": mixing.SQL}
