@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ordermine.llm import linededup, mixing, simhash
+from ordermine.llm import licenses, linededup, mixing, rules, sharding, simhash
 from ordermine.storage import load
 
 
@@ -17,10 +17,27 @@ def op2_simhash_neardup(spark, sf_dir):
     return found.select("doc_id", F.lpad(F.lower(F.hex("bits")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op5_license_scan(spark, sf_dir):
+    return licenses.scan(load(spark, sf_dir, "documents"))
+
+
+def op6_shard_balanced(spark, sf_dir):
+    return sharding.assign(load(spark, sf_dir, "documents"), shards=24)
+
+
 def op8_mix_sources(spark, sf_dir):
     plan = mixing.plan_mix(load(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op8_mix_sources)}
-SQL = {"op1_line_dedup": linededup.SQL, "op8_mix_sources": mixing.SQL}
+def op9_quality_rules(spark, sf_dir):
+    return rules.judge(load(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op8_mix_sources, op9_quality_rules)}
+SQL = {
+    "op1_line_dedup": linededup.SQL,
+    "op5_license_scan": licenses.sql(),
+    "op8_mix_sources": mixing.SQL,
+    "op9_quality_rules": rules.SQL,
+}
