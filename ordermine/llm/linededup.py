@@ -18,6 +18,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.llm.text import documents, line_key, lines, whole
+from ordermine.storage import save
 
 
 def _keys(text: Column) -> Column:
@@ -46,7 +47,7 @@ def drop_shared_lines(docs: DataFrame, min_docs: int = 10) -> DataFrame:
     ).where("_k is not null")
     hits = (
         at.withColumn("line_md5", F.unhex("_k"))
-        .join(frequent_lines(docs, min_docs).select("line_md5"), "line_md5", "left_semi")
+        .join(save(frequent_lines(docs, min_docs).select("line_md5")), "line_md5", "left_semi")
         .groupBy("_id", "_text")
         .agg(F.collect_set("_pos").alias("_drop"))
     )
