@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ordermine.llm import licenses, linededup, mixing, rules, sharding, simhash
+from ordermine.llm import licenses, linededup, mixing, quality, rules, sharding, simhash
 from ordermine.storage import load
 
 
@@ -34,7 +34,13 @@ def op9_quality_rules(spark, sf_dir):
     return rules.judge(load(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op8_mix_sources, op9_quality_rules)}
+def op10_quality_classifier(spark, sf_dir):
+    docs = load(spark, sf_dir, "documents")
+    graded = quality.grade(docs.select("doc_id", "text"), quality.train(docs, load(spark, sf_dir, "labels")))
+    return graded.drop("text")
+
+
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
 SQL = {
     "op1_line_dedup": linededup.SQL,
     "op5_license_scan": licenses.sql(),
