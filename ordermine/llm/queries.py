@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ordermine.llm import licenses, linededup, mixing, quality, rules, sharding, simhash
+from ordermine.llm import langid, licenses, linededup, mixing, quality, rules, sharding, simhash
 from ordermine.storage import load
 
 
@@ -25,6 +25,11 @@ def op6_shard_balanced(spark, sf_dir):
     return sharding.assign(load(spark, sf_dir, "documents"), shards=24)
 
 
+def op7_language_id(spark, sf_dir):
+    docs = load(spark, sf_dir, "documents")
+    return langid.predict(docs, langid.train(docs))
+
+
 def op8_mix_sources(spark, sf_dir):
     plan = mixing.plan_mix(load(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", "target", "taken")
@@ -40,7 +45,7 @@ def op10_quality_classifier(spark, sf_dir):
     return graded.drop("text")
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op7_language_id, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
 SQL = {
     "op1_line_dedup": linededup.SQL,
     "op5_license_scan": licenses.sql(),
