@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ordermine.llm import langid, licenses, linededup, mixing, quality, rules, sharding, simhash
+from ordermine.llm import decontam, langid, licenses, linededup, mixing, quality, rules, sharding, simhash
 from ordermine.storage import load
 
 
@@ -17,6 +17,10 @@ def op2_simhash_neardup(spark, sf_dir):
     return found.select("doc_id", F.lpad(F.lower(F.hex("bits")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op3_decontaminate(spark, sf_dir):
+    return decontam.matches(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
+
+
 def op5_license_scan(spark, sf_dir):
     return licenses.scan(load(spark, sf_dir, "documents"))
 
@@ -45,7 +49,7 @@ def op10_quality_classifier(spark, sf_dir):
     return graded.drop("text")
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op5_license_scan, op6_shard_balanced, op7_language_id, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op3_decontaminate, op5_license_scan, op6_shard_balanced, op7_language_id, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
 SQL = {
     "op1_line_dedup": linededup.SQL,
     "op5_license_scan": licenses.sql(),
