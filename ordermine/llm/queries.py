@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ordermine.llm import decontam, langid, licenses, linededup, mixing, quality, rules, sharding, simhash
+from ordermine.llm import decontam, langid, licenses, linededup, mixing, pii, quality, rules, sharding, simhash
 from ordermine.storage import load
 
 
@@ -21,6 +21,10 @@ def op3_decontaminate(spark, sf_dir):
     return decontam.matches(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
 
 
+def op4_personal_data(spark, sf_dir):
+    return pii.find(load(spark, sf_dir, "documents"))
+
+
 def op5_license_scan(spark, sf_dir):
     return licenses.scan(load(spark, sf_dir, "documents"))
 
@@ -49,7 +53,7 @@ def op10_quality_classifier(spark, sf_dir):
     return graded.drop("text")
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op3_decontaminate, op5_license_scan, op6_shard_balanced, op7_language_id, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_simhash_neardup, op3_decontaminate, op4_personal_data, op5_license_scan, op6_shard_balanced, op7_language_id, op8_mix_sources, op9_quality_rules, op10_quality_classifier)}
 SQL = {
     "op1_line_dedup": linededup.SQL,
     "op5_license_scan": licenses.sql(),
