@@ -21,12 +21,14 @@ from __future__ import annotations
 
 from collections import Counter, defaultdict
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark import Broadcast
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.llm.simhash import majority
@@ -179,45 +181,40 @@ def build(items: list[tuple[int, str]], width: int = WIDTH, radius: int = RADIUS
     return index.close()
 
 
-def matches(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, radius: int = RADIUS) -> DataFrame:
-    """``doc_id``, ``item_id``, ``start_word``, ``n_words``, ``similarity``: the best window of each item in each document that holds it."""
-    spark = docs.sparkSession
+_NAMES = ("item_id", "start_word", "n_words", "similarity")
+_KIND = "array<struct<item_id:bigint,start_word:bigint,n_words:bigint,similarity:double>>"
+_ARROW = pa.list_(pa.struct([*((c, pa.int64()) for c in _NAMES[:3]), (_NAMES[3], pa.float64())]))
+
+
+def _search(text: Column, index: Broadcast) -> Column:
+    @F.arrow_udf(_KIND)
+    def run(texts: pa.Array) -> pa.Array:
+        each = [index.value.search(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
+        return pa.array([[dict(zip(_NAMES, r, strict=True)) for r in found] for found in each], _ARROW)
+
+    return run(text)
+
+
+def _indexes(benchmark: DataFrame, width: int, radius: int) -> list[Broadcast]:
+    """The benchmark in blocks of about ``ITEMS`` items, each indexed and sent out."""
     items = documents(benchmark, "item_id", "text").where("item_id is not null and text is not null")
-    blocks = -(-items.count() // ITEMS)
-    kind = "array<struct<item_id:bigint,start_word:bigint,n_words:bigint,similarity:double>>"
+    blocks = max(1, -(-items.count() // ITEMS))
     out = []
-    for k in range(max(1, blocks)):
-        part = items.where(F.pmod(F.xxhash64("item_id"), F.lit(max(1, blocks))) == k).orderBy("item_id", "text").collect()
-        shared = spark.sparkContext.broadcast(build([(r["item_id"], r["text"]) for r in part], width, radius))
-
-        @F.arrow_udf(kind)
-        def run(texts: pa.Array, shared=shared) -> pa.Array:
-            each = [shared.value.search(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
-            names = ("item_id", "start_word", "n_words", "similarity")
-            rows = [[dict(zip(names, r, strict=True)) for r in found] for found in each]
-            kinds = pa.list_(pa.struct([*((c, pa.int64()) for c in names[:3]), (names[3], pa.float64())]))
-            return pa.array(rows, kinds)
-
-        hits = documents(docs, "doc_id", "text").select("doc_id", F.inline(run(F.col("text"))))
-        out.append(hits)
-    whole = out[0]
-    for more in out[1:]:
-        whole = whole.unionByName(more)
-    return whole
-
-
-def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """``docs`` without the rows whose text holds a benchmark item. The decision is made row by row; nothing is shuffled."""
-    spark = docs.sparkSession
-    items = documents(benchmark, "item_id", "text").where("item_id is not null and text is not null")
-    blocks = -(-items.count() // ITEMS)
-    for k in range(max(1, blocks)):
-        part = items.where(F.pmod(F.xxhash64("item_id"), F.lit(max(1, blocks))) == k).orderBy("item_id", "text").collect()
-        shared = spark.sparkContext.broadcast(build([(r["item_id"], r["text"]) for r in part]))
+    for k in range(blocks):
+        part = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k).orderBy("item_id", "text").collect()
+        out.append(benchmark.sparkSession.sparkContext.broadcast(build([(r["item_id"], r["text"]) for r in part], width, radius)))
+    return out
 
-        @F.arrow_udf("boolean")
-        def leaks(texts: pa.Array, shared=shared) -> pa.Array:
-            return pa.array([bool(shared.value.search(x.as_py() or b"")) for x in texts.cast(pa.large_binary())], pa.bool_())
 
-        docs = docs.where(~leaks(F.col("text")))
+def matches(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, radius: int = RADIUS) -> DataFrame:
+    """``doc_id``, ``item_id``, ``start_word``, ``n_words``, ``similarity``: the best window of each item in each document that holds it."""
+    docs = documents(docs, "doc_id", "text")
+    parts = [docs.select("doc_id", F.inline(_search(F.col("text"), x))) for x in _indexes(benchmark, width, radius)]
+    return reduce(DataFrame.unionByName, parts)
+
+
+def clean(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, radius: int = RADIUS) -> DataFrame:
+    """``docs`` without the rows whose text holds a benchmark item. The decision is made row by row; nothing is shuffled."""
+    for index in _indexes(benchmark, width, radius):
+        docs = docs.where(F.size(_search(F.col("text"), index)) == 0)
     return docs
