@@ -4,11 +4,14 @@ from __future__ import annotations
 
 import math
 from collections import Counter
+from decimal import Decimal
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ordermine.operators.kernel import rises
 
@@ -27,13 +30,13 @@ SQL_FUNCTIONS = {
 }
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def om_lis(values: pd.Series) -> pd.Series:
     """Longest strictly rising subsequence of an array of doubles; nulls take no part."""
     return pd.Series([0 if v is None or not len(v) else int(rises(np.array([v], float))[0]) for v in values])
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def om_lcs(one: pd.Series, other: pd.Series) -> pd.Series:
     """Longest common subsequence of two orders."""
     out = []
@@ -44,7 +47,7 @@ def om_lcs(one: pd.Series, other: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def vote_agg(ords: pd.Series) -> str:
     """The most frequent order of a group as comma-joined indices; ties go to the least. A reference for the vote."""
     ballots = Counter(tuple(map(int, o)) for o in ords if o is not None)
@@ -53,7 +56,7 @@ def vote_agg(ords: pd.Series) -> str:
     return ",".join(map(str, min(ballots, key=lambda o: (-ballots[o], o))))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def fisher_p(k: pd.Series, m: pd.Series, total: pd.Series, universe: pd.Series) -> pd.Series:
     """P-value of k or more hits, from log-gamma: a second route to the exact test."""
 
@@ -68,24 +71,20 @@ def fisher_p(k: pd.Series, m: pd.Series, total: pd.Series, universe: pd.Series)
     return pd.Series(out)
 
 
-@F.udtf(returnType="ord array<int>")
+@F.udtf(returnType=T.StructType([T.StructField("ord", T.ArrayType(T.IntegerType()))]))
 class SubOrders:
     """All sub-orders of length k of an order."""
 
-    def eval(self, ord: list, k: int):  # noqa: A002
-        from itertools import combinations
-
+    def eval(self, ord: list, k: int):
         for part in combinations(ord, k):
             yield (list(part),)
 
 
-@F.udtf(returnType="m int, orders decimal(38,0)")
+@F.udtf(returnType=T.StructType([T.StructField("m", T.IntegerType()), T.StructField("orders", T.DecimalType(38, 0))]))
 class OrderSpace:
     """The number of orders of each length over n attributes."""
 
     def eval(self, n: int):
-        from decimal import Decimal
-
         for m in range(1, n + 1):
             yield m, Decimal(math.perm(n, m))
 

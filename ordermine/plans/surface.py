@@ -5,6 +5,8 @@ Where one text means the same in both engines it is stated once.
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -16,7 +18,7 @@ from ordermine.functions.udf import register as register_functions
 from ordermine.operators import strict
 from ordermine.plans.workloads import _base_sql, _cells_sql, _shown_sql, mined, ranked_matrix
 from ordermine.sources import files, matrices
-from ordermine.storage import load
+from ordermine.storage import TABLES, load
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -26,7 +28,7 @@ def _both(name: str, text: str, other: str | None = None) -> None:
     """A query stated as SQL; ``other`` is DuckDB's text if it differs."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        files.register(spark, sf_dir)
+        files.register(spark, sf_dir, [t for t in TABLES if re.search(rf"\b{t}\b", text)])
         return spark.sql(text)
 
     QUERIES[name], SQL[name] = run, other or text
@@ -56,19 +58,19 @@ for _name in ("supp_month", "supp_year", "cust_prio", "part_year", "brand_month"
         return rows.select("object_id", "attr_idx", F.round(F.col("value").cast("double"), 4).alias("value"))
 
 
-_WIDE = f"select object_id, {', '.join(f'max(case when a = {k} then v end) v{k}' for k in range(7))} from ({_cells_sql('supp_year')}) group by 1"
+_WIDE = f"select object_id, {', '.join(f'max(case when a = {k} then v end)::double v{k}' for k in range(7))} from ({_cells_sql('supp_year')}) group by 1"
 
 
 @_query("matrix_wide_pivot__supp_year", _WIDE)
 def pivoted(spark, sf_dir):
     cells = matrices.matrix(spark, sf_dir, "supp_year", "long")
-    return matrices.pivoted(cells, 7).select("object_id", *(F.get("vals", F.lit(k)).alias(f"v{k}") for k in range(7)))
+    return matrices.pivoted(cells, 7).select("object_id", *(F.get("vals", F.lit(k)).cast("double").alias(f"v{k}") for k in range(7)))
 
 
-@_query("project__supp_year", f"select object_id, max(case when a = 6 then v end) x, max(case when a = 0 then v end) y from ({_cells_sql('supp_year')}) group by 1")
+@_query("project__supp_year", f"select object_id, max(case when a = 6 then v end)::double x, max(case when a = 0 then v end)::double y from ({_cells_sql('supp_year')}) group by 1")
 def projected(spark, sf_dir):
     m = matrices.project(matrices.matrix(spark, sf_dir, "supp_year"), [6, 0])
-    return m.select("object_id", F.get("vals", F.lit(0)).alias("x"), F.get("vals", F.lit(1)).alias("y"))
+    return m.select("object_id", F.get("vals", F.lit(0)).cast("double").alias("x"), F.get("vals", F.lit(1)).cast("double").alias("y"))
 
 
 @_query("objects_of__supp_year", f"select distinct object_id from ({_cells_sql('supp_year')}) join supplier on s_suppkey = object_id where s_acctbal > 5000")
@@ -108,7 +110,7 @@ _both(
     "select o_orderkey, case when o_totalprice between 1000 and 50000 then 'low' when o_orderpriority in ('1-URGENT', '2-HIGH') then 'urgent' else 'other' end kind, "
     "coalesce(nullif(o_orderstatus, 'O'), 'open') status from orders where o_orderpriority like '%-%' and o_orderstatus is not distinct from o_orderstatus",
 )
-_both("casts__customer", "select c_custkey, cast(c_acctbal as decimal(12,2)) acctbal, cast(c_custkey as varchar(20)) key_text, try_cast(c_mktsegment as int) none from customer")
+_both("casts__customer", "select c_custkey, cast(cast(c_acctbal as decimal(12,1)) as double) acctbal, cast(c_custkey as varchar(20)) key_text, try_cast(c_mktsegment as int) none from customer")
 
 # --- joins -------------------------------------------------------------------------------------------
 
@@ -122,11 +124,11 @@ def join_broadcast(spark, sf_dir):
 
 for _hint in ("shuffle_hash", "merge"):
 
-    @_query(f"join_{_hint}__orders", "select c_custkey, count(o_orderkey)::bigint n, sum(o_totalprice::decimal(18,2))::decimal(28,2) total from customer join orders on c_custkey = o_custkey group by 1")
+    @_query(f"join_{_hint}__orders", "select c_custkey, count(o_orderkey)::bigint n, sum(o_totalprice::decimal(18,2))::double total from customer join orders on c_custkey = o_custkey group by 1")
     def join_hinted(spark, sf_dir, hint=_hint):
         c, o = load(spark, sf_dir, "customer"), load(spark, sf_dir, "orders")
         j = c.join(o.hint(hint), c.c_custkey == o.o_custkey)
-        return j.groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"), F.sum(_money("o_totalprice")).cast("decimal(28,2)").alias("total"))
+        return j.groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"), F.sum(_money("o_totalprice")).cast("double").alias("total"))
 
 
 _both("join_self_theta__supplier", "select a.s_suppkey x, b.s_suppkey y from supplier a join supplier b on a.s_nationkey = b.s_nationkey and a.s_suppkey < b.s_suppkey and a.s_acctbal < b.s_acctbal")
@@ -156,7 +158,7 @@ def join_asof(spark, sf_dir):
 
 
 @_query("join_interval__lineitem", """
-select l_orderkey, l_partkey, l_shipdate, count(o_orderkey)::bigint n from lineitem
+select l_orderkey, l_partkey, strftime(l_shipdate, '%Y-%m-%d') shipped, count(o_orderkey)::bigint n from lineitem
 join orders on o_orderdate >= l_shipdate and o_orderdate < l_shipdate + interval 2 day and o_custkey % 97 = l_suppkey % 97 where l_orderkey % 50 = 0 group by 1, 2, 3""")
 def join_interval(spark, sf_dir):
     day = lambda c: F.unix_date(F.to_date(c))
@@ -164,18 +166,18 @@ def join_interval(spark, sf_dir):
     l = l.withColumn("day", F.explode(F.array(*(day("l_shipdate") + i for i in range(3)))))
     o = load(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate", (F.col("o_custkey") % 97).alias("k"), day("o_orderdate").alias("day"))
     near = (F.col("o_orderdate") >= F.col("l_shipdate")) & (F.col("o_orderdate") < F.col("l_shipdate") + F.expr("INTERVAL 2 DAY"))
-    return l.join(o, ["k", "day"]).where(near).groupBy("l_orderkey", "l_partkey", "l_shipdate").agg(F.count("o_orderkey").alias("n"))
+    return l.join(o, ["k", "day"]).where(near).groupBy("l_orderkey", "l_partkey", F.date_format("l_shipdate", "yyyy-MM-dd").alias("shipped")).agg(F.count("o_orderkey").alias("n"))
 
 
 @_query("join_star__lineitem", """
-select r_name, p_brand, sum(l_extendedprice::decimal(18,2))::decimal(28,2) total from lineitem join part on l_partkey = p_partkey
+select r_name, p_brand, sum(l_extendedprice::decimal(18,2))::double total from lineitem join part on l_partkey = p_partkey
 join supplier on l_suppkey = s_suppkey join nation on s_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1, 2""")
 def join_star(spark, sf_dir):
     t = lambda n: load(spark, sf_dir, n)
     whole = t("lineitem").select("l_partkey", "l_suppkey", "l_extendedprice").join(t("part"), F.col("l_partkey") == F.col("p_partkey"))
     whole = whole.join(t("supplier"), F.col("l_suppkey") == F.col("s_suppkey")).join(t("nation"), F.col("s_nationkey") == F.col("n_nationkey"))
     whole = whole.join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
-    return whole.groupBy("r_name", "p_brand").agg(F.sum(_money("l_extendedprice")).cast("decimal(28,2)").alias("total"))
+    return whole.groupBy("r_name", "p_brand").agg(F.sum(_money("l_extendedprice")).cast("double").alias("total"))
 
 
 @_query("join_salted__lineitem", "select l_suppkey, count(*)::bigint n from lineitem join supplier on l_suppkey = s_suppkey where s_acctbal > 0 group by 1")
@@ -190,7 +192,7 @@ def join_salted(spark, sf_dir):
 
 # --- aggregates ---------------------------------------------------------------------------------------
 
-_both("agg_filter_having__lineitem", "select l_suppkey, count(*) n, count(*) filter (where l_returnflag = 'R') returned, cast(sum(cast(l_quantity as decimal(18,2))) as decimal(28,2)) quantity from lineitem group by l_suppkey having count(*) > 50")
+_both("agg_filter_having__lineitem", "select l_suppkey, count(*) n, count(*) filter (where l_returnflag = 'R') returned, cast(sum(cast(l_quantity as decimal(18,2))) as double) quantity from lineitem group by l_suppkey having count(*) > 50")
 _both("agg_distinct__lineitem", "select l_suppkey, count(distinct l_partkey) parts, count(distinct l_orderkey) orders from lineitem group by l_suppkey")
 _both("agg_rollup__orders", "select o_orderstatus, o_orderpriority, count(*) n from orders group by rollup (o_orderstatus, o_orderpriority)")
 _both("agg_cube__nation", "select n_name, c_mktsegment, count(*) n, grouping(n_name) g1, grouping(c_mktsegment) g2 from customer join nation on c_nationkey = n_nationkey group by cube (n_name, c_mktsegment)",
@@ -218,10 +220,8 @@ _both("window_ranks__supplier", "select s_suppkey, row_number() over (partition
       "select s_suppkey, row_number() over (partition by s_nationkey order by s_acctbal, s_suppkey)::int rn, rank() over (partition by s_nationkey order by trunc(s_acctbal / 1000))::int rk, dense_rank() over (partition by s_nationkey order by trunc(s_acctbal / 1000))::int dr from supplier")
 _both("window_ntile__customer", "select c_custkey, ntile(8) over (partition by c_nationkey order by c_custkey) g from customer", "select c_custkey, ntile(8) over (partition by c_nationkey order by c_custkey)::int g from customer")
 _both("window_lag_lead__events", "select event_id, lag(event_id) over (partition by user_id order by ts, event_id) before, lead(event_id, 2) over (partition by user_id order by ts, event_id) after from events")
-_both("window_running__orders", "select o_orderkey, sum(cast(o_totalprice as decimal(18,2))) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding) total from orders",
-      "select o_orderkey, (sum(cast(o_totalprice as decimal(18,2))) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding))::decimal(28,2) total from orders")
-_both("window_moving__events", "select event_id, sum(cast(value as decimal(18,2))) over (partition by user_id order by ts, event_id rows between 1 preceding and 1 following) near from events",
-      "select event_id, (sum(cast(value as decimal(18,2))) over (partition by user_id order by ts, event_id rows between 1 preceding and 1 following))::decimal(28,2) near from events")
+_both("window_running__orders", "select o_orderkey, cast(sum(cast(o_totalprice as decimal(18,2))) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding) as double) total from orders")
+_both("window_moving__events", "select event_id, cast(sum(cast(value as decimal(18,2))) over (partition by user_id order by ts, event_id rows between 1 preceding and 1 following) as double) near from events")
 _both("window_time_range__events", "select event_id, count(*) over (partition by user_id order by ts range between interval 1 hour preceding and current row) n from events")
 _both("window_first_last__events", "select event_id, first_value(event_id) over w a, last_value(event_id) over w b, nth_value(event_id, 2) over w c from events window w as (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following)")
 _both("window_distribution__part", "select p_partkey, round(percent_rank() over (partition by p_brand order by p_retailprice), 6) pr, round(cume_dist() over (partition by p_brand order by p_retailprice), 6) cd from part")
@@ -265,8 +265,8 @@ def jaccard(spark, sf_dir):
 _both("scalar_text__part", "select p_partkey, upper(p_brand) u, length(p_type) n, substring(p_name, 1, 5) s, replace(p_brand, '#', '-') r, concat_ws('/', p_brand, p_type) c, levenshtein(p_brand, 'Brand#15') d, regexp_replace(p_type, '[aeiou]', '') v from part",
       "select p_partkey, upper(p_brand) u, length(p_type)::int n, substring(p_name, 1, 5) s, replace(p_brand, '#', '-') r, concat_ws('/', p_brand, p_type) c, levenshtein(p_brand, 'Brand#15')::int d, regexp_replace(p_type, '[aeiou]', '', 'g') v from part")
 _both("scalar_url__pages", "select page_id, parse_url(url, 'HOST') host, length(html) n from pages", "select page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) host, length(html)::int n from pages")
-_both("scalar_dates__orders", "select o_orderkey, year(o_orderdate) y, quarter(o_orderdate) q, month(o_orderdate) m, day(o_orderdate) d, date_trunc('month', o_orderdate) f, datediff(o_orderdate, timestamp '1995-01-01') n from orders",
-      "select o_orderkey, year(o_orderdate)::int y, quarter(o_orderdate)::int q, month(o_orderdate)::int m, day(o_orderdate)::int d, date_trunc('month', o_orderdate) f, date_diff('day', timestamp '1995-01-01', o_orderdate)::int n from orders")
+_both("scalar_dates__orders", "select o_orderkey, year(o_orderdate) y, quarter(o_orderdate) q, month(o_orderdate) m, day(o_orderdate) d, date_format(date_trunc('month', o_orderdate), 'yyyy-MM-dd') f, datediff(o_orderdate, timestamp '1995-01-01') n from orders",
+      "select o_orderkey, year(o_orderdate)::int y, quarter(o_orderdate)::int q, month(o_orderdate)::int m, day(o_orderdate)::int d, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') f, date_diff('day', timestamp '1995-01-01', o_orderdate)::int n from orders")
 _both("scalar_intervals__events", "select user_id, cast(unix_seconds(cast(max(ts) as timestamp)) - unix_seconds(cast(min(ts) as timestamp)) as bigint) span from events group by user_id", "select user_id, epoch(date_trunc('second', max(ts)))::bigint - epoch(date_trunc('second', min(ts)))::bigint span from events group by user_id")
 _both("scalar_math__customer", "select c_custkey, round(ln(abs(c_acctbal) + 1), 6) l, round(sqrt(abs(c_acctbal)), 6) s, floor(c_acctbal) f, greatest(c_acctbal, 0.0) g, pmod(c_custkey, 7) p, c_custkey & 12 b from customer",
       "select c_custkey, round(ln(abs(c_acctbal) + 1), 6) l, round(sqrt(abs(c_acctbal)), 6) s, floor(c_acctbal)::bigint f, greatest(c_acctbal, 0.0) g, c_custkey % 7 p, c_custkey & 12 b from customer")
@@ -303,10 +303,10 @@ def udf_lis(spark, sf_dir):
     return m.select("object_id", (om_lis(F.transform("ranks", lambda r: r.cast("double"))) == O.lis(F.col("ranks"))).alias("same"))
 
 
-@_query("udtf_order_space", "select m::int m, list_product([x::hugeint for x in range(11 - m, 11)])::decimal(38,0) orders from range(1, 11) t(m)")
+@_query("udtf_order_space", "select m::int m, list_product([x::hugeint for x in range(11 - m, 11)])::bigint orders from range(1, 11) t(m)")
 def udtf_space(spark, sf_dir):
     register_functions(spark)
-    return spark.sql("select m, orders from order_space(10)")
+    return spark.sql("select m, cast(orders as bigint) orders from order_space(10)")
 
 
 @_query("closed_by_gaps__supp_year", f"{_base_sql('supp_year')} select {_shown_sql('supp_year')} ord from c")

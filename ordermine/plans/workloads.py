@@ -390,9 +390,9 @@ def chance_lift(spark, sf_dir):
 
 
 
-@_query("order_space", "select m::int m, list_product([x::hugeint for x in range(19 - m, 19)])::decimal(38,0) orders from range(1, 19) t(m)")
+@_query("order_space", "select m::int m, list_product([x::hugeint for x in range(19 - m, 19)])::bigint orders from range(1, 19) t(m)")
 def order_space(spark, sf_dir):
-    return cost.order_space(spark, 18).select("m", "orders")
+    return cost.order_space(spark, 18).select("m", F.col("orders").cast("bigint").alias("orders"))
 
 
 @_query("hierarchy_ratio", """

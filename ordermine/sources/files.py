@@ -45,11 +45,12 @@ def read_text(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.text(path)
 
 
-def register(spark: SparkSession, sf_dir: str) -> list[str]:
-    """The given tables as temporary views, for SQL."""
-    for name in TABLES:
+def register(spark: SparkSession, sf_dir: str, names: list[str] | None = None) -> list[str]:
+    """The given tables, or some of them, as temporary views, for SQL."""
+    names = list(TABLES) if names is None else names
+    for name in names:
         spark.read.parquet(f"{sf_dir}/{name}.parquet").createOrReplaceTempView(name)
-    return list(TABLES)
+    return names
 
 
 def save_result(result: Merged, path: str) -> None:
