@@ -17,6 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ordermine.llm.text import documents, line_key, lines, whole, word_count
 from ordermine.storage import save
@@ -72,7 +73,7 @@ def _covered(key: np.ndarray, n: int) -> int:
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
-@F.arrow_udf(", ".join(f"{m} bigint" for m in MEASURES))
+@F.arrow_udf(T.StructType([T.StructField(m, T.LongType()) for m in MEASURES]))
 def _measures(texts: pa.Array) -> pa.Array:
     rows = [measure(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
     table = np.array(rows, np.int64).reshape(-1, len(MEASURES))
