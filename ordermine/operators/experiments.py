@@ -83,3 +83,39 @@ def recovery(members: DataFrame, clusters: DataFrame, planted: DataFrame) -> Dat
     )
     best = rows.groupBy("planted").agg(F.max_by(F.struct(*rows.columns[1:]), F.struct(F.col("object_f1") * F.col("attribute_f1"), -F.col("seq"))).alias("x"))
     return sizes.select("planted").join(best, "planted", "left").select("planted", "x.*")
+
+
+_COSTS = {
+    "shuffle bytes written": "shuffle_bytes",
+    "spill size": "spill_bytes",
+    "number of output rows": "rows_made",
+    "number of files read": "files_read",
+    "size of files read": "bytes_read",
+}
+
+
+def spark_cost(df: DataFrame) -> dict[str, int]:
+    """Run a plan without keeping its rows and add up its operators' own counters: bytes shuffled, spilled and read, rows made."""
+    plan = df._jdf.queryExecution().executedPlan()
+    df._jdf.queryExecution().toRdd().count()
+    out = dict.fromkeys(_COSTS.values(), 0)
+
+    def visit(node) -> None:
+        inner = node.nodeName()
+        if inner == "AdaptiveSparkPlan":
+            return visit(node.executedPlan())
+        if "QueryStage" in inner:
+            visit(node.plan())
+        metrics = node.metrics().values().iterator()
+        while metrics.hasNext():
+            metric = metrics.next()
+            text = metric.name().get() if metric.name().isDefined() else ""
+            if text in _COSTS and metric.value() > 0:
+                out[_COSTS[text]] += metric.value()
+        children = node.children()
+        for k in range(children.size()):
+            visit(children.apply(k))
+        return None
+
+    visit(plan)
+    return out

@@ -8,7 +8,7 @@ from itertools import combinations, permutations
 import pytest
 from pyspark.sql import functions as F
 
-from ordermine.operators import experiments, greedy, lineage, merge, strict, tolerant
+from ordermine.operators import exhaustive, experiments, greedy, lineage, merge, strict, tolerant
 from ordermine.plans import workloads
 from ordermine.sources.matrices import normalise
 
@@ -237,3 +237,23 @@ def test_monotone_values_and_pregroup(spark):
     wide = spark.createDataFrame([(0, [1.0, 1.05, 2.0, None])], "object_id bigint, vals array<double>")
     assert strict.pregroup(wide, 0.1).first().ranks == [0, 0, 1, None]
     assert strict.pregroup(wide, 0.01).first().ranks == [0, 1, 2, None]
+
+
+def test_greedy_stays_under_the_exhaustive_bound(spark):
+    rows = noisy(11, n=12, width=5)
+    m = table(spark, rows)
+    bound = {tuple(r.ord): r for r in exhaustive.largest_clusters(m, "0.6", "0.3", 3, 3).collect()}
+    vals = dict(rows)
+    for o, r in list(bound.items())[::17]:
+        assert r.followers == sum(all(v[a] < v[b] for a, b in zip(o, o[1:], strict=False)) for v in vals.values())
+    result = greedy.run(strict.mine(m, 3, 3), m, "0.6", "0.3")
+    for c in result.clusters.collect():
+        assert c.n_objects <= bound[tuple(c.ord)].largest and c.n_core == bound[tuple(c.ord)].followers
+    with pytest.raises(ValueError):
+        exhaustive.every_order(table(spark, [(0, list(range(9)))]))
+
+
+def test_plan_costs_are_counted(spark, data):
+    m = workloads.ranked_matrix(spark, data, "cust_prio")
+    counted = experiments.spark_cost(strict.pair_counts(m))
+    assert counted["shuffle_bytes"] > 0 and counted["bytes_read"] > 0 and counted["rows_made"] > 0
