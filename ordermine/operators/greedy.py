@@ -227,9 +227,9 @@ def distributed(
         gone = save(chosen.select(F.explode(F.array("left", "right")).alias("seq")))
         clusters = save(clusters.join(gone, "seq", "left_anti").unionByName(new.select(*clusters.columns)))
         members = save(members.join(gone, "seq", "left_anti").unionByName(joined))
-        born = chosen.select(F.col("child").alias("right"))
+        born = chosen.select(F.col("child").alias("seq"))
         stale = lambda df, c: df.join(gone.select(F.col("seq").alias(c)), c, "left_anti")
-        fresh = test(merge.overlap_pairs(clusters, members, delta_s, boundary).join(born, "right", "left_semi"))
+        fresh = test(merge.overlap_pairs(clusters, members, delta_s, boundary, only=born))
         pairs = save(stale(stale(pairs, "left"), "right").select(*fresh.columns).unionByName(fresh))
     counts = spark.range(1).select(*(F.lit(0).cast("bigint").alias(c) for c in COUNTERS if c != "merges"), F.lit(mined.clusters.count() - clusters.count()).cast("bigint").alias("merges"))
     counts = counts.select(F.lit(0).alias("level"), F.lit(1).alias("groups"), F.lit(mined.clusters.count()).cast("bigint").alias("clusters_in"), F.lit(clusters.count()).cast("bigint").alias("clusters_out"), *COUNTERS)

@@ -18,25 +18,28 @@ from ordermine.storage import ranked, save
 BLOCK_WORDS = 16
 
 
-def _two(members: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+def _two(members: DataFrame, pairs: DataFrame | None = None, only: DataFrame | None = None) -> DataFrame:
     """Objects that two clusters share: ``left``, ``right``, ``object_id``."""
     a = members.select("object_id", F.col("seq").alias("left"))
-    b = members.select("object_id", F.col("seq").alias("right"))
+    later = members if only is None else members.join(only, "seq", "left_semi")
+    b = later.select("object_id", F.col("seq").alias("right"))
     both = a.join(b, "object_id").where("left < right")
     return both if pairs is None else both.join(pairs.select("left", "right"), ["left", "right"], "left_semi")
 
 
-def overlap_counts(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive") -> DataFrame:
+def overlap_counts(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive", only: DataFrame | None = None) -> DataFrame:
     """``left``, ``right``, ``n_inter`` (shared core), ``n_union`` of every pair that shares a core object and could pass by size.
 
     An inverted index: cores are joined on the object, after the bound that a shared core of at least delta_s
-    times the larger cluster is needed, so the smaller core must have that size.
+    times the larger cluster is needed, so the smaller core must have that size. ``only`` (``seq``) limits the right
+    side, so that new clusters meet all others and nothing else is read.
     """
     ds = fraction(delta_s, "delta_s")
     sizes = clusters.select("seq", "n_objects", "n_core")
     cores = members.where("in_core").join(sizes, "seq")
     a = cores.select("object_id", F.col("seq").alias("left"), F.col("n_objects").alias("na"), F.col("n_core").alias("ca"))
-    b = cores.select("object_id", F.col("seq").alias("right"), F.col("n_objects").alias("nb"), F.col("n_core").alias("cb"))
+    later = cores if only is None else cores.join(only, "seq", "left_semi")
+    b = later.select("object_id", F.col("seq").alias("right"), F.col("n_objects").alias("nb"), F.col("n_core").alias("cb"))
     bound = reaches(F.least("ca", "cb"), F.greatest("na", "nb"), ds, "inclusive")
     shared = (
         a.join(b, "object_id")
@@ -46,14 +49,14 @@ def overlap_counts(clusters: DataFrame, members: DataFrame, delta_s: str | Fract
         .where(reaches(F.col("n_inter"), F.greatest("na", "nb"), ds, "inclusive"))
     )
     shared = save(shared)
-    meet = _two(members, shared).groupBy("left", "right").agg(F.count("*").alias("n_meet"))
+    meet = _two(members, shared, only).groupBy("left", "right").agg(F.count("*").alias("n_meet"))
     return shared.join(meet, ["left", "right"]).select("left", "right", "n_inter", (F.col("na") + F.col("nb") - F.col("n_meet")).alias("n_union"))
 
 
-def overlap_pairs(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive") -> DataFrame:
+def overlap_pairs(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive", only: DataFrame | None = None) -> DataFrame:
     """The pairs that pass the core-overlap test."""
     ds = fraction(delta_s, "delta_s")
-    counts = overlap_counts(clusters, members, ds, boundary)
+    counts = overlap_counts(clusters, members, ds, boundary, only)
     return counts.where(reaches(F.col("n_inter"), F.col("n_union"), ds, boundary))
 
 

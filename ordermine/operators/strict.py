@@ -17,6 +17,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -147,24 +148,25 @@ def frequent_bitwords(matrix: DataFrame, s_min: int, max_len: int | None = None)
     return _all(found, matrix)
 
 
-def _search(rows: list[list[int | None]], s_min: int, max_len: int | None) -> Iterator[tuple[list[int], int]]:
-    """Depth-first search over orders, children by attribute index."""
+def _search(rows: list, s_min: int, max_len: int | None) -> Iterator[tuple[list[int], int]]:
+    """Depth-first search over orders, children by attribute index; all children of an order are counted at once."""
     n = max(map(len, rows), default=0)
+    cells = np.full((len(rows), n), np.nan)
+    for k, r in enumerate(rows):
+        cells[k, : len(r)] = [np.nan if x is None else x for x in r]
 
-    def visit(order: list[int], who: list[int]) -> Iterator[tuple[list[int], int]]:
-        yield order, len(who)
+    def visit(order: list[int], own: np.ndarray) -> Iterator[tuple[list[int], int]]:
+        yield order, len(own)
         if max_len and len(order) >= max_len:
             return
-        last = order[-1]
-        for b in range(n):
-            more = [k for k in who if rows[k][b] is not None and rows[k][last] < rows[k][b]]
-            if len(more) >= s_min:
-                yield from visit([*order, b], more)
+        above = own > own[:, order[-1], None]
+        for b in np.flatnonzero(above.sum(axis=0) >= s_min):
+            yield from visit([*order, int(b)], own[above[:, b]])
 
     for a in range(n):
-        who = [k for k, r in enumerate(rows) if r[a] is not None]
-        if len(who) >= s_min:
-            yield from visit([a], who)
+        own = cells[~np.isnan(cells[:, a])]
+        if len(own) >= s_min:
+            yield from visit([a], own)
 
 
 def frequent_two_pass(matrix: DataFrame, s_min: int, max_len: int | None = None) -> DataFrame:
@@ -172,7 +174,7 @@ def frequent_two_pass(matrix: DataFrame, s_min: int, max_len: int | None = None)
     total = matrix.count()
 
     def mine(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rows = [[None if pd.isna(x) else int(x) for x in r] for part in parts for r in part["ranks"]]
+        rows = [r for part in parts for r in part["ranks"]]
         least = max(1, -(-s_min * len(rows) // total)) if total else 1
         found = [o for o, _ in _search(rows, least, max_len)]
         yield pd.DataFrame({"ord": pd.Series(found, dtype=object)})
@@ -185,8 +187,7 @@ def frequent_dfs(matrix: DataFrame, s_min: int, max_len: int | None = None) -> D
     """One task over all objects."""
 
     def mine(part: pd.DataFrame) -> pd.DataFrame:
-        rows = [[None if pd.isna(x) else int(x) for x in r] for r in part["ranks"]]
-        found = list(_search(rows, s_min, max_len))
+        found = list(_search(list(part["ranks"]), s_min, max_len))
         return pd.DataFrame({"ord": pd.Series([o for o, _ in found], dtype=object), "n": pd.Series([n for _, n in found], dtype="int64")})
 
     return matrix.select(F.lit(0).alias("one"), "ranks").groupBy("one").applyInPandas(mine, "ord array<int>, n bigint")
@@ -208,7 +209,7 @@ def support(matrix: DataFrame, orders: DataFrame) -> DataFrame:
 def chosen_strategy(matrix: DataFrame, s_min: int) -> str:
     """``dfs`` for tiny matrices, bit words where orders are dense (a follower per word), else occurrences."""
     rows, n = matrix.count(), width(matrix)
-    if rows * n < 20_000:
+    if rows * n < 100_000:
         return "dfs"
     mean = pair_counts(matrix).agg(F.avg("n")).first()[0] or 0
     return "bitwords" if n > 4 and mean / 2 ** (n // 3) > rows / 64 else "occurrence"

@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import pickle
+import sys
 import tempfile
 import uuid
+from collections.abc import Callable
 from functools import cache
 
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -55,6 +59,24 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def shipped(spark: SparkSession, value: object) -> Callable[[], object]:
+    """A function that gives ``value`` on any executor, also where this package isn't installed.
+
+    The value travels as a broadcast of bytes that hold its classes, and is kept by a worker for its next tasks.
+    """
+    sent, key = spark.sparkContext.broadcast(cloudpickle.dumps(value)), uuid.uuid4().hex
+
+    def get() -> object:
+        held = sys.__dict__.setdefault("_ordermine_values", {})
+        if key not in held:
+            if len(held) > 3:
+                held.clear()
+            held[key] = pickle.loads(sent.value)
+        return held[key]
+
+    return get
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -161,10 +161,18 @@ def test_greedy_equals_plain_greedy(spark, seed):
     assert final(base) == want
     assert final(greedy.run(mined, m, "0.6", "0.3", prefilter=False)) == want
     assert final(greedy.run(mined, m, "0.6", "0.3", retire=False)) == want
-    assert final(greedy.distributed(mined, m, "0.6", "0.3")) == want
     assert base.clusters.count() == mined.clusters.count() - base.metrics.first().merges
 
 
+def test_distributed_rounds_equal_the_kernel(spark):
+    rows = noisy(26, n=9, width=4)
+    m = table(spark, rows)
+    mined = strict.mine(m, 3, 3)
+    base = greedy.run(mined, m, "0.6", "0.4")
+    assert 0 < base.metrics.first().merges < 8
+    assert final(greedy.distributed(mined, m, "0.6", "0.4")) == final(base)
+
+
 def test_hierarchy_on_a_table(spark, data):
     m = workloads.ranked_matrix(spark, data, "supp_year")
     mined = workloads.mined(spark, data, "supp_year")
