@@ -20,6 +20,7 @@ are scanned one by one; items with equal texts each match. Items without an item
 from __future__ import annotations
 
 from collections import Counter, defaultdict
+from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
 from itertools import combinations
@@ -27,12 +28,12 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.llm.simhash import majority
 from ordermine.llm.text import documents
+from ordermine.storage import shipped
 
 WIDTH = 5
 RADIUS, BLOCKS = 19, 10
@@ -186,23 +187,23 @@ _KIND = "array<struct<item_id:bigint,start_word:bigint,n_words:bigint,similarity
 _ARROW = pa.list_(pa.struct([*((c, pa.int64()) for c in _NAMES[:3]), (_NAMES[3], pa.float64())]))
 
 
-def _search(text: Column, index: Broadcast) -> Column:
+def _search(text: Column, index: Callable[[], Index]) -> Column:
     @F.arrow_udf(_KIND)
     def run(texts: pa.Array) -> pa.Array:
-        each = [index.value.search(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
+        each = [index().search(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
         return pa.array([[dict(zip(_NAMES, r, strict=True)) for r in found] for found in each], _ARROW)
 
     return run(text)
 
 
-def _indexes(benchmark: DataFrame, width: int, radius: int) -> list[Broadcast]:
+def _indexes(benchmark: DataFrame, width: int, radius: int) -> list[Callable[[], Index]]:
     """The benchmark in blocks of about ``ITEMS`` items, each indexed and sent out."""
     items = documents(benchmark, "item_id", "text").where("item_id is not null and text is not null")
     blocks = max(1, -(-items.count() // ITEMS))
     out = []
     for k in range(blocks):
         part = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k).orderBy("item_id", "text").collect()
-        out.append(benchmark.sparkSession.sparkContext.broadcast(build([(r["item_id"], r["text"]) for r in part], width, radius)))
+        out.append(shipped(benchmark.sparkSession, build([(r["item_id"], r["text"]) for r in part], width, radius)))
     return out
 
 

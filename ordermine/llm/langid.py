@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.llm.text import documents
+from ordermine.storage import shipped
 
 SPAN = 64
 
@@ -190,11 +191,11 @@ def predict(docs: DataFrame, model: ByteBiGru | None) -> DataFrame:
     out = [F.col("doc_id"), held_out(F.col("doc_id")).alias("held_out")]
     if model is None:
         return rows.select(*out, F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    get = shipped(docs.sparkSession, model)
 
     @F.arrow_udf("lang string, score double")
     def run(texts: pa.Array) -> pa.Array:
-        m, langs, scores = shared.value, [], []
+        m, langs, scores = get(), [], []
         texts = texts.cast(pa.large_binary())
         start = 0
         while start < len(texts):  # about 4 MB at a time

@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from ordermine.llm import boost
 from ordermine.llm.text import documents
+from ordermine.storage import shipped
 
 KINDS = ("email", "ip", "card", "phone")
 PRECISION = 0.99
@@ -236,12 +237,12 @@ def _joined(spans: list[tuple[int, int, str]]) -> str:
 
 def find(docs: DataFrame, redactor: Redactor | None = None) -> DataFrame:
     """Per row: ``doc_id``, base counts, ``base_sha256``, ``spans`` and the ``redacted`` text's parts as ``found``."""
-    shared = docs.sparkSession.sparkContext.broadcast(redactor or train())
+    get = shipped(docs.sparkSession, redactor or train())
     kind = ", ".join([*(f"n_{k} bigint" for k in KINDS), "base_sha256 string", "spans string"])
 
     @F.arrow_udf(kind)
     def run(texts: pa.Array) -> pa.Array:
-        r, counts, hashes, spans = shared.value, [], [], []
+        r, counts, hashes, spans = get(), [], [], []
         for x in texts:
             base, every = r.spans(x.as_py() or "")
             counts.append([sum(s[2] == k for s in base) for k in KINDS])
@@ -258,7 +259,7 @@ def find(docs: DataFrame, redactor: Redactor | None = None) -> DataFrame:
 
 def redact(docs: DataFrame, redactor: Redactor | None = None) -> DataFrame:
     """``docs`` with every selected span of ``text`` replaced by its kind in brackets; a null text stays null."""
-    shared = docs.sparkSession.sparkContext.broadcast(redactor or train())
+    get = shipped(docs.sparkSession, redactor or train())
 
     @F.arrow_udf("string")
     def run(texts: pa.Array) -> pa.Array:
@@ -267,7 +268,7 @@ def redact(docs: DataFrame, redactor: Redactor | None = None) -> DataFrame:
             text = x.as_py()
             if text is not None:
                 parts, last = [], 0
-                for start, end, kind in shared.value.spans(text)[1]:
+                for start, end, kind in get().spans(text)[1]:
                     if start >= last:
                         parts += [text[last:start], f"[{kind}]"]
                     last = max(last, end)

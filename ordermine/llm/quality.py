@@ -23,6 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.llm.text import documents
+from ordermine.storage import shipped
 
 WIDTH = 1 << 18
 GRADES = 3
@@ -157,11 +158,11 @@ def train(docs: DataFrame, labels: DataFrame, max_rated: int = 12_000) -> Ordina
 
 def grade(docs: DataFrame, model: OrdinalModel, cut: float = 0.6) -> DataFrame:
     """``docs`` with ``expected_grade``, ``tail_prob`` (of the highest grade) and ``accepted``."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    get = shipped(docs.sparkSession, model)
 
     @F.arrow_udf("expected_grade double, tail_prob double")
     def run(texts: pa.Array) -> pa.Array:
-        m = shared.value
+        m = get()
         scores = np.array([m.score(features(x.as_py() or b"")) for x in texts.cast(pa.large_binary())], float)
         tails = m.tails(scores)
         return pa.StructArray.from_arrays(
