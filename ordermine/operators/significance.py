@@ -31,18 +31,30 @@ def _log_mass(k: Column, m: Column, big_k: Column, n: Column) -> Column:
 
 
 def log10_p(k: Column, m: Column, big_k: Column, n: Column, alternative: str = "greater") -> Column:
-    """log10 of the p-value of a table. ``greater``: k or more by chance; ``two-sided``: tables as unlikely or more."""
-    top = F.least(m, big_k)
-    if alternative == "greater":
-        logs = F.transform(F.sequence(k, top), lambda i: _log_mass(i, m, big_k, n))
-    elif alternative == "two-sided":
-        every = F.transform(F.sequence(F.greatest(F.lit(0).cast("bigint"), m + big_k - n), top), lambda i: _log_mass(i, m, big_k, n))
-        logs = F.filter(every, lambda x: x <= _log_mass(k, m, big_k, n) + 1e-9)
-    else:
+    """log10 of the p-value of a table. ``greater``: k or more by chance; ``two-sided``: tables as unlikely or more.
+
+    Only the first table's mass is computed; each next one follows from it, and their sum is kept in the log domain.
+    """
+    if alternative not in ("greater", "two-sided"):
         raise ValueError(f"alternative is greater or two-sided, not {alternative}")
-    most = F.array_max(logs)
-    total = F.aggregate(logs, F.lit(0.0), lambda s, x: s + F.exp(x - most))
-    return F.least(F.lit(0.0), (most + F.log(total)) / math.log(10))
+    first = k if alternative == "greater" else F.greatest(F.lit(0).cast("bigint"), m + big_k - n)
+    limit = _log_mass(k, m, big_k, n) + 1e-9
+
+    def add(state: Column, i: Column) -> Column:
+        x, most, total = state["x"], state["most"], state["total"]
+        counted = F.lit(True) if alternative == "greater" else x <= limit
+        high = F.greatest(most, x)
+        following = x + F.log(((big_k - i) * (m - i)).cast("double")) - F.log(((i + 1) * (n - big_k - m + i + 1)).cast("double"))
+        return F.struct(
+            following.alias("x"),
+            F.when(counted, high).otherwise(most).alias("most"),
+            F.when(counted, total * F.exp(most - high) + F.exp(x - high)).otherwise(total).alias("total"),
+        )
+
+    zero = F.struct(_log_mass(first, m, big_k, n).alias("x"), F.lit(-1e300).alias("most"), F.lit(0.0).alias("total"))
+    return F.aggregate(
+        F.sequence(first, F.least(m, big_k)), zero, add, lambda s: F.least(F.lit(0.0), (s["most"] + F.log(s["total"])) / math.log(10))
+    )
 
 
 def fisher(members: DataFrame, category: DataFrame, universe: DataFrame, alternative: str = "greater") -> DataFrame:

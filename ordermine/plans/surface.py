@@ -270,8 +270,8 @@ _both("scalar_dates__orders", "select o_orderkey, year(o_orderdate) y, quarter(o
 _both("scalar_intervals__events", "select user_id, cast(unix_seconds(cast(max(ts) as timestamp)) - unix_seconds(cast(min(ts) as timestamp)) as bigint) span from events group by user_id", "select user_id, epoch(date_trunc('second', max(ts)))::bigint - epoch(date_trunc('second', min(ts)))::bigint span from events group by user_id")
 _both("scalar_math__customer", "select c_custkey, round(ln(abs(c_acctbal) + 1), 6) l, round(sqrt(abs(c_acctbal)), 6) s, floor(c_acctbal) f, greatest(c_acctbal, 0.0) g, pmod(c_custkey, 7) p, c_custkey & 12 b from customer",
       "select c_custkey, round(ln(abs(c_acctbal) + 1), 6) l, round(sqrt(abs(c_acctbal)), 6) s, floor(c_acctbal)::bigint f, greatest(c_acctbal, 0.0) g, c_custkey % 7 p, c_custkey & 12 b from customer")
-_both("scalar_arrays__embeddings", "select vec_id, size(filter(embedding, x -> x > 0)) positive, exists(embedding, x -> x > 0.3) large, array_position(array_sort(embedding), array_max(embedding)) at, round(aggregate(embedding, cast(0 as double), (s, x) -> s + cast(x as double) * cast(x as double)), 5) norm from embeddings",
-      "select vec_id, len([x for x in embedding if x > 0])::int positive, len([x for x in embedding if x > 0.3]) > 0 large, list_position(list_sort(embedding), list_max(embedding))::bigint at, round(list_sum([x::double * x::double for x in embedding]), 5) norm from embeddings")
+_both("scalar_arrays__embeddings", "select vec_id, size(filter(embedding, x -> x > 0)) positive, exists(embedding, x -> x > 0.3) large, array_position(array_sort(embedding), array_max(embedding)) place, round(aggregate(embedding, cast(0 as double), (s, x) -> s + cast(x as double) * cast(x as double)), 5) norm from embeddings",
+      "select vec_id, len([x for x in embedding if x > 0])::int positive, len([x for x in embedding if x > 0.3]) > 0 large, list_position(list_sort(embedding), list_max(embedding))::bigint place, round(list_sum([x::double * x::double for x in embedding]), 5) norm from embeddings")
 _both("scalar_maps__events", "select user_id, cast(element_at(m, 'click') as bigint) clicks, size(map_keys(m)) kinds from (select user_id, map_from_entries(collect_list(struct(event_type, n))) m from (select user_id, event_type, count(*) n from events group by user_id, event_type) group by user_id)",
       "select user_id, max(n) filter (where event_type = 'click') clicks, count(*)::int kinds from (select user_id, event_type, count(*) n from events group by user_id, event_type) group by user_id")
 _both("scalar_json__events", "select user_id, event_type, cast(sum(cast(get_json_object(props, '$.k') as int)) as bigint) k, cast(sum(from_json(props, 'k int').k) as bigint) k2 from events group by user_id, event_type",

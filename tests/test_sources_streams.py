@@ -58,7 +58,8 @@ def test_saved_results(spark, data, tmp_path):
 
 def test_shared_folder_and_clear(spark):
     kept = save(spark.range(3))
-    assert kept.count() == 3 and shared_folder(spark).startswith("file:")
+    assert kept.count() == 3
+    assert all(f.startswith(("file:", "/")) and shared_folder(spark).split(":")[-1].lstrip("/") in f for f in kept.inputFiles())
     assert callable(clear)
 
 
