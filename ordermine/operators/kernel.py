@@ -90,14 +90,24 @@ class Group:
     def __init__(self, clusters: list[Cluster], cells: np.ndarray, settings: Settings):
         self.clusters, self.cells, self.settings = clusters, cells, settings
         self.counts = dict.fromkeys(COUNTERS, 0)
-
-    def overlap(self, one: Cluster, other: Cluster) -> bool:
-        """The core-overlap test: shared core over union, against the support threshold."""
-        self.counts["overlap_tests"] += 1
-        shared = (one.core & other.core).bit_count()
-        whole = (one.members | other.members).bit_count()
-        passed = bool(shared) and reaches(shared, whole, self.settings.delta_s, self.settings.boundary)
-        self.counts["overlap_passed"] += passed
+        # The same sets as words, a row per cluster and per child there can be, to test one cluster against many at once.
+        self._width = max(1, -(-len(cells) // 64))
+        self._members = np.zeros((2 * len(clusters), self._width), np.uint64)
+        self._cores = np.zeros_like(self._members)
+        for k, c in enumerate(clusters):
+            self._enter(k, c)
+
+    def _enter(self, at: int, c: Cluster) -> None:
+        for table, bits in ((self._members, c.members), (self._cores, c.core)):
+            table[at] = np.frombuffer(bits.to_bytes(8 * self._width, "little"), np.uint64)
+
+    def overlap(self, i: int, others: np.ndarray) -> np.ndarray:
+        """The core-overlap test of one cluster against others: shared core over union, against the support threshold."""
+        shared = np.bitwise_count(self._cores[others] & self._cores[i]).sum(axis=1, dtype=np.int64)
+        whole = np.bitwise_count(self._members[others] | self._members[i]).sum(axis=1, dtype=np.int64)
+        passed = (shared > 0) & reaches(shared, whole, self.settings.delta_s, self.settings.boundary)
+        self.counts["overlap_tests"] += len(others)
+        self.counts["overlap_passed"] += int(passed.sum())
         return passed
 
     def vote(self, one: Cluster, other: Cluster) -> tuple[tuple[int, ...], np.ndarray] | None:
@@ -142,31 +152,31 @@ class Group:
         alike = lcs_of_orders(one.ord, other.ord)
         return Outcome(order, core, members, len(voters) * alike / (size * length))
 
-    def _pair(self, i: int, j: int, heap: list) -> bool:
-        """Test a pair, queue it if it passes; whether the core-overlap test let it through."""
-        one, other = self.clusters[i], self.clusters[j]
-        if self.settings.prefilter and not self.overlap(one, other):
-            return False
-        found = self.full_test(one, other)
-        if found:
-            self.counts["pushes"] += 1
-            heapq.heappush(heap, (-found.adhesion, i, j, found))
-        return True
+    def _meet(self, i: int, others: np.ndarray, heap: list) -> np.ndarray:
+        """Test a cluster against others and queue the pairs that pass; which ones the core-overlap test let through."""
+        let = self.overlap(i, others) if self.settings.prefilter else np.ones(len(others), bool)
+        for j in others[let].tolist():
+            left, right = min(i, j), max(i, j)
+            if found := self.full_test(self.clusters[left], self.clusters[right]):
+                self.counts["pushes"] += 1
+                heapq.heappush(heap, (-found.adhesion, left, right, found))
+        return let
 
     def run(self, first_key: int) -> list[Cluster]:
         """Merge greedily; children get keys from ``first_key`` on and join the end of the queue."""
         heap: list = []
         n = len(self.clusters)
-        lone = [True] * n
+        origin = np.array([c.origin for c in self.clusters])
+        lone = np.ones(n, bool)
         for i in range(n):
-            for j in range(i + 1, n):
-                a, b = self.clusters[i], self.clusters[j]
-                # Both came out of one group a level below, where this pair has failed for good.
-                if a.origin == b.origin >= 0:
-                    continue
-                if self._pair(i, j, heap):
-                    lone[i] = lone[j] = False
-        pool = [k for k in range(n) if not (lone[k] and self.settings.retire and self.settings.prefilter)]
+            others = np.arange(i + 1, n)
+            # Both came out of one group a level below, where this pair has failed for good.
+            others = others[(origin[others] != origin[i]) | (origin[i] < 0)]
+            let = others[self._meet(i, others, heap)]
+            lone[let] = False
+            lone[i] &= not len(let)
+        drops = self.settings.retire and self.settings.prefilter
+        pool = np.flatnonzero(~lone) if drops else np.arange(n)
         self.counts["retired"] += n - len(pool)
         step = 0
         while heap:
@@ -184,10 +194,10 @@ class Group:
             child = Cluster(first_key + step - 1, found.ord, found.members, found.core, likeness, -1, one.key, other.key, step, -negative)
             at = len(self.clusters)
             self.clusters.append(child)
-            pool = [k for k in pool if self.clusters[k].alive]
-            met = [self._pair(k, at, heap) for k in pool]
-            if any(met) or not (self.settings.retire and self.settings.prefilter):
-                pool.append(at)
+            self._enter(at, child)
+            pool = pool[(pool != i) & (pool != j)]
+            if self._meet(at, pool, heap).any() or not drops:
+                pool = np.append(pool, at)
             else:
                 self.counts["retired"] += 1
         return self.clusters
