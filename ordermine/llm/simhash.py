@@ -19,7 +19,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
@@ -265,8 +264,9 @@ def _verified(members: DataFrame) -> DataFrame:
                     if len(ids) > 1:
                         yield links()
                     key, ids, sets = now, [], []
-                ids.append(one)
-                sets.append(shingles.values.to_numpy().copy())
+                if not ids or ids[-1] != one:  # a repeated row stands beside its first
+                    ids.append(one)
+                    sets.append(shingles.values.to_numpy().copy())
         if len(ids) > 1:
             yield links()
 
@@ -287,7 +287,7 @@ def keep_one(docs: DataFrame, words: int = 3, radius: int = 28, width: int = 2)
     reps = save(prints.groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bits").alias("bits")).select("id", "same", "bits"))
     groups = save(components(near_links(reps.select("id", "bits"), radius, width)).withColumnRenamed("node", "id"))
     members = texts.join(groups, F.col("doc_id") == F.col("id")).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
-    links = components(_verified(save(members.dropDuplicates(["id"]))))
+    links = components(_verified(save(members)))
     losers = links.where("node <> root").select(F.col("node").alias("_id"))
     copies = prints.join(reps.select("same", "id"), "same").where("doc_id <> id").select(F.col("doc_id").alias("_id"))
     gone = save(losers.union(copies).distinct())
