@@ -45,11 +45,18 @@ def propagate(linked: DataFrame, shards: int, cap: int, rounds: int = 24) -> Dat
         best = spread.groupBy("g").agg(
             F.max(F.when(free, F.struct("own", -F.col("label")))).alias("best"), F.sum("own").alias("members")
         )
+        full = ~free
+        # Of a group that is split, what lies in a full shard follows the rest to where there is room; a group larger than
+        # a shard leaves there what it has.
         asks = (
             spread.join(best, "g")
             .select("g", "label", "own", "members", F.col("best.own").alias("most"), (-F.col("best.col2")).alias("target"))
-            .where((F.col("most") > F.col("own")) | ((F.col("most") == F.col("own")) & (F.col("target") < F.col("label"))))
-            .where(~F.array(*map(F.lit, [r == 0 for r in room]))[F.col("label")] | (F.col("members") <= cap))
+            .where(F.col("target") != F.col("label"))
+            .where(
+                F.when(full, F.col("members") <= cap).otherwise(
+                    (F.col("most") > F.col("own")) | ((F.col("most") == F.col("own")) & (F.col("target") < F.col("label")))
+                )
+            )
         )
         asks = save(asks)
         wanted = {r["target"]: r["n"] for r in asks.groupBy("target").agg(F.sum("own").alias("n")).collect()}
@@ -77,7 +84,8 @@ def assign(docs: DataFrame, shards: int = 24) -> DataFrame:
     )
     total = rows.count()
     quota = [total // shards + (s < total % shards) for s in range(shards)]
-    groups = rows.groupBy("g").agg(F.count("*").alias("n")).where("n > 1").select("g")
+    # Written before it is joined, so that a hot group's rows can be split.
+    groups = save(rows.groupBy("g").agg(F.count("*").alias("n")).where("n > 1").select("g"))
     start = F.pmod(F.xxhash64("g", "doc_id"), F.lit(shards)).cast("int")
     linked = save(rows.join(groups, "g", "left_semi").withColumn("label", start))
     linked = propagate(linked, shards, max(1, total // shards))
