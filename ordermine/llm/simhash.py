@@ -16,7 +16,7 @@ In :func:`keep_one` rows without a doc_id stay. Empty tables give empty results.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -26,9 +26,9 @@ from pyspark.sql import functions as F
 
 from ordermine.llm.graph import components, local_components
 from ordermine.llm.text import digest, documents
-from ordermine.storage import save, shuffle_width
+from ordermine.storage import ranked, save, shuffle_width
 
-TILE = 2048
+TILE = 8192
 #: Shingles of one side of a comparison of whole texts, about.
 BLOCK_SHINGLES = 200_000
 M64 = (1 << 64) - 1
@@ -90,35 +90,34 @@ def _blocks(bits: Column, width: int) -> list[Column]:
     ]
 
 
+def _at(k: int) -> Callable[[Column], Column]:
+    return lambda row: row["counts"][k]
+
+
 def _tiles(rows: DataFrame, width: int) -> DataFrame:
     """Sorted fingerprints in tiles: ids, bits, and the least and greatest population counts."""
     counts = _blocks(F.col("bits"), width)
     total = sum(counts[1:], counts[0])
     keyed = rows.select("id", "bits", total.alias("total"), F.array(*counts).alias("counts"))
-    parts = max(1, min(shuffle_width(rows.sparkSession), -(-rows.count() // TILE)))
     order = ["total", *(F.col("counts")[k] for k in range(3)), "id"]
-    keyed = keyed.repartitionByRange(parts, *order).sortWithinPartitions(*order)
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for k in range(0, batch.num_rows, TILE):
-                part = batch.slice(k, TILE)
-                pc = np.array(part["counts"].flatten()).reshape(part.num_rows, -1)
-                ids, bits = (part["id"], part["bits"].flatten())
-                sums = pc.sum(axis=1)
-                yield pa.RecordBatch.from_pydict(
-                    {
-                        "ids": pa.array([ids.to_numpy()], pa.list_(pa.int64())),
-                        "bits": pa.array([bits.to_numpy()], pa.list_(pa.int64())),
-                        "low": pa.array([pc.min(axis=0)], pa.list_(pa.int32())),
-                        "high": pa.array([pc.max(axis=0)], pa.list_(pa.int32())),
-                        "least": pa.array([int(sums.min())], pa.int32()),
-                        "most": pa.array([int(sums.max())], pa.int32()),
-                    }
-                )
-
-    kinds = "ids array<bigint>, bits array<bigint>, low array<int>, high array<int>, least int, most int"
-    return save(keyed.mapInArrow(cut, kinds).withColumn("tile", F.monotonically_increasing_id()))
+    placed = ranked(keyed, *order, name="at").withColumn("tile", F.floor(F.col("at") / TILE))
+    row = F.struct("at", "id", "bits", "counts", "total")
+    body = placed.groupBy("tile").agg(F.array_sort(F.collect_list(row)).alias("r"))  # TILE rows each
+
+    def ends(find: Callable[[Column], Column]) -> Column:
+        return F.array(*(find(F.transform("r", _at(k))) for k in range(4 * width)))
+
+    return save(
+        body.select(
+            "tile",
+            F.transform("r", lambda x: x["id"]).alias("ids"),
+            F.flatten(F.transform("r", lambda x: x["bits"])).alias("bits"),
+            ends(F.array_min).alias("low"),
+            ends(F.array_max).alias("high"),
+            F.array_min(F.transform("r", lambda x: x["total"])).alias("least"),
+            F.array_max(F.transform("r", lambda x: x["total"])).alias("most"),
+        )
+    )
 
 
 def _compare(ids: np.ndarray, bits: np.ndarray, m: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
@@ -169,11 +168,13 @@ def near_links(rows: DataFrame, radius: int, width: int = 1) -> DataFrame:
         .select(F.col("x.tile").alias("x"), F.col("y.tile").alias("y"))
         .distinct()
     )
+    # A pair goes to where one of its tiles is, either one by turns: one tile travels per pair, and no place gets more than others.
+    turned = F.xxhash64("x", "y") % 2 == 0
+    pairs = pairs.select(F.when(turned, F.col("y")).otherwise(F.col("x")).alias("x"), F.when(turned, F.col("x")).otherwise(F.col("y")).alias("y"))
     body = tiles.select("tile", "ids", "bits")
     sides = (
         pairs.join(body.select(F.col("tile").alias("x"), F.col("ids").alias("ids_x"), F.col("bits").alias("bits_x")), "x")
         .join(body.select(F.col("tile").alias("y"), F.col("ids").alias("ids_y"), F.col("bits").alias("bits_y")), "y")
-        .repartition(shuffle_width(rows.sparkSession), "x", "y")
     )
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
