@@ -26,11 +26,13 @@ from pyspark.sql import functions as F
 
 from ordermine.llm.graph import components, local_components
 from ordermine.llm.text import digest, documents
-from ordermine.storage import ranked, save, shuffle_width
+from ordermine.storage import ranked, save, shipped, shuffle_width
 
 TILE = 8192
 #: Shingles of one side of a comparison of whole texts, about.
 BLOCK_SHINGLES = 200_000
+#: Texts in which shingles are counted, about. The counts only order the shingles; no result depends on them.
+SAMPLE = 10_000
 M64 = (1 << 64) - 1
 
 
@@ -274,21 +276,115 @@ def _verified(members: DataFrame) -> DataFrame:
     return dealt.mapInArrow(compare, "a bigint, b bigint")
 
 
+def _common(texts: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes, and counts, of the shingles that occur in several texts of a sample."""
+    every = max(1, texts.count() // SAMPLE)
+    some = texts.where(F.pmod(F.xxhash64("text"), F.lit(every)) == 0).select("text").dropDuplicates()
+    uses = some.select(F.explode(_shingle_set(F.col("text"), words)).alias("h")).groupBy("h").agg(F.count("*").alias("n"))
+    table = uses.where("n > 1").toArrow()
+    h, n = table["h"].to_numpy().view(np.uint64), table["n"].to_numpy()
+    order = np.argsort(h)
+    return h[order], n[order]
+
+
+def _heads(text: Column, words: int, common: Callable[[], tuple[np.ndarray, np.ndarray]]) -> Column:
+    """``size`` of the set of shingles, and ``h``: so many of its rarest that two sets alike share one at least.
+
+    Sets with a Jaccard similarity of 0.8 have at least 0.8 of the larger set in common, so less than what is left of
+    either can miss the other. This holds in any one order of all shingles; rare ones first make few chance meetings.
+    """
+
+    @F.arrow_udf("struct<size: bigint, h: array<bigint>>")
+    def run(texts: pa.Array) -> pa.Array:
+        known, uses = common()
+        sizes, each = [], []
+        for x in texts.cast(pa.large_binary()):
+            one = np.unique(shingle_hashes(x.as_py() or b"", words, 0))
+            if len(known) and len(one):
+                at = np.minimum(np.searchsorted(known, one), len(known) - 1)
+                one = one[np.argsort(np.where(known[at] == one, uses[at], 0), kind="stable")]
+            sizes.append(len(one))
+            each.append(one[: len(one) - _beyond(len(one))].view(np.int64))
+        ends = np.cumsum([0, *map(len, each)], dtype=np.int32)
+        heads = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*each, np.empty(0, np.int64)])))
+        return pa.StructArray.from_arrays([pa.array(sizes, pa.int64()), heads], names=["size", "h"])
+
+    return run(text)
+
+
+def _beyond(size: np.ndarray | int) -> np.ndarray | int:
+    """How many shingles of a set of ``size`` are not in its head."""
+    return np.maximum((4 * size + 4) // 5 - 1, 0)
+
+
+def _meetings(h: np.ndarray, ids: np.ndarray, root: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Pairs of different roots in the same shingle's head whose sizes allow a similarity of 0.8; rows by ``h``, ``size``."""
+    first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
+    mixed = np.minimum.reduceat(root, first) != np.maximum.reduceat(root, first)
+    inside = np.repeat(mixed, np.diff(np.r_[first, len(h)]))
+    h, ids, root, size = h[inside], ids[inside], root[inside], size[inside]
+    at, step = np.arange(len(h)), 0
+    while len(at):
+        step += 1
+        at = at[at + step < len(h)]
+        at = at[(h[at] == h[at + step]) & (5 * size[at] >= 4 * size[at + step])]
+        x = at[root[at] != root[at + step]]
+        y = x + step
+        need = (4 * (size[x] + size[y]) + 8) // 9 - _beyond(np.maximum(size[x], size[y]))
+        a, b = np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])
+        yield pa.RecordBatch.from_pydict({"a": pa.array(a), "b": pa.array(b), "need": pa.array(need)})
+
+
+def far_links(heads: DataFrame) -> DataFrame:
+    """``a``, ``b``: every pair of different ``root`` that can be alike, by ``id``, ``root``, ``heads``; some that aren't.
+
+    A pair alike has as many shingles in both heads as its sizes leave no room for beyond them; pairs with fewer are dropped.
+    """
+    flat = heads.select(F.explode("heads.h").alias("h"), "id", "root", F.col("heads.size").alias("size"))
+    flat = flat.repartition(shuffle_width(heads.sparkSession), "h").sortWithinPartitions("h", "size")
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [np.empty(0, np.int64)] * 4
+        for batch in batches:
+            if batch.num_rows:
+                now = [np.concatenate([x, batch[c].to_numpy()]) for x, c in zip(held, ("h", "id", "root", "size"), strict=True)]
+                cut = np.searchsorted(now[0], now[0][-1])  # the last shingle may go on in the next batch
+                if cut:
+                    yield from _meetings(*(x[:cut] for x in now))
+                held = [x[cut:] for x in now]
+        if len(held[0]):
+            yield from _meetings(*held)
+
+    met = flat.mapInArrow(meet, "a bigint, b bigint, need bigint")
+    return met.groupBy("a", "b").agg(F.count("*").alias("n"), F.first("need").alias("need")).where("n >= need").select("a", "b")
+
+
 def keep_one(docs: DataFrame, words: int = 3, radius: int = 28, width: int = 2) -> DataFrame:
     """``docs`` with one document, that of the least doc_id, of each group of near copies.
 
-    Exact copies are joined by digest. Candidates are texts whose 128-bit fingerprints lie within the radius; those
-    whose sets of five-word shingles have a Jaccard similarity of 0.8 or more are near copies, and so is what they connect.
-    The radius lies 3.5 standard deviations above the mean distance of texts at that similarity.
+    Exact copies are joined by digest. Texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more are
+    near copies, and so is what they connect. Candidates are first the texts whose 128-bit fingerprints lie within the
+    radius; then, among what those leave apart, all texts that share enough of their rarest shingles (:func:`far_links`).
+    The second finds every pair alike, at any distance of fingerprints; the first leaves it little to do.
     """
     texts = documents(docs, "doc_id", "text").where("doc_id is not null")
+    common = shipped(docs.sparkSession, _common(texts, 5))
+    same = F.coalesce(digest(F.col("text")), F.lit(b""))
     prints = save(
-        texts.select("doc_id", F.coalesce(digest(F.col("text")), F.lit(b"")).alias("same"), fingerprint(F.col("text"), words, 42, width).alias("bits"))
+        texts.select("doc_id", same.alias("same"), fingerprint(F.col("text"), words, 42, width).alias("bits"), _heads(F.col("text"), 5, common).alias("heads"))
     )
     reps = save(prints.groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bits").alias("bits")).select("id", "same", "bits"))
-    groups = save(components(near_links(reps.select("id", "bits"), radius, width)).withColumnRenamed("node", "id"))
-    members = texts.join(groups, F.col("doc_id") == F.col("id")).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
-    links = components(_verified(save(members)))
+
+    def alike_in(candidates: DataFrame) -> DataFrame:
+        groups = save(components(candidates)).withColumnRenamed("node", "id")
+        members = texts.join(groups, F.col("doc_id") == F.col("id")).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
+        return save(_verified(save(members)))
+
+    near = alike_in(near_links(reps.select("id", "bits"), radius, width))
+    found = components(near).select(F.col("node").alias("id"), "root")
+    placed = reps.join(found, "id", "left").select("id", F.col("same").alias("_same"), F.coalesce("root", "id").alias("root"))
+    heads = prints.join(placed, (F.col("doc_id") == F.col("id")) & (F.col("same") == F.col("_same"))).select("id", "root", "heads")
+    links = components(near.union(alike_in(far_links(heads))))
     losers = links.where("node <> root").select(F.col("node").alias("_id"))
     copies = prints.join(reps.select("same", "id"), "same").where("doc_id <> id").select(F.col("doc_id").alias("_id"))
     gone = save(losers.union(copies).distinct())

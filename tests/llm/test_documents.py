@@ -145,6 +145,46 @@ def test_keep_one(docs, empty):
     assert simhash.keep_one(empty).count() == 0
 
 
+def test_keep_one_beyond_the_radius(spark):
+    """Repeated lines leave the set of shingles as it is and move the fingerprint; so do lines put at the end of a text."""
+    draw = random.Random(12)
+    word = lambda: "w%d" % draw.randrange(5000)
+    rows, alone = [], []
+    for k in range(0, 120, 3):
+        line = " ".join(word() for _ in range(12)) + " "
+        body = " ".join(word() for _ in range(200)) + " "
+        rows += [(k, body + line * 2), (k + 1, body + line * 21)]
+        rows.append((k + 2, " ".join(word() for _ in range(200))))  # like nothing else
+        alone.append(k + 2)
+    for k in range(200, 280, 2):
+        body = " ".join(word() for _ in range(160)) + " "
+        added = " ".join(word() for _ in range(38)) + " "
+        rows += [(k, body), (k + 1, body + added)]  # 156 of 194 shingles: 0.804
+    prints = {r.doc_id: [x & simhash.M64 for x in r.f] for r in spark.createDataFrame(rows, "doc_id bigint, text string").select("doc_id", simhash.fingerprint(F.col("text"), 3, 42, 2).alias("f")).collect()}
+    apart = [sum((x ^ y).bit_count() for x, y in zip(prints[k], prints[k + 1], strict=True)) for k in range(0, 120, 3)]
+    assert sum(d > 28 for d in apart) > 20
+    got = sorted(r.doc_id for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect())
+    assert got == sorted([*range(0, 120, 3), *alone, *range(200, 280, 2)])
+
+
+def test_far_links_miss_no_pair(spark):
+    draw = random.Random(13)
+    base = [draw.sample(range(300), draw.randrange(1, 60)) for _ in range(25)]
+    texts = [b for b in base for _ in range(8)]
+    sets = [frozenset(x for x in t if draw.random() > 0.1) | frozenset(draw.sample(range(300), draw.randrange(3))) for t in texts]
+    known = np.arange(0, 300, 3)
+    uses = np.array([sum(int(k) in s for s in sets) for k in known])
+
+    def head(s):
+        order = sorted(s, key=lambda x: (int(uses[x // 3]) if x % 3 == 0 else 0, x))
+        return (len(s), order[: len(s) - int(simhash._beyond(len(s)))])
+
+    table = spark.createDataFrame([(i, i, head(s)) for i, s in enumerate(sets)], "id bigint, root bigint, heads struct<size: bigint, h: array<bigint>>")
+    want = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if sets[a] and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])}
+    got = {(r.a, r.b) for r in simhash.far_links(table).collect()}
+    assert want and want <= got and len(got) < len(sets) ** 2 / 8
+
+
 def test_alike_is_exact():
     draw = random.Random(1)
     sets = [np.unique(np.array(draw.sample(range(40), draw.randrange(0, 25)), np.int64)) for _ in range(40)]
