@@ -366,30 +366,34 @@ def keep_one(docs: DataFrame, words: int = 3, radius: int = 28, width: int = 2)
     near copies, and so is what they connect. Candidates are first the texts whose 128-bit fingerprints lie within the
     radius; then, among what those leave apart, all texts that share enough of their rarest shingles (:func:`far_links`).
     The second finds every pair alike, at any distance of fingerprints; the first leaves it little to do.
+    Rows equal in doc_id and text are one document; texts that share a doc_id are documents of their own, judged apart.
     """
-    texts = documents(docs, "doc_id", "text").where("doc_id is not null")
-    common = shipped(docs.sparkSession, _common(texts, 5))
     same = F.coalesce(digest(F.col("text")), F.lit(b""))
+    texts = documents(docs, "doc_id", "text").where("doc_id is not null").withColumn("same", same)
+    common = shipped(docs.sparkSession, _common(texts, 5))
     prints = save(
-        texts.select("doc_id", same.alias("same"), fingerprint(F.col("text"), words, 42, width).alias("bits"), _heads(F.col("text"), 5, common).alias("heads"))
+        texts.select("doc_id", "same", fingerprint(F.col("text"), words, 42, width).alias("bits"), _heads(F.col("text"), 5, common).alias("heads"))
     )
-    reps = save(prints.groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bits").alias("bits")).select("id", "same", "bits"))
+    once = prints.groupBy("same").agg(F.min("doc_id").alias("doc_id"), F.first("bits").alias("bits"))
+    reps = save(ranked(once, "doc_id", "same", name="id"))  # a doc_id may stand for several texts, its rank for one
+    named = reps.select("id", F.col("doc_id").alias("_id"), F.col("same").alias("_same"))
+    own = (F.col("doc_id") == F.col("_id")) & (F.col("same") == F.col("_same"))
 
     def alike_in(candidates: DataFrame) -> DataFrame:
-        groups = save(components(candidates)).withColumnRenamed("node", "id")
-        members = texts.join(groups, F.col("doc_id") == F.col("id")).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
+        groups = save(components(candidates).withColumnRenamed("node", "id").join(named, "id"))
+        members = texts.join(groups, own).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
         return save(_verified(save(members)))
 
     near = alike_in(near_links(reps.select("id", "bits"), radius, width))
     found = components(near).select(F.col("node").alias("id"), "root")
-    placed = reps.join(found, "id", "left").select("id", F.col("same").alias("_same"), F.coalesce("root", "id").alias("root"))
-    heads = prints.join(placed, (F.col("doc_id") == F.col("id")) & (F.col("same") == F.col("_same"))).select("id", "root", "heads")
+    placed = named.join(found, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    heads = prints.join(placed, own).select("id", "root", "heads")
     links = components(near.union(alike_in(far_links(heads))))
-    losers = links.where("node <> root").select(F.col("node").alias("_id"))
-    copies = prints.join(reps.select("same", "id"), "same").where("doc_id <> id").select(F.col("doc_id").alias("_id"))
+    losers = links.where("node <> root").join(named, F.col("node") == F.col("id")).select("_id", "_same")
+    copies = prints.join(named, F.col("same") == F.col("_same")).where("doc_id <> _id").select(F.col("doc_id").alias("_id"), "_same")
     gone = save(losers.union(copies).distinct())
-    kept = docs.join(gone, F.col("doc_id") == F.col("_id"), "left_anti")
-    if prints.count() != prints.select("doc_id").distinct().count():
-        named = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
-        return named.unionByName(kept.where("doc_id is null"))
+    kept = docs.join(gone, (F.col("doc_id") == F.col("_id")) & (same == F.col("_same")), "left_anti")
+    if prints.count() != prints.select("doc_id", "same").distinct().count():
+        first = kept.where("doc_id is not null").withColumn("_same", same).dropDuplicates(["doc_id", "_same"]).drop("_same")
+        return first.unionByName(kept.where("doc_id is null"))
     return kept

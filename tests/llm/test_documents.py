@@ -167,6 +167,14 @@ def test_keep_one_beyond_the_radius(spark):
     assert got == sorted([*range(0, 120, 3), *alone, *range(200, 280, 2)])
 
 
+def test_keep_one_of_texts_that_share_a_doc_id(spark):
+    draw = random.Random(14)
+    one, two, three = (" ".join(draw.choice(WORDS) + str(draw.randrange(99)) for _ in range(60)) for _ in range(3))
+    rows = [(1, one), (2, one + " more"), (2, two), (2, two), (3, three), (3, None), (4, two), (4, three)]
+    got = simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert bag((r.doc_id, r.text) for r in got) == bag([(1, one), (2, two), (3, three), (3, None)])
+
+
 def test_far_links_miss_no_pair(spark):
     draw = random.Random(13)
     base = [draw.sample(range(300), draw.randrange(1, 60)) for _ in range(25)]
