@@ -2,7 +2,7 @@
 
 A text is brought to a canonical form, hashed, and joined with the digests of known
 licence texts: the whole document first, then each of its lines that names a licence, for
-notices inside other texts. The form is lower case, without copyright lines, with
+notices inside other texts. The form is lower case, without copyright statements and a title before the text, with
 equivalent spellings made equal, and with one space for everything that isn't a letter or digit. The
 table of known texts is fixed and small, so the join is broadcast; only texts with
 a word that every known text has are canonicalised, which :func:`known_digests` checks.
@@ -21,6 +21,14 @@ from ordermine.llm.text import documents, lines, whole
 #: Every known text has one of these, in any case.
 CUE = "(?i)licen[cs]|permission|redistribution|public domain|without warrant"
 COPYRIGHT_LINE = r"(?im)^[^a-z0-9\n]*(copyright|\(c\)|©|all rights reserved)[^\n]*$"
+#: CUE for texts in lines: the words of a cue may stand apart as they may in the form that is hashed.
+SPREAD_CUE = r"(?i)licen[cs]|permission|redistribution|public[^\p{L}\p{N}]+domain|without[^\p{L}\p{N}]+warrant"
+#: A line that states a copyright; not one on which wrapping has put a licence's own words about copyright first.
+STATEMENT = (
+    r"(?im)^[^a-z0-9\n]*(?:copyright(?![^\p{L}\p{N}\n]*(?:$|(?:notices?|holders?|owners?|owned|laws?|licen[cs]es?|statements?|and|or|in|is|of|to|the above)\b))"
+    r"|\(c\)(?=[^\p{L}\p{N}\n]*(?:copyright|by\b|[0-9]{4}))|\(c\)(?=[^\n.;]{1,40}$)|©|all rights reserved)[^\n]*$"
+)
+TITLE = r"(?i)\A[^a-z0-9]*(?:the )?(?:mit|isc) licen[cs]e(?: \((?:mit|isc|expat)\))?[^a-z0-9\n]*\n"
 #: Equivalent spellings, the canonical one second.
 SPELLINGS = (
     ("licence", "license"),
@@ -96,7 +104,7 @@ KNOWN = {
 
 def canonical(text: Column) -> Column:
     """The form of a text that is hashed."""
-    out = F.lower(F.regexp_replace(text, COPYRIGHT_LINE, ""))
+    out = F.lower(F.regexp_replace(F.regexp_replace(text, STATEMENT, ""), TITLE, ""))
     for one, other in SPELLINGS:
         out = F.replace(out, F.lit(one), F.lit(other))
     return F.trim(F.regexp_replace(out, r"[^\p{L}\p{N}]+", " "))
@@ -121,7 +129,7 @@ def scan(docs: DataFrame) -> DataFrame:
     found = F.filter(F.transform(cued, lambda x: F.element_at(lookup, F.md5(canonical(x)))), lambda x: x.isNotNull())
     body = documents(docs, "doc_id", "text").select(
         "doc_id",
-        F.when(whole().rlike(CUE), F.md5(canonical(whole()))).alias("digest"),
+        F.when(whole().rlike(SPREAD_CUE), F.md5(canonical(whole()))).alias("digest"),
         found.alias("found"),
     )
     return body.join(F.broadcast(known), "digest", "left").select(
@@ -133,7 +141,7 @@ def scan(docs: DataFrame) -> DataFrame:
 
 
 def sql() -> str:
-    """The same scan for DuckDB."""
+    """The same scan for DuckDB, with each line that starts with a copyright sign or word left out, titles kept."""
     quote = lambda x: "'" + x.replace("'", "''") + "'"
     values = ", ".join(f"({quote(n)}, {quote(t)})" for n, many in KNOWN.items() for t in many)
 

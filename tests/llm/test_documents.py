@@ -309,6 +309,23 @@ def test_license_scan(spark, docs, empty):
     assert licenses.scan(docs).count() == docs.count() and licenses.scan(empty).count() == 0
 
 
+def test_license_texts_as_files_have_them(spark):
+    mit, isc = licenses.KNOWN["MIT"][0], licenses.KNOWN["ISC"][0]
+    wrapped = mit.replace("AUTHORS OR COPYRIGHT HOLDERS", "AUTHORS OR\nCOPYRIGHT HOLDERS").replace(". THE SOFTWARE IS", ".\n\nTHE SOFTWARE IS")
+    isc = isc.replace("the above copyright notice", "the above\ncopyright notice")
+    assert "\nCOPYRIGHT HOLDERS" in wrapped and "\ncopyright notice" in isc
+    cases = [
+        "MIT License\n\nCopyright (c) 2020 Jane Doe\n\n" + wrapped,
+        "The MIT License (MIT)\n\nCopyright Jane Doe\nAll rights reserved.\n\n" + mit,
+        "ISC License\n\n(c) 2020, Jane Doe\n\n" + isc,
+        "This work is dedicated to the public\ndomain.",
+        wrapped.replace("COPYRIGHT HOLDERS BE LIABLE", "COPYRIGHT HOLDERS NOT BE LIABLE"),
+        "MIT License\n\nCopyright 2020 Jane Doe",
+    ]
+    got = licenses.scan(spark.createDataFrame(list(enumerate(cases)), "doc_id bigint, text string")).orderBy("doc_id").collect()
+    assert [r.license for r in got] == ["MIT", "MIT", "ISC", "CC0-1.0", None, None]
+
+
 def check_shards(got, n, shards):
     by = defaultdict(list)
     for r in got:
