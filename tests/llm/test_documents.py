@@ -418,6 +418,14 @@ def test_quality_rules(docs, empty):
     assert rules.measure(b" ".join(b"w%d" % (k % 7) for k in range(100)))[4] == 100
 
 
+def test_quality_rules_on_a_given_table(spark):
+    """With the limits of the registered query: one line of one host, in 11 of its 50 documents, passes both."""
+    table = load(spark, "/root/testdata/sf0.01", "documents")
+    assert [r.n_docs for r in rules.shared_host_lines(table).collect()] == [11]
+    got = rules.judge(table).agg(F.sum("n_removed_words"), F.count_if(F.col("n_removed_words") > 0)).first()
+    assert tuple(got) == (117, 11)
+
+
 def test_language_network_gradients():
     m = langid.ByteBiGru(["a", "b", "c"], hidden=3)
     m.p = {k: v.astype(np.float64) for k, v in m.p.items()}
