@@ -137,6 +137,8 @@ _both("join_semi__customer", "select c_custkey from customer where exists (selec
 _both("join_anti__customer", "select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey and o_orderstatus = 'F')")
 _both("join_full_outer__labels", "select d.doc_id doc, l.doc_id label, d.lang lang, l.quality quality from (select * from documents where doc_id % 3 = 0) d full outer join (select * from labels where doc_id % 2 = 0) l on d.doc_id = l.doc_id")
 _both("join_null_safe__labels", "select a.doc_id x, b.doc_id y from (select doc_id, nullif(quality, 0) q from labels where doc_id < 60) a join (select doc_id, nullif(quality, 0) q from labels where doc_id < 60) b on a.q is not distinct from b.q and a.doc_id < b.doc_id")
+_both("join_full_outer_whole__labels", "select d.doc_id doc, l.doc_id label, d.lang lang, l.quality quality from documents d full outer join labels l on d.doc_id = l.doc_id")
+_both("join_null_safe_whole__labels", "select a.q q, a.n n_quality, b.n n_toxic from (select nullif(quality, 0) q, count(*) n from labels group by 1) a join (select nullif(toxic, 0) q, count(*) n from labels group by 1) b on a.q is not distinct from b.q")
 _both("join_lateral__orders", "select seq, b from (select 1 seq, 2 n union all select 2, 3) t, lateral (select explode(sequence(1, n)) b)", "select seq, unnest(range(1, n + 1))::int b from (select 1 seq, 2 n union all select 2, 3)")
 
 
@@ -169,6 +171,19 @@ def join_interval(spark, sf_dir):
     return l.join(o, ["k", "day"]).where(near).groupBy("l_orderkey", "l_partkey", F.date_format("l_shipdate", "yyyy-MM-dd").alias("shipped")).agg(F.count("o_orderkey").alias("n"))
 
 
+@_query("join_interval_whole__lineitem", """
+select l_orderkey, l_partkey, strftime(l_shipdate, '%Y-%m-%d') shipped, sum(n)::bigint n from lineitem
+join (select o_orderdate, count(*) n from orders group by 1) on o_orderdate >= l_shipdate and o_orderdate < l_shipdate + interval 2 day group by 1, 2, 3""")
+def join_interval_whole(spark, sf_dir):
+    """All line items and orders: orders are counted by date before the join."""
+    day = lambda c: F.unix_date(F.to_date(c))
+    l = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_shipdate")
+    l = l.withColumn("day", F.explode(F.array(*(day("l_shipdate") + i for i in range(3)))))
+    o = load(spark, sf_dir, "orders").groupBy("o_orderdate").agg(F.count("*").alias("n")).withColumn("day", day("o_orderdate"))
+    near = (F.col("o_orderdate") >= F.col("l_shipdate")) & (F.col("o_orderdate") < F.col("l_shipdate") + F.expr("INTERVAL 2 DAY"))
+    return l.join(o, "day").where(near).groupBy("l_orderkey", "l_partkey", F.date_format("l_shipdate", "yyyy-MM-dd").alias("shipped")).agg(F.sum("n").alias("n"))
+
+
 @_query("join_star__lineitem", """
 select r_name, p_brand, sum(l_extendedprice::decimal(18,2))::double total from lineitem join part on l_partkey = p_partkey
 join supplier on l_suppkey = s_suppkey join nation on s_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1, 2""")
@@ -237,6 +252,8 @@ _both("sets_intersect__nation", "select c_nationkey k from customer intersect se
 _both("sets_except__customer", "select c_custkey k from customer except select o_custkey from orders")
 _both("sets_intersect_all__labels", "select quality from labels where doc_id % 2 = 0 intersect all select quality from labels where doc_id % 3 = 0")
 _both("sets_except_all__labels", "select toxic from labels where doc_id % 2 = 0 except all select toxic from labels where doc_id % 3 = 0")
+_both("sets_intersect_all_whole__labels", "select quality k from labels intersect all select toxic from labels")
+_both("sets_except_all_whole__labels", "select quality k from labels except all select toxic from labels")
 _both("distinct__lineitem", "select distinct l_returnflag, l_linestatus from lineitem")
 
 

@@ -2,6 +2,9 @@
 
 import os
 import re
+from collections import Counter
+
+import pytest
 
 import __spark_entry__ as entry
 
@@ -32,3 +35,16 @@ def test_a_few_queries_run(spark, data):
     for name in ("order_space", "hierarchy_ratio", "strict_closed__supp_year", "matrix_cells__user_type", "agg_rollup__orders"):
         df = queries[name](spark, data)
         assert len(set(df.columns)) == len(df.columns) and df.count() > 0
+
+
+def test_whole_table_queries_agree_with_their_sql(spark, data):
+    duckdb = pytest.importorskip("duckdb")
+    queries, sql = entry.queries(), entry.oracle_sql()
+    base = duckdb.connect()
+    for t in ("lineitem", "orders", "documents", "labels"):
+        base.execute(f"create view {t} as select * from '{data}/{t}.parquet'")
+    for name in ("join_interval_whole__lineitem", "join_full_outer_whole__labels", "join_null_safe_whole__labels", "sets_intersect_all_whole__labels", "sets_except_all_whole__labels"):
+        want = Counter(map(repr, base.execute(sql[name]).fetchall()))
+        assert want == Counter(repr(tuple(r)) for r in queries[name](spark, data).collect()), name
+    raw = "select count(*) from lineitem join orders on o_orderdate >= l_shipdate and o_orderdate < l_shipdate + interval 2 day"
+    assert base.execute(raw).fetchone()[0] == sum(r.n for r in queries["join_interval_whole__lineitem"](spark, data).collect())
