@@ -6,6 +6,7 @@ import math
 from decimal import Decimal
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -67,3 +68,29 @@ def basic_operations(n: int, s_min: int, l_min: int, pass_rate: float) -> dict[s
 def chance_lift(objects: int, s_min: int, l_min: int) -> float:
     """``s_min`` over the followers that an order of length l_min has by chance among independent values."""
     return s_min / (objects / math.factorial(l_min)) if objects else math.inf
+
+
+def survivors(deep: DataFrame, flat: DataFrame) -> DataFrame:
+    """Per level of a hierarchical run: the fraction ``p`` of its clusters that survive it, the share of the flat run's pair
+    tests that were made up to and with it, and what the model gives for the mean fraction so far."""
+    top = deep.agg(F.max("level")).first()[0] or 0
+    upto = W.orderBy(F.desc("level")).rowsBetween(W.unboundedPreceding, 0)
+    rows = deep.withColumn("p", F.col("clusters_out") / F.col("clusters_in")).withColumn("depth", F.lit(top) - F.col("level"))
+    mean = F.pow(F.exp(F.sum(F.log("p")).over(upto)), 1 / (F.col("depth") + 1))
+    whole = flat.agg(F.sum("overlap_tests").alias("flat_tests"))
+    level = F.sequence(F.lit(0), F.col("depth"))
+    # A hierarchy of n levels tests p^(2(n-k)) / 2^k of the flat run's pairs at level k.
+    model = F.aggregate(level, F.lit(0.0), lambda s, j: s + F.pow(F.col("mean_p"), 2 * j) / F.pow(F.lit(2.0), F.lit(top) - j))
+    counted = rows.withColumn("mean_p", mean).withColumn("tests", F.sum("overlap_tests").over(upto))
+    return counted.join(F.broadcast(whole)).select(
+        "level", "groups", "clusters_in", "clusters_out", "p", "mean_p", (F.col("tests") / F.col("flat_tests")).alias("counted_ratio"), model.alias("model_ratio")
+    )
+
+
+def predicted_and_counted(metrics: DataFrame, s_min: int, l_min: int) -> DataFrame:
+    """``what``, ``predicted``, ``counted`` for the pair tests and queue entries of a flat run."""
+    row = metrics.agg(*(F.sum(c).alias(c) for c in ("clusters_in", "overlap_tests", "overlap_passed", "pushes", "pops"))).first()
+    rate = row["overlap_passed"] / row["overlap_tests"] if row["overlap_tests"] else 0.0
+    model = basic_operations(row["clusters_in"], s_min, l_min, rate)
+    rows = [("pair_tests", float(model["pair_tests"]), row["overlap_tests"]), ("queue_entries", float(rate * model["pair_tests"]), row["pushes"])]
+    return metrics.sparkSession.createDataFrame(rows, "what string, predicted double, counted bigint")

@@ -11,12 +11,16 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ordermine.functions.orders import lcs_orders
 from ordermine.operators import greedy
 from ordermine.operators.cost import chance_lift
-from ordermine.operators.strict import Mined
+from ordermine.operators.strict import Mined, pregroup
+from ordermine.operators.strict import mine as strict_mine
 from ordermine.schema import COUNTERS
 
-RUN = "delta_c string, delta_s string, levels int, stop_groups int, prefilter boolean, partition string, strict_clusters bigint, final_clusters bigint, " + ", ".join(f"{c} bigint" for c in COUNTERS) + ", prefiltered_pct double, seconds double"
+RUN = "delta_c string, delta_s string, levels int, stop_groups int, prefilter boolean, partition string, strict_clusters bigint, final_clusters bigint, " + ", ".join(f"{c} bigint" for c in COUNTERS) + ", prefiltered_pct double, seconds double, kernel_seconds double, slowest_seconds double"
+#: Measures that differ from run to run: wall time, the kernels' time in all, and that of the slowest kernel of each level.
+SECONDS = ("seconds", "kernel_seconds", "slowest_seconds")
 
 
 def sweep(
@@ -34,11 +38,12 @@ def sweep(
     for c, s, k, g, f, p in itertools.product(delta_c, delta_s, levels, stop_groups, prefilter, partition):
         began = time.time()
         done = greedy.hierarchy(mined, matrix, c, s, levels=k, stop_groups=g, prefilter=f, partition=p)
-        sums = done.metrics.agg(*(F.sum(x).alias(x) for x in COUNTERS)).first()
+        spent = time.time() - began
+        sums = done.metrics.agg(*(F.sum(x).alias(x) for x in (*COUNTERS, "kernel_seconds", "slowest_seconds"))).first()
         final = done.metrics.orderBy("level").first()["clusters_out"]
         tests, passed = sums["overlap_tests"], sums["overlap_passed"]
         share = round(100.0 * (tests - passed) / tests, 4) if tests else None
-        rows.append((c, s, k, g, f, p, n, final, *(sums[x] for x in COUNTERS), share, time.time() - began))
+        rows.append((c, s, k, g, f, p, n, final, *(sums[x] for x in COUNTERS), share, spent, sums["kernel_seconds"], sums["slowest_seconds"]))
     return matrix.sparkSession.createDataFrame(rows, RUN)
 
 
@@ -64,6 +69,37 @@ def likeness(one: DataFrame, other: DataFrame) -> DataFrame:
     return na.join(best, "seq", "left").select("seq", F.coalesce("similarity", F.lit(0.0)).alias("similarity"))
 
 
+def quality_gap(one: greedy.Merged, other: greedy.Merged) -> DataFrame:
+    """Per cluster of ``one``: the cluster of ``other`` likest by objects, that similarity, and the orders' (twice the common
+    subsequence over both lengths). ``likest`` is null if no object is shared."""
+    a, b = one.members.select("seq", "object_id"), other.members.select(F.col("seq").alias("likest"), "object_id")
+    sizes = one.clusters.select("seq", "ord", "n_objects")
+    theirs = other.clusters.select(F.col("seq").alias("likest"), F.col("ord").alias("ord_b"), F.col("n_objects").alias("n_b"))
+    shared = a.join(b, "object_id").groupBy("seq", "likest").agg(F.count("*").alias("n")).join(sizes, "seq").join(theirs, "likest")
+    scored = shared.withColumn("objects", F.col("n") / (F.col("n_objects") + F.col("n_b") - F.col("n")))
+    scored = scored.withColumn("orders", 2 * lcs_orders(F.col("ord"), F.col("ord_b")) / (F.size("ord") + F.size("ord_b")))
+    best = scored.groupBy("seq").agg(F.max_by(F.struct("likest", "objects", "orders"), F.struct("objects", "orders", -F.col("likest"))).alias("x"))
+    return sizes.select("seq").join(best.select("seq", "x.*"), "seq", "left").select("seq", "likest", F.coalesce("objects", F.lit(0.0)).alias("objects"), F.coalesce("orders", F.lit(0.0)).alias("orders"))
+
+
+def earlier(matrix: DataFrame, ranked: DataFrame, mined: Mined, s_min: int, l_min: int, eps: float, levels: int = 4) -> DataFrame:
+    """The earlier strict miner beside this one: ``miner``, ``strict_clusters``, ``lost`` (clusters of ours it has no order for), and
+    what the hierarchy makes of each: ``final_clusters``, ``overlap_tests``, ``merge_tests``.
+
+    ``grouped``: values of an object nearer than ``eps`` are made unordered first, and clusters come in no order. ``unordered``: our
+    clusters in no order, which takes from the slices what depth-first numbering puts next to each other. ``ours``: neither.
+    """
+    first = strict_mine(pregroup(matrix, eps), s_min, l_min)
+    rows = []
+    for miner, x, m, partition in (("grouped", first, pregroup(matrix, eps), "hash"), ("unordered", mined, ranked, "hash"), ("ours", mined, ranked, "fifo")):
+        done = greedy.hierarchy(x, m, levels=levels, partition=partition)
+        sums = done.metrics.agg(F.sum("overlap_tests"), F.sum("merge_tests")).first()
+        lost = mined.clusters.join(x.clusters.select("ord"), "ord", "left_anti").count()
+        rows.append((miner, x.clusters.count(), lost, done.clusters.count(), sums[0], sums[1]))
+    kind = "miner string, strict_clusters bigint, lost bigint, final_clusters bigint, overlap_tests bigint, merge_tests bigint"
+    return ranked.sparkSession.createDataFrame(rows, kind)
+
+
 def recovery(members: DataFrame, clusters: DataFrame, planted: DataFrame) -> DataFrame:
     """Per planted cluster (``planted``: object_id, planted, order): the found cluster that fits best, with object and
     attribute ``precision``, ``recall`` and ``f1``."""

@@ -1,7 +1,8 @@
 """Exact greedy merging of one group of clusters inside one task.
 
-Objects are numbered within the group; a cluster's members and core are bit sets in whole numbers,
-so the core-overlap test is two ANDs and two counts. The merge test votes among shared core
+Objects are numbered within the group; a cluster's members and core are bit sets, in whole numbers and as rows of two
+tables of words, so the core-overlap test of one cluster against all others is two ANDs and two counts. Likeness is
+kept per member. What a group will take is known before anything is allocated (:func:`bytes_needed`). The merge test votes among shared core
 objects, checks support first, decides consistency from the parents' stored likeness where
 that suffices, and reads values only for the rest.
 """
@@ -31,7 +32,7 @@ class Settings:
 
 @dataclass
 class Cluster:
-    """A cluster in the kernel; ``likeness[x]`` is object x's longest common subsequence with the order."""
+    """A cluster in the kernel; ``likeness`` has, by the members' places in rising order, their longest common subsequence with the order."""
 
     key: int
     ord: tuple[int, ...]
@@ -74,6 +75,13 @@ def bit_set(places) -> int:
     return int.from_bytes(np.packbits(flags, bitorder="little").tobytes(), "little")
 
 
+def bytes_needed(clusters: int, objects: int, width: int, memberships: int) -> int:
+    """What a group can take: two tables of words for the clusters and every child there can be, the same sets as whole
+    numbers, the cells, and likeness and names of the members, of parents and children."""
+    sets = 2 * clusters * (objects // 8 + 8)
+    return 4 * sets + objects * width * 8 + 2 * memberships * 32
+
+
 @dataclass
 class Outcome:
     """What a passed merge test found."""
@@ -112,17 +120,20 @@ class Group:
 
     def vote(self, one: Cluster, other: Cluster) -> tuple[tuple[int, ...], np.ndarray] | None:
         """The order that most shared core objects have on all attributes of both, and who has it."""
-        attrs = np.array(sorted({*one.ord, *other.ord}), np.uint8)
+        attrs = np.array(sorted({*one.ord, *other.ord}), np.int32)
         who = numbers(one.core & other.core)
         values = self.cells[who][:, attrs]
         turns = np.argsort(values, axis=1, kind="stable")
         along = np.take_along_axis(values, turns, axis=1)
         strict = (along[:, 1:] > along[:, :-1]).all(axis=1) & ~np.isnan(values).any(axis=1)
-        ballots = [r.tobytes() for r in attrs[turns[strict]]]
-        if not ballots:
+        ballots = attrs[turns[strict]]
+        if not len(ballots):
             return None
-        winner, _ = min(Counter(ballots).items(), key=lambda kv: (-kv[1], kv[0]))
-        return tuple(winner), who[strict][[b == winner for b in ballots]]
+        # Equal bytes are equal orders; the least order of the most votes is found among those few as numbers.
+        votes = Counter(r.tobytes() for r in ballots)
+        most = max(votes.values())
+        winner = min(tuple(np.frombuffer(b, np.int32).tolist()) for b, n in votes.items() if n == most)
+        return winner, who[strict][(ballots == np.array(winner, np.int32)).all(axis=1)]
 
     def full_test(self, one: Cluster, other: Cluster) -> Outcome | None:
         """Vote, support, consistency."""
@@ -139,7 +150,7 @@ class Group:
         doubtful = []
         for part in (one, other):
             own = numbers(part.members & ~core)
-            low = part.likeness[own]
+            low = part.likeness[np.searchsorted(numbers(part.members), own)]
             high = low + length - len(part.ord)
             if len(own) and not reaches(high, length, s.delta_c, s.boundary).all():
                 return None
@@ -188,9 +199,7 @@ class Group:
             step += 1
             self.counts["merges"] += 1
             one.alive = other.alive = False
-            likeness = np.zeros(len(self.cells), np.int16)
-            own = numbers(found.members)
-            likeness[own] = rises(self.cells[own][:, list(found.ord)])
+            likeness = rises(self.cells[numbers(found.members)][:, list(found.ord)]).astype(np.int32)
             child = Cluster(first_key + step - 1, found.ord, found.members, found.core, likeness, -1, one.key, other.key, step, -negative)
             at = len(self.clusters)
             self.clusters.append(child)

@@ -6,44 +6,52 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ordermine.operators.significance import fisher
+from ordermine.storage import save
 
-#: Merge edges (not members) that the driver may hold.
-MAX_EDGES = 2_000_000
+
+def _tops(lineage: DataFrame, roots: DataFrame) -> DataFrame:
+    """``node``, ``top``, ``depth``: from every cluster that merged, the first of ``roots`` above it, and how many merges away.
+
+    Every cluster merges into one at most, so its way up is a chain; pointers along it are doubled, in as many rounds as the
+    logarithm of the longest chain. Only a count a round reaches the driver.
+    """
+    step = lineage.select(F.col("parent").alias("node"), F.col("child").alias("top"), F.lit(1).cast("bigint").alias("depth"))
+    ends = save(roots.select(F.col("seq").alias("end")).distinct())
+    now = save(step)
+    while True:
+        on = now.join(ends, F.col("top") == F.col("end"), "left_anti")
+        further = now.select(F.col("node").alias("top"), F.col("top").alias("next"), F.col("depth").alias("more"))
+        moved = save(on.join(further, "top").select("node", F.col("next").alias("top"), (F.col("depth") + F.col("more")).alias("depth")))
+        if moved.isEmpty():
+            return now.join(ends, F.col("top") == F.col("end"), "left_semi")
+        now = save(now.join(moved.select("node"), "node", "left_anti").unionByName(moved))
 
 
 def leaves(lineage: DataFrame, roots: DataFrame) -> DataFrame:
     """``root``, ``leaf``: the strict clusters that each of ``roots`` (``seq``) was merged from; itself if none.
 
-    The edges are cluster metadata, at most two per merge; their number is checked before the driver reads them.
+    Roots may lie below each other; an unknown one is its own leaf.
     """
-    n = lineage.count()
-    if n > MAX_EDGES:
-        raise ValueError(f"{n} merge edges are more than {MAX_EDGES}")
-    parents: dict[int, list[int]] = {}
-    for r in lineage.select("child", "parent").collect():
-        parents.setdefault(r["child"], []).append(r["parent"])
-    out = []
-    for r in roots.select("seq").collect():
-        stack = [r["seq"]]
-        while stack:
-            now = stack.pop()
-            if now in parents:
-                stack += parents[now]
-            else:
-                out.append((r["seq"], now))
-    return lineage.sparkSession.createDataFrame(out, "root bigint, leaf bigint")
+    roots = save(roots.select("seq").distinct())
+    tops = save(_tops(lineage, roots).select("node", "top"))
+    made = save(lineage.select(F.col("child").alias("node")).distinct())
+    strict = tops.join(made, "node", "left_anti").select(F.col("top").alias("root"), F.col("node").alias("leaf"))
+    alone = roots.select(F.col("seq").alias("node")).join(made, "node", "left_anti").select(F.col("node").alias("root"), F.col("node").alias("leaf"))
+    # What a root below another one was merged from belongs to that one too.
+    up = save(tops.join(roots.select(F.col("seq").alias("node")), "node", "left_semi").select(F.col("node").alias("root"), F.col("top").alias("above")))
+    now = found = save(strict.unionByName(alone).distinct())
+    while True:
+        now = save(now.join(up, "root").select(F.col("above").alias("root"), "leaf").join(found, ["root", "leaf"], "left_anti").distinct())
+        if now.isEmpty():
+            return found
+        found = save(found.unionByName(now))
 
 
 def trace(lineage: DataFrame, cluster: int) -> DataFrame:
-    """All merge edges below one cluster, with their ``depth``."""
-    edges = {(r["child"], r["parent"]): r for r in lineage.collect()}
-    below, todo, depth = [], [cluster], 0
-    while todo:
-        depth += 1
-        now = [(c, p) for c, p in edges if c in todo]
-        below += [(c, p, depth, float(edges[c, p]["adhesion"])) for c, p in now]
-        todo = [p for _, p in now]
-    return lineage.sparkSession.createDataFrame(below, "child bigint, parent bigint, depth int, adhesion double")
+    """All merge edges below one cluster, with their ``depth``: 1 for the edges of its own merge."""
+    one = lineage.sparkSession.createDataFrame([(cluster,)], "seq bigint")
+    tops = _tops(lineage, one)
+    return lineage.join(tops.withColumnRenamed("node", "parent"), "parent").select("child", "parent", F.col("depth").cast("int").alias("depth"), "adhesion")
 
 
 def compare(roots: DataFrame, root_members: DataFrame, leaf_members: DataFrame, category: DataFrame, universe: DataFrame) -> DataFrame:

@@ -6,6 +6,7 @@ lcs_len``; the matrix is normalised. Pairs are ``left < right`` by ``seq``.
 
 from __future__ import annotations
 
+import math
 from fractions import Fraction
 
 from pyspark.sql import DataFrame
@@ -16,41 +17,64 @@ from ordermine.schema import fraction, reaches
 from ordermine.storage import ranked, save
 
 BLOCK_WORDS = 16
+#: Clusters of one side of a block's comparison, about.
+SIDE = 2048
 
 
-def _two(members: DataFrame, pairs: DataFrame | None = None, only: DataFrame | None = None) -> DataFrame:
-    """Objects that two clusters share: ``left``, ``right``, ``object_id``."""
-    a = members.select("object_id", F.col("seq").alias("left"))
-    later = members if only is None else members.join(only, "seq", "left_semi")
-    b = later.select("object_id", F.col("seq").alias("right"))
-    both = a.join(b, "object_id").where("left < right")
-    return both if pairs is None else both.join(pairs.select("left", "right"), ["left", "right"], "left_semi")
+def _shared(pairs: DataFrame, members: DataFrame) -> DataFrame:
+    """Objects that both clusters of each pair have: ``left``, ``right``, ``object_id``. Work is the left clusters' sizes,
+    not the number of clusters an object is in."""
+    rows = members.select("seq", "object_id")
+    one = pairs.select("left", "right").join(rows.withColumnRenamed("seq", "left"), "left")
+    return one.join(rows.withColumnRenamed("seq", "right"), ["right", "object_id"], "left_semi").select("left", "right", "object_id")
 
 
-def overlap_counts(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive", only: DataFrame | None = None) -> DataFrame:
-    """``left``, ``right``, ``n_inter`` (shared core), ``n_union`` of every pair that shares a core object and could pass by size.
+def _prefixes(cores: DataFrame, ds: Fraction) -> DataFrame:
+    """The rarest core objects of each cluster, so many that two clusters that can pass have one of them in common.
 
-    An inverted index: cores are joined on the object, after the bound that a shared core of at least delta_s
-    times the larger cluster is needed, so the smaller core must have that size. ``only`` (``seq``) limits the right
-    side, so that new clusters meet all others and nothing else is read.
+    A pair passes with a shared core of delta_s times the larger cluster at least, so each core can miss at most what it has beyond
+    delta_s times its own cluster. Any one order of all objects will do; with rare ones first, an object in very many cores meets few.
     """
+    degree = cores.groupBy("object_id").agg(F.count("*").alias("degree"))
+    need = F.ceil(F.col("n_objects") * ds.numerator / ds.denominator).cast("long")
+    rarest = F.array_sort(F.collect_list(F.struct("degree", "object_id")))
+    rows = cores.join(degree, "object_id").groupBy("seq").agg(rarest.alias("r"), F.first("n_objects").alias("n_objects"), F.first("n_core").alias("n_core"))
+    able = rows.where(F.col("n_core") >= need)
+    return able.select("seq", "n_objects", "n_core", F.explode(F.slice("r", F.lit(1), (F.col("n_core") - F.greatest(need, F.lit(1)) + 1).cast("int"))).alias("x")).select(
+        "seq", "n_objects", "n_core", F.col("x.object_id").alias("object_id")
+    )
+
+
+def overlap_candidates(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, only: DataFrame | None = None) -> DataFrame:
+    """``left``, ``right`` of every pair that could pass the core-overlap test: an inverted index over the rarest core objects,
+    keyed by the object and a class of sizes, as a cluster can only pass with one at most 1/delta_s times as large."""
     ds = fraction(delta_s, "delta_s")
     sizes = clusters.select("seq", "n_objects", "n_core")
-    cores = members.where("in_core").join(sizes, "seq")
-    a = cores.select("object_id", F.col("seq").alias("left"), F.col("n_objects").alias("na"), F.col("n_core").alias("ca"))
-    later = cores if only is None else cores.join(only, "seq", "left_semi")
-    b = later.select("object_id", F.col("seq").alias("right"), F.col("n_objects").alias("nb"), F.col("n_core").alias("cb"))
+    some = save(_prefixes(members.where("in_core").join(sizes, "seq"), ds))
+    grade = F.floor(F.log(F.col("n_objects").cast("double")) / math.log(1 / ds) + 1e-9) if ds < 1 else F.lit(0).cast("long")
+    a = some.select("object_id", grade.alias("grade"), F.col("seq").alias("left"), F.col("n_objects").alias("na"), F.col("n_core").alias("ca"))
+    later = some if only is None else some.join(only, "seq", "left_semi")
+    b = later.select("object_id", F.explode(F.sequence(grade - 1, grade + 1)).alias("grade"), F.col("seq").alias("right"), F.col("n_objects").alias("nb"), F.col("n_core").alias("cb"))
     bound = reaches(F.least("ca", "cb"), F.greatest("na", "nb"), ds, "inclusive")
-    shared = (
-        a.join(b, "object_id")
-        .where((F.col("left") < F.col("right")) & bound)
-        .groupBy("left", "right")
-        .agg(F.count("*").alias("n_inter"), F.first("na").alias("na"), F.first("nb").alias("nb"))
-        .where(reaches(F.col("n_inter"), F.greatest("na", "nb"), ds, "inclusive"))
+    return a.join(b, ["object_id", "grade"]).where((F.col("left") < F.col("right")) & bound).select("left", "right").distinct()
+
+
+def overlap_counts(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive", only: DataFrame | None = None) -> DataFrame:
+    """``left``, ``right``, ``n_inter`` (shared core), ``n_union`` of every pair that shares a core object and could pass by size.
+
+    Candidates come from :func:`overlap_candidates`; their shared cores and members are counted exactly. ``only`` (``seq``) limits the
+    right side, so that new clusters meet all others and nothing else is read.
+    """
+    ds = fraction(delta_s, "delta_s")
+    size = clusters.select("seq", "n_objects")
+    pairs = save(overlap_candidates(clusters, members, ds, only))
+    named = pairs.join(size.select(F.col("seq").alias("left"), F.col("n_objects").alias("na")), "left").join(
+        size.select(F.col("seq").alias("right"), F.col("n_objects").alias("nb")), "right"
     )
-    shared = save(shared)
-    meet = _two(members, shared, only).groupBy("left", "right").agg(F.count("*").alias("n_meet"))
-    return shared.join(meet, ["left", "right"]).select("left", "right", "n_inter", (F.col("na") + F.col("nb") - F.col("n_meet")).alias("n_union"))
+    inter = _shared(pairs, members.where("in_core")).groupBy("left", "right").agg(F.count("*").alias("n_inter"))
+    able = save(named.join(inter, ["left", "right"]).where(reaches(F.col("n_inter"), F.greatest("na", "nb"), ds, "inclusive")))
+    meet = _shared(able, members).groupBy("left", "right").agg(F.count("*").alias("n_meet"))
+    return able.join(meet, ["left", "right"]).select("left", "right", "n_inter", (F.col("na") + F.col("nb") - F.col("n_meet")).alias("n_union"))
 
 
 def overlap_pairs(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive", only: DataFrame | None = None) -> DataFrame:
@@ -82,13 +106,17 @@ def packed(members: DataFrame) -> DataFrame:
 
 
 def overlap_pairs_bits(clusters: DataFrame, members: DataFrame, delta_s: str | Fraction, boundary: str = "inclusive") -> DataFrame:
-    """The same pairs from bit words, joined block by block."""
+    """The same pairs from bit words, joined block by block; a block that many clusters are in is dealt to a grid of about ``SIDE``
+    by ``SIDE`` of them a cell."""
     ds = fraction(delta_s, "delta_s")
-    rows = save(packed(members))
-    a = rows.select("block", F.col("seq").alias("left"), F.col("words").alias("wa"), F.col("core_words").alias("ca"))
-    b = rows.select("block", F.col("seq").alias("right"), F.col("words").alias("wb"), F.col("core_words").alias("cb"))
+    rows = save(packed(members.join(clusters.select("seq"), "seq", "left_semi")))
+    parts = max(1, -(-clusters.count() // SIDE))
+    own = F.pmod(F.xxhash64("seq"), F.lit(parts)).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
+    a = rows.select("block", own.alias("x"), every.alias("y"), F.col("seq").alias("left"), F.col("words").alias("wa"), F.col("core_words").alias("ca"))
+    b = rows.select("block", every.alias("x"), own.alias("y"), F.col("seq").alias("right"), F.col("words").alias("wb"), F.col("core_words").alias("cb"))
     ones = lambda words: F.aggregate(words, F.lit(0).cast("bigint"), lambda s, w: s + F.bit_count(w))
-    both = a.join(b, "block").where("left < right").groupBy("left", "right").agg(
+    both = a.join(b, ["block", "x", "y"]).where("left < right").groupBy("left", "right").agg(
         F.sum(ones(F.zip_with("ca", "cb", lambda x, y: x.bitwiseAND(y)))).alias("n_inter"),
         F.sum(ones(F.zip_with("wa", "wb", lambda x, y: x.bitwiseAND(y)))).alias("n_meet"),
     )
@@ -112,7 +140,7 @@ def vote(pairs: DataFrame, clusters: DataFrame, members: DataFrame, matrix: Data
     """``left``, ``right``, ``ord``, ``n_core``: the order most shared core objects have on both sets of attributes; ties go to
     the least order, objects with a missing or tied cell there cast no vote."""
     named = with_orders(pairs.select("left", "right"), clusters)
-    rows = _two(members.where("in_core")).join(named, ["left", "right"]).join(matrix, "object_id")
+    rows = _shared(pairs, members.where("in_core")).join(named, ["left", "right"]).join(matrix, "object_id")
     ballots = rows.select("left", "right", O.induced_order(F.col("ranks"), O.union_attrs(F.col("ord_left"), F.col("ord_right"))).alias("ord"))
     counts = ballots.where("ord is not null").groupBy("left", "right", "ord").agg(F.count("*").alias("n"))
     best = counts.groupBy("left", "right").agg(F.min_by("ord", F.struct(-F.col("n"), F.col("ord"))).alias("ord"), F.max("n").alias("n_core"))

@@ -64,35 +64,89 @@ def tolerant_scale(vals: np.ndarray, noise: np.ndarray, delta_c: Fraction, delta
     return float(events[low]) if low < len(events) else None
 
 
-def tolerant_turning_points(trials: DataFrame, delta_c: str | Fraction = "0.6", delta_s: str | Fraction = "0.2", boundary: str = "inclusive", step: float = STEP) -> DataFrame:
-    """The same for the tolerant model with the planted order as consensus."""
+def majority_order(vals: np.ndarray) -> np.ndarray:
+    """The order that most rows have; of equals the least."""
+    orders, counts = np.unique(np.argsort(vals, axis=1, kind="stable"), axis=0, return_counts=True)
+    return orders[counts.argmax()]
+
+
+def is_tolerant(vals: np.ndarray, delta_c: Fraction, delta_s: Fraction, boundary: str = "inclusive", consensus: str = "planted") -> tuple[bool, int]:
+    """Whether the rows are a tolerant cluster of the planted order, or of the one most of them have, and how many follow it."""
+    best = rises(vals if consensus == "planted" else vals[:, majority_order(vals)])
+    follow = int((best == vals.shape[1]).sum())
+    return bool(reaches(best, vals.shape[1], delta_c, boundary).all() and reaches(follow, len(vals), delta_s, boundary)), follow
+
+
+def voted_scale(vals: np.ndarray, noise: np.ndarray, delta_c: Fraction, delta_s: Fraction, boundary: str = "inclusive", per_decade: int = 64) -> float | None:
+    """The same where the consensus is voted anew at each scale. The vote can change at any swap, so failing once need not mean
+    failing from there on: scales are tried upwards on a geometric grid from 1e-4 to 10, and the first failure is halved in on."""
+    grid = 10.0 ** (np.arange(5 * per_decade + 1) / per_decade - 4)
+    low = 0.0
+    for at in grid:
+        if not is_tolerant(vals + at * noise, delta_c, delta_s, boundary, "vote")[0]:
+            high = at
+            for _ in range(30):
+                middle = (low + high) / 2
+                low, high = (middle, high) if is_tolerant(vals + middle * noise, delta_c, delta_s, boundary, "vote")[0] else (low, middle)
+            return float(high)
+        low = at
+    return None
+
+
+def tolerant_turning_points(
+    trials: DataFrame, delta_c: str | Fraction = "0.6", delta_s: str | Fraction = "0.2", boundary: str = "inclusive", step: float = STEP, consensus: str = "planted"
+) -> DataFrame:
+    """The same for the tolerant model, with the planted order as consensus or (``vote``) the one most objects have under the noise."""
+    if consensus not in ("planted", "vote"):
+        raise ValueError(f"consensus is planted or vote, not {consensus}")
     dc, ds = fraction(delta_c, "delta_c"), fraction(delta_s, "delta_s")
+    search = tolerant_scale if consensus == "planted" else voted_scale
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
-        found = tolerant_scale(np.stack(part["vals"]), np.stack(part["noise"]), dc, ds, boundary)
+        part = part.sort_values("object_id")
+        found = search(np.stack(part["vals"]), np.stack(part["noise"]), dc, ds, boundary)
         return pd.DataFrame({"trial": [part["trial"].iloc[0]], "scale": [np.nan if found is None else found]})
 
     scales = trials.groupBy("trial").applyInPandas(run, "trial bigint, scale double")
     return _gridded(scales.where(~F.isnan("scale")), "tolerant", step)
 
 
-def fresh_turning_points(trials: DataFrame, delta_c: str | Fraction = "0.6", delta_s: str | Fraction = "0.2", boundary: str = "inclusive", per_decade: int = 8, seed: int = 0) -> DataFrame:
-    """Turning points under new noise at every step, as a geometric grid of variances from 1e-7 to 10: stochastic."""
+def fresh_turning_points(
+    trials: DataFrame,
+    delta_c: str | Fraction = "0.6",
+    delta_s: str | Fraction = "0.2",
+    boundary: str = "inclusive",
+    per_decade: int = 8,
+    refine: int = 200,
+    step: float = STEP,
+    consensus: str = "planted",
+    seed: int = 0,
+) -> DataFrame:
+    """Turning points under new noise at every step: stochastic, the draws are the trial's own.
+
+    A geometric grid of variances from ``step`` to 10 brackets each turning point; the bracket is then walked upwards in steps of
+    ``step``, or in ``refine`` steps where it has more, with new noise at each, to the first variance at which the model fails.
+    """
     dc, ds = fraction(delta_c, "delta_c"), fraction(delta_s, "delta_s")
-    grid = 10.0 ** (np.arange(8 * per_decade + 1) / per_decade - 7)
+    grid = step * 10.0 ** (np.arange(8 * per_decade + 1) / per_decade)
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values("object_id")
         vals, trial = np.stack(part["vals"]), int(part["trial"].iloc[0])
         draw, out = np.random.default_rng([seed, trial]), {}
-        for sigma in grid:
-            noisy = vals + np.sqrt(sigma) * draw.standard_normal(vals.shape)
-            best = rises(noisy)
-            follow = int((best == vals.shape[1]).sum())
-            if "strict" not in out and follow < len(vals):
-                out["strict"] = sigma
-            if not (reaches(best, vals.shape[1], dc, boundary).all() and reaches(follow, len(vals), ds, boundary)):
-                out["tolerant"] = sigma
-                break
+
+        def fails(sigma: float, model: str) -> bool:
+            holds, follow = is_tolerant(vals + np.sqrt(sigma) * draw.standard_normal(vals.shape), dc, ds, boundary, consensus)
+            return follow < len(vals) if model == "strict" else not holds
+
+        for model in ("strict", "tolerant"):
+            high = next((k for k, sigma in enumerate(grid) if fails(sigma, model)), None)
+            if high is None:
+                continue
+            low = grid[high - 1] if high else 0.0
+            size = step * max(1, int(np.ceil((grid[high] - low) / step / refine)))
+            walk = np.arange(low + size, grid[high] + size / 2, size)
+            out[model] = float(next((s for s in walk if fails(s, model)), grid[high]))
         return pd.DataFrame({"trial": [trial] * len(out), "model": list(out), "sigma_star": list(out.values())})
 
     return trials.groupBy("trial").applyInPandas(run, "trial bigint, model string, sigma_star double")

@@ -30,31 +30,60 @@ def _log_mass(k: Column, m: Column, big_k: Column, n: Column) -> Column:
     return _log_choose(big_k, k) + _log_choose(n - big_k, m - k) - _log_choose(n, m)
 
 
-def log10_p(k: Column, m: Column, big_k: Column, n: Column, alternative: str = "greater") -> Column:
-    """log10 of the p-value of a table. ``greater``: k or more by chance; ``two-sided``: tables as unlikely or more.
+def _sum_from(k: Column, step: int, last: Column, m: Column, big_k: Column, n: Column, limit: Column | None = None) -> Column:
+    """ln of the sum of the masses of k, k + step, ... to ``last``; with a ``limit``, of those at or under it (ln).
 
     Only the first table's mass is computed; each next one follows from it, and their sum is kept in the log domain.
     """
-    if alternative not in ("greater", "two-sided"):
-        raise ValueError(f"alternative is greater or two-sided, not {alternative}")
-    first = k if alternative == "greater" else F.greatest(F.lit(0).cast("bigint"), m + big_k - n)
-    limit = _log_mass(k, m, big_k, n) + 1e-9
 
     def add(state: Column, i: Column) -> Column:
         x, most, total = state["x"], state["most"], state["total"]
-        counted = F.lit(True) if alternative == "greater" else x <= limit
         high = F.greatest(most, x)
-        following = x + F.log(((big_k - i) * (m - i)).cast("double")) - F.log(((i + 1) * (n - big_k - m + i + 1)).cast("double"))
+        up = F.log(((big_k - i) * (m - i)).cast("double")) - F.log(((i + 1) * (n - big_k - m + i + 1)).cast("double"))
+        down = F.log((i * (n - big_k - m + i)).cast("double")) - F.log(((big_k - i + 1) * (m - i + 1)).cast("double"))
+        counted = F.lit(True) if limit is None else x <= limit
         return F.struct(
-            following.alias("x"),
+            (x + (up if step > 0 else down)).alias("x"),
             F.when(counted, high).otherwise(most).alias("most"),
             F.when(counted, total * F.exp(most - high) + F.exp(x - high)).otherwise(total).alias("total"),
         )
 
-    zero = F.struct(_log_mass(first, m, big_k, n).alias("x"), F.lit(-1e300).alias("most"), F.lit(0.0).alias("total"))
-    return F.aggregate(
-        F.sequence(first, F.least(m, big_k)), zero, add, lambda s: F.least(F.lit(0.0), (s["most"] + F.log(s["total"])) / math.log(10))
-    )
+    zero = F.struct(_log_mass(k, m, big_k, n).alias("x"), F.lit(-1e300).alias("most"), F.lit(0.0).alias("total"))
+    there = (last >= k) if step > 0 else (last <= k)
+    places = F.when(there, F.sequence(k, last, F.lit(step).cast("bigint"))).otherwise(F.array().cast("array<bigint>"))
+    return F.aggregate(places, zero, add, lambda s: F.when(s["total"] > 0, s["most"] + F.log(s["total"])).otherwise(F.lit(-1e300)))
+
+
+def _reach(m: Column, big_k: Column, n: Column) -> Column:
+    """Tables from the mean, or from further out, within which all but a 1e-17th of a tail lies: ten standard deviations and 64."""
+    share = big_k.cast("double") / n
+    return F.ceil(10 * F.sqrt(m * share * (1 - share) * (n - m) / F.greatest(n - 1, F.lit(1)))).cast("bigint") + 64
+
+
+def log10_p(k: Column, m: Column, big_k: Column, n: Column, alternative: str = "greater") -> Column:
+    """log10 of the p-value of a table. ``greater``: k or more by chance; ``two-sided``: tables as unlikely or more.
+
+    From the mean outwards masses fall, faster and faster, so a tail is summed over some standard deviations, not to its end:
+    work goes with the root of the category's size. A one-sided tail that holds the mean is one less the other tail.
+    """
+    if alternative not in ("greater", "two-sided"):
+        raise ValueError(f"alternative is greater or two-sided, not {alternative}")
+    low, high = F.greatest(F.lit(0).cast("bigint"), m + big_k - n), F.least(m, big_k)
+    mean = F.floor(m * (big_k.cast("double") / n)).cast("bigint")
+    reach = _reach(m, big_k, n)
+    if alternative == "greater":
+        upper = _sum_from(k, 1, F.least(high, k + reach), m, big_k, n)
+        lower = F.log1p(-F.least(F.lit(1.0), F.exp(_sum_from(k - 1, -1, F.greatest(low, k - 1 - reach), m, big_k, n))))
+        total = F.when(k > mean, upper).otherwise(F.when(k <= low, F.lit(0.0)).otherwise(lower))
+    else:
+        limit = _log_mass(k, m, big_k, n) + 1e-9
+        # Both tails, each from the mean, or from the table itself if that is further out than the reach.
+        far = F.abs(k - mean) + reach
+        right = _sum_from(F.least(high, mean + 1), 1, F.least(high, mean + far), m, big_k, n, limit)
+        left = _sum_from(F.greatest(low, F.least(mean, high - 1)), -1, F.greatest(low, mean - far), m, big_k, n, limit)
+        top = F.greatest(left, right)
+        total = F.when(high == low, F.lit(0.0)).otherwise(top + F.log(F.exp(left - top) + F.exp(right - top)))
+    return F.least(F.lit(0.0), total / math.log(10))
 
 
 def fisher(members: DataFrame, category: DataFrame, universe: DataFrame, alternative: str = "greater") -> DataFrame:

@@ -61,3 +61,20 @@ def plant(matrix: DataFrame, clusters: int, share: float, length: int, width: in
         "vals", lambda v, k: F.when(F.array_contains("order", k), F.get(sorted_vals, (F.array_position("order", k) - 1).cast("int"))).otherwise(v)
     )
     return rows.select("object_id", F.when(F.col("planted").isNull(), F.col("vals")).otherwise(moved).alias("vals"), "planted", "order")
+
+
+def literal(spark: SparkSession, objects: int = 799, width: int = 18, clusters: int = 8, share: float = 0.9, length: int = 9, variance: float = 1e-3, seed: int = 7) -> DataFrame:
+    """A planted matrix of the published size: ``object_id``, ``vals``, ``planted``, ``order``, with noise over all cells."""
+    cell = F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda k: normal(seed, F.col("object_id"), k))
+    plain = spark.range(objects).select(F.col("id").alias("object_id"), cell.alias("vals"))
+    hidden = plant(plain, clusters, share, length, width, seed)
+    return hidden.drop("vals").join(add_noise(hidden.select("object_id", "vals"), variance, seed + 1), "object_id")
+
+
+def tags(planted: DataFrame, kinds: int = 10, inside: float = 0.8, outside: float = 0.03, seed: int = 0) -> DataFrame:
+    """``object_id``, ``category``: ``kinds`` categories per planted cluster, each of which most of its objects have and few others."""
+    ids = planted.where("planted is not null").select(F.col("planted").alias("of")).distinct()
+    every = planted.select("object_id", "planted").join(F.broadcast(ids)).withColumn("kind", F.explode(F.sequence(F.lit(0), F.lit(kinds - 1))))
+    chance = F.when(F.col("planted") == F.col("of"), inside).otherwise(outside)
+    has = uniform(seed, F.lit(41), F.col("object_id"), F.col("of"), F.col("kind")) < chance
+    return every.where(has).select("object_id", F.concat_ws("/", "of", "kind").alias("category"))

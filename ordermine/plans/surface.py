@@ -50,7 +50,7 @@ def _money(c: str) -> Column:
 
 # --- matrices: sources, projections, predicates --------------------------------------------------
 
-for _name in ("supp_month", "supp_year", "cust_prio", "part_year", "brand_month", "user_hour", "conv_turn", "doc_shape", "page_tags", "bench_chars", "emb8", "emb18"):
+for _name in ("supp_month", "supp_year", "user_type", "cust_prio", "part_year", "brand_month", "user_hour", "conv_turn", "doc_shape", "page_tags", "bench_chars", "emb8", "emb18"):
 
     @_query(f"matrix_cells__{_name}", f"select object_id, a::int attr_idx, round(v::double, 4) \"value\" from ({_cells_sql(_name)}) where v is not null")
     def cells(spark, sf_dir, name=_name):

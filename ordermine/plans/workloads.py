@@ -7,7 +7,7 @@ logic with level-wise mining. Longest common subsequences are found there by try
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,43 +15,37 @@ from pyspark.sql import functions as F
 from ordermine.functions import orders as O
 from ordermine.operators import cost, experiments, greedy, lineage, merge, robustness, significance, strict, synth, tolerant
 from ordermine.sources.matrices import ATTRS, matrix, normalise
-from ordermine.storage import load, save
+from ordermine.storage import load, once, save
 
 
 @dataclass(frozen=True)
 class Setting:
-    """Parameters of a matrix: least objects as a share of all, least length, and longest order looked at."""
+    """Parameters of a matrix: least objects as a share of all, least length, how orders are found, and the longest one looked at."""
 
     name: str
     share: float
     l_min: int
+    strategy: str = "occurrence"
     max_len: int | None = None
 
 
 SETTINGS = {
     s.name: s
     for s in (
-        Setting("supp_month", 0.10, 4),
+        Setting("supp_month", 0.10, 4, "bitwords"),
         Setting("supp_year", 0.10, 4),
-        Setting("emb8", 0.04, 4),
+        Setting("emb8", 0.04, 4, "bitwords"),
+        Setting("emb18", 0.06, 4, "bitwords", 5),
         Setting("user_type", 0.05, 3),
         Setting("cust_prio", 0.02, 3),
-        Setting("part_year", 0.02, 3),
+        Setting("part_year", 0.02, 3, "two_pass"),
         Setting("conv_turn", 0.10, 3),
         Setting("doc_shape", 0.10, 3),
         Setting("page_tags", 0.05, 2),
         Setting("bench_chars", 0.10, 3),
     )
 }
-_CACHE: dict = {}
-
-
-def _once(spark: SparkSession, key: tuple, make):
-    """Mined results are written tables: queries of one application share them."""
-    key = (spark.sparkContext.applicationId, *key)
-    if key not in _CACHE:
-        _CACHE[key] = make()
-    return _CACHE[key]
+_once = once  # mined results are written tables: queries of one application share them
 
 
 def ranked_matrix(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -62,12 +56,24 @@ def least_objects(m: DataFrame, s: Setting) -> int:
     return max(2, round(m.count() * s.share))
 
 
-def mined(spark: SparkSession, sf_dir: str, name: str, maximality: str = "closed", strategy: str = "auto") -> strict.Mined:
-    def make() -> strict.Mined:
-        m, s = ranked_matrix(spark, sf_dir, name), SETTINGS[name]
-        return strict.mine(m, least_objects(m, s), s.l_min, maximality, strategy, s.max_len)
+def searched(spark: SparkSession, sf_dir: str, name: str, strategy: str | None = None) -> strict.Found:
+    """All frequent orders of a matrix: what is maximal among them is chosen from one search."""
+    s = SETTINGS[name]
+    how = strategy or s.strategy
 
-    return _once(spark, (sf_dir, name, maximality, strategy), make)
+    def make() -> strict.Found:
+        m = ranked_matrix(spark, sf_dir, name)
+        return strict.search(m, least_objects(m, s), s.max_len, how)
+
+    return _once(spark, (sf_dir, name, how, "search"), make)
+
+
+def mined(spark: SparkSession, sf_dir: str, name: str, maximality: str = "closed", strategy: str | None = None) -> strict.Mined:
+    return _once(
+        spark,
+        (sf_dir, name, maximality, strategy or SETTINGS[name].strategy),
+        lambda: strict.clusters_of(searched(spark, sf_dir, name, strategy), SETTINGS[name].l_min, maximality),
+    )
 
 
 def merged(spark: SparkSession, sf_dir: str, name: str, levels: int = 0, **options) -> greedy.Merged:
@@ -129,7 +135,7 @@ def _base_sql(name: str) -> str:
 with cells as materialized ({_cells_sql(name)}
 ), size as (select greatest(2, round_even(count(distinct object_id) * {s.share}, 0))::bigint s_min from cells
 ), occ as materialized (
-  select object_id, m, list(a order by v) ord from cells join (select unnest(range(1, {2**n})) m) on (m >> a) & 1 = 1
+  select object_id, m, list(a order by v) ord from cells join (select m from range(1, {2**n}) t(m) where bit_count(m) <= {s.max_len or n}) on (m >> a) & 1 = 1
   where v is not null group by object_id, m having count(distinct v) = count(*) and count(*) = bit_count(m::bigint)
 ), f as materialized (select ord, count(*)::bigint n from occ group by ord having count(*) >= (select s_min from size)
 ), less as (
@@ -202,7 +208,25 @@ def _strict_queries(name: str) -> None:
 
 
 for _name in SETTINGS:
-    _strict_queries(_name)
+    if _name != "emb18":  # listing its subsets takes SQL half a minute a query
+        _strict_queries(_name)
+
+
+@_query("strict_closed__emb18", f"{_base_sql('emb18')} select seq, {_shown_sql('emb18')} ord, n n_objects from c")
+def closed_emb18(spark, sf_dir):
+    return mined(spark, sf_dir, "emb18").clusters.select("seq", _named("emb18"), "n_objects")
+
+
+for _name, _strategies in {"supp_year": ("bitwords", "two_pass", "dfs"), "supp_month": ("occurrence", "two_pass"), "part_year": ("occurrence", "bitwords")}.items():
+    for _strategy in _strategies:
+
+        @_query(f"strict_{_strategy}__{_name}", f"{_base_sql(_name)} select seq, {_shown_sql(_name)} ord, n n_objects from c")
+        def by_strategy(spark, sf_dir, name=_name, strategy=_strategy):
+            return mined(spark, sf_dir, name, strategy=strategy).clusters.select("seq", _named(name), "n_objects")
+
+        @_query(f"strict_members_{_strategy}__{_name}", f"{_base_sql(_name)} select seq, object_id from member")
+        def who_by_strategy(spark, sf_dir, name=_name, strategy=_strategy):
+            return mined(spark, sf_dir, name, strategy=strategy).members.select("seq", "object_id")
 
 
 def _merge_queries(name: str, delta_s: str = "0.2") -> None:
@@ -259,7 +283,7 @@ select '0.' || tenths delta_s, (k.n * (k.n - 1) // 2)::bigint pairs, passed::big
         some = save(merge.overlap_pairs(x.clusters, x.members, delta_s))
         return merge.vote(some, x.clusters, x.members, m).select("left", "right", _named(name), "n_core")
 
-    tests = f"""{pairs}, able as (
+    steps = f"""{pairs}, able as (
   select op.*, vote.ord, vote.n_core from op join vote on op.l = vote.l and op.r = vote.r
 ), near as (
   select l, r, min({_rise_sql("vals")}) min_lcs from (
@@ -272,7 +296,8 @@ select '0.' || tenths delta_s, (k.n * (k.n - 1) // 2)::bigint pairs, passed::big
 ), likeness as (
   select l, r, {_rise_sql("places")} lcs from (
     select l, r, [list_position(o2, a) for a in o1 if list_contains(o2, a)] places from able)
-)
+)"""
+    tests = f"""{steps}
 select able.l "left", able.r "right", n_inter, n_union, {_shown_sql(name, "able.ord")} ord, n_core, min_lcs::int min_lcs,
   round((n_core * lcs)::double / (n_union * len(able.ord))::double, 6) adhesion,
   coalesce(min_lcs * 5 >= len(able.ord) * 3, false) valid
@@ -285,6 +310,32 @@ from able left join near using (l, r) left join likeness using (l, r)"""
         done = merge.full_test(some, x.clusters, x.members, m, "0.6", delta_s).where("ord is not null")
         return done.select("left", "right", "n_inter", "n_union", _named(name), "n_core", "min_lcs", F.round("adhesion", 6).alias("adhesion"), "valid")
 
+    @_query(f"merge_test_exclusive__{name}", tests.replace("* 5 >= ", "* 5 > "))
+    def full_exclusive(spark, sf_dir):
+        x, m = mined(spark, sf_dir, name), ranked_matrix(spark, sf_dir, name)
+        some = save(merge.overlap_pairs(x.clusters, x.members, delta_s, "exclusive"))
+        done = merge.full_test(some, x.clusters, x.members, m, "0.6", delta_s, "exclusive").where("ord is not null")
+        return done.select("left", "right", "n_inter", "n_union", _named(name), "n_core", "min_lcs", F.round("adhesion", 6).alias("adhesion"), "valid")
+
+    @_query(f"adhesion_initial__{name}", f'select "left", "right", adhesion from ({tests}) where valid')
+    def queued(spark, sf_dir):
+        x, m = mined(spark, sf_dir, name), ranked_matrix(spark, sf_dir, name)
+        some = save(merge.overlap_pairs(x.clusters, x.members, delta_s))
+        return merge.full_test(some, x.clusters, x.members, m, "0.6", delta_s).where("valid").select("left", "right", F.round("adhesion", 6).alias("adhesion"))
+
+    born = f"""{steps}
+select l "left", r "right", {_shown_sql(name, "able.ord")} ord, n_union n_objects, n_core from able join near using (l, r) where min_lcs * 5 >= len(able.ord) * 3"""
+
+    @_query(f"merge_apply__{name}", born)
+    def children(spark, sf_dir):
+        x, m = mined(spark, sf_dir, name), ranked_matrix(spark, sf_dir, name)
+        some = save(merge.overlap_pairs(x.clusters, x.members, delta_s))
+        good = merge.full_test(some, x.clusters, x.members, m, "0.6", delta_s).where("valid").select("left", "right", "ord")
+        chosen = save(good.withColumn("child", F.xxhash64("left", "right")))
+        new, _ = merge.apply(chosen, x.clusters, x.members, m)
+        rows = new.join(chosen.select("child", "left", "right"), F.col("seq") == F.col("child"))
+        return rows.select("left", "right", _named(name), "n_objects", "n_core")
+
     none = "select 0::bigint seq, 0::bigint n_objects, 0::bigint n_core, 0::int min_lcs where false"
 
     for levels in (0, 3, 6):
@@ -327,17 +378,83 @@ for _name in ("supp_year", "user_type"):
     _merge_queries(_name)
 
 
-@_query("tolerant_check__supp_year", f"{_base_sql('supp_year')} select seq, n n_objects, n n_core, len(ord)::int min_lcs, true valid from c")
-def tolerant_check(spark, sf_dir):
-    x = mined(spark, sf_dir, "supp_year")
-    done = tolerant.check(ranked_matrix(spark, sf_dir, "supp_year"), x.clusters, x.members, "1", "1")
-    return done.select("seq", "n_objects", "n_core", "min_lcs", "valid")
+#: Clusters that aren't strict: the followers of each closed order, and every tenth object beside them.
+_WIDER = f"""{_base_sql("supp_year")}, cand as (
+  select seq, object_id from member
+  union select c.seq, o.object_id from c join (select distinct object_id from cells) o on o.object_id % 10 = c.seq % 10
+), along as (
+  select seq, object_id, len, list(v order by k) vals
+  from (select seq, len(ord) len, unnest(ord) a, unnest(range(len(ord))) k from c) join cand using (seq) join cells using (object_id, a) group by 1, 2, 3
+), risen as (select seq, object_id, len, {_rise_sql("vals")} rise from along
+), per as (
+  select seq, len, count(*)::bigint n_objects, count(*) filter (where rise = len)::bigint n_core, min(rise)::int min_lcs from risen group by 1, 2
+)"""
 
 
-@_query("core__supp_year", f"{_base_sql('supp_year')} select seq, object_id from member")
+def wider(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Clusters and members of ``_WIDER``."""
+    x, m = mined(spark, sf_dir, "supp_year"), ranked_matrix(spark, sf_dir, "supp_year")
+    beside = x.clusters.select("seq", (F.col("seq") % 10).alias("tenth")).join(m.select("object_id", (F.col("object_id") % 10).alias("tenth")), "tenth")
+    return x.clusters, x.members.select("seq", "object_id").union(beside.select("seq", "object_id")).distinct()
+
+
+for _boundary, _sign in (("inclusive", ">="), ("exclusive", ">")):
+    _suffix = "" if _boundary == "inclusive" else "_exclusive"
+    _sql = f"""{_WIDER} select seq, n_objects, n_core, min_lcs, min_lcs * 5 {_sign} len * 3 consistent, n_core * 5 {_sign} n_objects * 1 supported,
+  min_lcs * 5 {_sign} len * 3 and n_core * 5 {_sign} n_objects * 1 valid from per"""
+
+    @_query(f"tolerant_check{_suffix}__supp_year", _sql)
+    def tolerant_check(spark, sf_dir, boundary=_boundary):
+        return tolerant.check(ranked_matrix(spark, sf_dir, "supp_year"), *wider(spark, sf_dir), "0.6", "0.2", boundary)
+
+
+@_query("core__supp_year", f"{_WIDER} select seq, object_id from risen where rise = len")
 def core(spark, sf_dir):
-    x = mined(spark, sf_dir, "supp_year")
-    return tolerant.core(ranked_matrix(spark, sf_dir, "supp_year"), x.clusters, x.members)
+    return tolerant.core(ranked_matrix(spark, sf_dir, "supp_year"), *wider(spark, sf_dir))
+
+
+@_query("is_strict_cluster__supp_year", f"{_WIDER}, both as (select seq, n_core = n_objects and n_objects >= 12 and len >= 4 valid from per) select seq, valid from both")
+def is_strict(spark, sf_dir):
+    clusters, members = wider(spark, sf_dir)
+    return strict.is_strict_cluster(ranked_matrix(spark, sf_dir, "supp_year"), members, clusters, 12, 4)
+
+
+@_query("follows__supp_year", f"{_base_sql('supp_year')} select object_id, {_shown_sql('supp_year')} ord from occ where ord in ([0, 1, 2]::bigint[], [6, 5, 4, 3]::bigint[], [2, 4]::bigint[], [5]::bigint[])")
+def follows(spark, sf_dir):
+    m = ranked_matrix(spark, sf_dir, "supp_year")
+    given = F.array(*(F.array(*map(F.lit, o)) for o in ((0, 1, 2), (6, 5, 4, 3), (2, 4), (5,))))
+    return m.select("object_id", F.explode(F.filter(given, lambda o: O.follows(F.col("ranks"), o))).alias("ord")).select("object_id", _named("supp_year"))
+
+
+@_query("fifo__supp_year", f"{_base_sql('supp_year')} select (row_number() over (order by ord) - 1)::bigint seq, {_shown_sql('supp_year')} ord, n from f")
+def fifo(spark, sf_dir):
+    return strict.fifo(searched(spark, sf_dir, "supp_year").orders).select("seq", _named("supp_year"), "n")
+
+
+_PARTS = f"""{_base_sql("supp_year")}, p as (select x.seq "left", y.seq "right", [list_position(y.ord, a) for a in x.ord[:3]] places from c x join c y on x.seq <> y.seq)
+select "left", "right" from p where list_count(places) = 3 and places = list_sort(places)"""
+
+
+@_query("suborder__supp_year", _PARTS)
+def suborder(spark, sf_dir):
+    c = mined(spark, sf_dir, "supp_year").clusters
+    one = c.select(F.col("seq").alias("left"), F.slice("ord", 1, 3).alias("part"))
+    both = one.join(c.select(F.col("seq").alias("right"), "ord"), F.col("left") != F.col("right"))
+    return both.where(O.is_suborder(F.col("part"), F.col("ord"))).select("left", "right")
+
+
+_GROUPED = f"""with cells as (select object_id, a, v::double v from ({_cells_sql("supp_year")})), g as (
+  select object_id, a, v, case when v - lag(v) over w < 5000.0 then 0 else 1 end starts from cells window w as (partition by object_id order by v)
+) select object_id, a::int attr_idx, (sum(starts) over (partition by object_id order by v range unbounded preceding) - 1)::int "rank" from g"""
+
+
+@_query("pregroup__supp_year", _GROUPED)
+def pregrouped(spark, sf_dir):
+    return strict.pregroup(_as_doubles(matrix(spark, sf_dir, "supp_year")), 5000.0).select("object_id", F.posexplode("ranks").alias("attr_idx", "rank"))
+
+
+def _as_doubles(m: DataFrame) -> DataFrame:
+    return m.select("object_id", F.transform("vals", lambda v: v.cast("double")).alias("vals"))
 
 
 _LCS = f"""{_base_sql("supp_year")}
@@ -428,8 +545,12 @@ def turning_histogram(spark, sf_dir):
     return robustness.histogram(points).select("bin", "n")
 
 
-def _all_points(spark, n: int = 1000) -> DataFrame:
-    t = _once(spark, ("trials", n), lambda: save(synth.trials(spark, n)))
+def _trials(spark, n: int = 1000) -> DataFrame:
+    return _once(spark, ("trials", n), lambda: save(synth.trials(spark, n)))
+
+
+def _all_points(spark) -> DataFrame:
+    t = _trials(spark)
     return robustness.strict_turning_points(t).unionByName(robustness.tolerant_turning_points(t))
 
 
@@ -450,7 +571,13 @@ def robust_gap(spark, sf_dir):
 
 @_query("robust_fresh__trials")
 def robust_fresh(spark, sf_dir):
-    return robustness.fresh_turning_points(synth.trials(spark, 100))
+    """Under new noise at every step, walked in steps of 1e-7, or in 200 steps of a bracket that has more."""
+    return robustness.fresh_turning_points(_trials(spark))
+
+
+@_query("robust_voted__trials")
+def robust_voted(spark, sf_dir):
+    return robustness.tolerant_turning_points(_trials(spark), consensus="vote")
 
 
 # --- significance ----------------------------------------------------------------------------------
@@ -465,7 +592,7 @@ _CATEGORY_SQL = {
 }
 
 
-def _fisher_sql(name: str, category: str) -> str:
+def _fisher_sql(name: str, category: str, first: str = "k") -> str:
     choose = lambda n, k: f"(lgamma({n} + 1) - lgamma({k} + 1) - lgamma({n} - {k} + 1))"
     mass = f"{choose('cat_total', 'i')} + {choose('(universe - cat_total)', '(m - i)')} - {choose('universe', 'm')}"
     return f"""{_base_sql(name)}, u as (select distinct object_id from cells
@@ -474,7 +601,7 @@ def _fisher_sql(name: str, category: str) -> str:
 ), hit as (
   select seq, category, count(*) k, cat_total, (select count(*) from u) universe, c.n m
   from member join cat using (object_id) join tot using (category) join c using (seq) group by seq, category, cat_total, c.n
-), x as (select *, unnest(range(k, least(m, cat_total) + 1)) i from hit
+), x as (select *, unnest(range({first}, least(m, cat_total) + 1)) i from hit
 ), y as (select seq, category, k, m, cat_total, universe, {mass} l from x
 ), fisher as materialized (
   select seq, category, k, m, cat_total, universe, least(0.0, (max(l) + ln(sum(exp(l - z)))) / ln(10)) log10_p
@@ -495,6 +622,18 @@ def _significance_queries(name: str, category: str) -> None:
     def found(spark, sf_dir):
         return _fisher(spark, sf_dir, name, category).select("seq", "category", "k", "m", "cat_total", "universe", F.round("log10_p", 6).alias("log10_p"))
 
+    mass = _fisher_sql(name, category, "greatest(0, m + cat_total - universe)").split(", fisher as materialized")[0]
+    both = f"""{mass}, own as (select seq, category, l + 1e-9 most from y where i = k)
+select seq, category, round(least(0.0, ln(sum(exp(l - most))) / ln(10) + max(most) / ln(10)), 6) log10_p
+from y join own using (seq, category) where l <= most group by 1, 2"""
+
+    @_query(f"fisher_two_sided__{name}_{category}", both)
+    def two_sided(spark, sf_dir):
+        x = mined(spark, sf_dir, name)
+        cats = significance.categories(spark, sf_dir, category)
+        done = significance.fisher(x.members, cats, ranked_matrix(spark, sf_dir, name), "two-sided")
+        return done.select("seq", "category", F.round("log10_p", 6).alias("log10_p"))
+
     counts = f"{sql}, strong as (select c.seq, count(fisher.seq) filter (where log10_p <= log10(0.01)) n_strong from c left join fisher using (seq) group by c.seq)"
 
     @_query(f"strong_counts__{name}_{category}", f"{counts} select seq, n_strong from strong")
@@ -530,50 +669,175 @@ def lineage_compare(spark, sf_dir):
 # --- experiments --------------------------------------------------------------------------------------
 
 
-@_query("threshold_sweep__supp_year")
-def threshold_sweep(spark, sf_dir):
-    return experiments.sweep(mined(spark, sf_dir, "supp_year"), ranked_matrix(spark, sf_dir, "supp_year")).drop("seconds")
+def _inputs(spark, sf_dir, name: str) -> tuple[strict.Mined, DataFrame]:
+    if name == "planted":
+        return planted_mined(spark), planted_matrix(spark)
+    return mined(spark, sf_dir, name), ranked_matrix(spark, sf_dir, name)
 
 
-@_query("levels_and_prefilter__supp_year")
-def levels_and_prefilter(spark, sf_dir):
-    x, m = mined(spark, sf_dir, "supp_year"), ranked_matrix(spark, sf_dir, "supp_year")
-    return experiments.sweep(x, m, ["0.6"], ["0.2"], levels=range(7), prefilter=[True, False]).drop("seconds")
+for _name in ("supp_year", "supp_month", "emb8"):
 
+    @_query(f"threshold_sweep__{_name}")
+    def threshold_sweep(spark, sf_dir, name=_name):
+        return experiments.sweep(*_inputs(spark, sf_dir, name)).drop(*experiments.SECONDS)
 
-@_query("stop_groups__supp_month")
-def stop_groups(spark, sf_dir):
-    x, m = mined(spark, sf_dir, "supp_month"), ranked_matrix(spark, sf_dir, "supp_month")
-    return experiments.sweep(x, m, ["0.6"], ["0.2"], levels=[6], stop_groups=[4, 2, 1]).drop("seconds")
 
+for _name in ("supp_year", "supp_month", "planted"):
 
-@_query("partitions__supp_year")
-def partitions(spark, sf_dir):
-    x, m = mined(spark, sf_dir, "supp_year"), ranked_matrix(spark, sf_dir, "supp_year")
-    return experiments.sweep(x, m, ["0.6"], ["0.2"], levels=[4], partition=["fifo", "hash", "shuffled"]).drop("seconds")
+    @_query(f"levels_and_prefilter__{_name}")
+    def levels_and_prefilter(spark, sf_dir, name=_name):
+        return experiments.sweep(*_inputs(spark, sf_dir, name), ["0.6"], ["0.2"], levels=range(7), prefilter=[True, False]).drop(*experiments.SECONDS)
+
+    @_query(f"survivors__{_name}")
+    def survivors(spark, sf_dir, name=_name):
+        x, m = _inputs(spark, sf_dir, name)
+        flat, deep = greedy.by_component(x, m), greedy.hierarchy(x, m, levels=6)
+        return cost.survivors(deep.metrics, flat.metrics)
+
+
+for _name in ("supp_month", "planted"):
+
+    @_query(f"stop_groups__{_name}")
+    def stop_groups(spark, sf_dir, name=_name):
+        return experiments.sweep(*_inputs(spark, sf_dir, name), ["0.6"], ["0.2"], levels=[6], stop_groups=[4, 2, 1]).drop(*experiments.SECONDS)
+
+
+for _name in ("supp_year", "supp_month"):
+
+    @_query(f"partitions__{_name}")
+    def partitions(spark, sf_dir, name=_name):
+        return experiments.sweep(*_inputs(spark, sf_dir, name), ["0.6"], ["0.2"], levels=[4], partition=["fifo", "hash", "shuffled"]).drop(*experiments.SECONDS)
+
+    @_query(f"earlier_miner__{_name}")
+    def earlier_miner(spark, sf_dir, name=_name):
+        """The earlier miner, which groups near values first and leaves clusters unordered, beside this one."""
+        m, s = ranked_matrix(spark, sf_dir, name), SETTINGS[name]
+        plain = _as_doubles(matrix(spark, sf_dir, name))
+        return experiments.earlier(plain, m, mined(spark, sf_dir, name), least_objects(m, s), s.l_min, eps=2500.0)
+
+
+@_query("basic_cost__supp_month")
+def basic_cost(spark, sf_dir):
+    x, m = _inputs(spark, sf_dir, "supp_month")
+    s = SETTINGS["supp_month"]
+    return cost.predicted_and_counted(greedy.hierarchy(x, m).metrics, least_objects(m, s), s.l_min)
 
 
 @_query("greedy_mutual_best__supp_year")
 def mutual_best(spark, sf_dir):
-    x, m = mined(spark, sf_dir, "supp_year"), ranked_matrix(spark, sf_dir, "supp_year")
-    return greedy.distributed(x, m, mode="mutual_best").clusters
+    return greedy.distributed(*_inputs(spark, sf_dir, "supp_year"), mode="mutual_best").clusters
+
+
+#: The flat greedy result by other routes equals the kernel's: what each has that the other lacks.
+_NONE = "select ''::varchar ord, 0::bigint n_objects, 0::bigint n_core, 0::bigint times where false"
+
+
+def _difference(one: DataFrame, other: DataFrame, name: str) -> DataFrame:
+    sides = [df.select(_named(name), "n_objects", "n_core", F.lit(k).alias("side")) for df, k in ((one, 1), (other, -1))]
+    return sides[0].unionByName(sides[1]).groupBy("ord", "n_objects", "n_core").agg(F.sum("side").cast("bigint").alias("times")).where("times <> 0")
+
+
+for _name in ("supp_year", "supp_month"):
+
+    @_query(f"greedy_by_component__{_name}")
+    def by_component(spark, sf_dir, name=_name):
+        return greedy.by_component(*_inputs(spark, sf_dir, name)).clusters.select(_named(name), "n_objects", "n_core")
+
+    @_query(f"greedy_by_component_differs__{_name}", _NONE)
+    def by_component_differs(spark, sf_dir, name=_name):
+        return _difference(greedy.by_component(*_inputs(spark, sf_dir, name)).clusters, merged(spark, sf_dir, name).clusters, name)
+
+
+@_query("greedy_distributed__supp_year")
+def greedy_distributed(spark, sf_dir):
+    return greedy.distributed(*_inputs(spark, sf_dir, "supp_year")).clusters.select(_named("supp_year"), "n_objects", "n_core")
+
+
+# --- a planted matrix of the published size -----------------------------------------------------------
+
+
+def planted_rows(spark) -> DataFrame:
+    """799 objects by 18 attributes: normal values, 8 hidden clusters on 9 attributes over nine tenths of the objects, and noise."""
+    return _once(spark, ("planted", "rows"), lambda: save(synth.literal(spark)))
+
+
+def planted_matrix(spark) -> DataFrame:
+    return _once(spark, ("planted", "ranks"), lambda: save(normalise(planted_rows(spark).select("object_id", "vals"))))
+
+
+def planted_mined(spark) -> strict.Mined:
+    """With the published thresholds: 60 objects, 5 attributes."""
+    return _once(spark, ("planted", "mined"), lambda: strict.mine(planted_matrix(spark), 60, 5, strategy="bitwords"))
+
+
+@_query("strict_closed__planted")
+def planted_closed(spark, sf_dir):
+    return planted_mined(spark).clusters
+
+
+def _planted_models(spark) -> dict[str, greedy.Merged | strict.Mined]:
+    x, m = planted_mined(spark), planted_matrix(spark)
+    basic = _once(spark, ("planted", "basic"), lambda: greedy.run(x, m))
+    deep = _once(spark, ("planted", "deep"), lambda: greedy.hierarchy(x, m, levels=6))
+    return {"strict": x, "basic": basic, "hierarchical": deep}
+
+
+def _planted_fisher(spark, model: str) -> DataFrame:
+    found = lambda: save(significance.fisher(_planted_models(spark)[model].members, synth.tags(planted_rows(spark)), planted_matrix(spark)))
+    return _once(spark, ("planted", "fisher", model), found)
+
+
+@_query("strong_distribution__planted")
+def strong_planted(spark, sf_dir):
+    """Clusters by strong categories (p at most 1e-9) and how many have more than six, for the strict, flat and hierarchical result."""
+    parts = []
+    for model, r in _planted_models(spark).items():
+        counts = significance.strong(_planted_fisher(spark, model), r.clusters)
+        parts.append(significance.distribution(counts).withColumn("model", F.lit(model)))
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@_query("lineage_compare__planted")
+def lineage_planted(spark, sf_dir):
+    """The merged cluster with the most leaves and its strict leaves, category by category, at the published cut-off."""
+    models = _planted_models(spark)
+    r = models["basic"]
+    every = save(lineage.leaves(r.lineage, r.clusters))
+    most = every.groupBy("root").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "root").limit(1).select("root")
+    roots = save(every.join(most, "root", "left_semi"))
+    root_members = r.members.join(roots.select(F.col("root").alias("seq")).distinct(), "seq", "left_semi")
+    leaf_members = models["strict"].members.join(roots.select(F.col("leaf").alias("seq")), "seq", "left_semi")
+    done = lineage.compare(roots, root_members, leaf_members, synth.tags(planted_rows(spark)), planted_matrix(spark))
+    return done.withColumn("strong", F.col("log10_p") <= -9)
+
+
+@_query("quality_gap__planted")
+def quality_gap(spark, sf_dir):
+    """Per cluster of the hierarchical result the likest one of the flat result, by objects and by orders."""
+    models = _planted_models(spark)
+    return experiments.quality_gap(models["hierarchical"], models["basic"])
 
 
 @_query("planted_recovery__supp_month")
 def planted_recovery(spark, sf_dir):
     table = matrix(spark, sf_dir, "supp_month")
     planted = save(synth.plant(table, 3, 0.45, 6, len(ATTRS["supp_month"])))
-    noisy = synth.add_noise(planted.select("object_id", "vals"), 1e9, 1)
-    m = save(normalise(noisy))
-    x = strict.mine(m, max(2, m.count() // 14), 4)
-    r = greedy.hierarchy(x, m, levels=3)
-    kinds = [("strict", x.members, x.clusters), ("tolerant", r.members, r.clusters)]
-    parts = [experiments.recovery(who, what, planted).withColumn("model", F.lit(kind)) for kind, who, what in kinds]
-    return parts[0].unionByName(parts[1])
+    return _recovery(planted, [1e8, 1e9, 4e9, 1e10], lambda m: max(2, m.count() // 14), 4)
+
 
+@_query("planted_recovery__emb18")
+def planted_recovery_emb(spark, sf_dir):
+    planted = save(synth.plant(matrix(spark, sf_dir, "emb18"), 4, 0.6, 7, 18))
+    return _recovery(planted, [1e-5, 1e-4, 4e-4, 1e-3], lambda m: max(2, m.count() // 14), 5)
 
-for _strategy in ("occurrence", "bitwords", "two_pass", "dfs"):
 
-    @_query(f"strict_{_strategy}__supp_year", f"{_base_sql('supp_year')} select seq, {_shown_sql('supp_year')} ord, n n_objects from c")
-    def by_strategy(spark, sf_dir, strategy=_strategy):
-        return mined(spark, sf_dir, "supp_year", strategy=strategy).clusters.select("seq", _named("supp_year"), "n_objects")
+def _recovery(planted: DataFrame, variances: list[float], least, l_min: int) -> DataFrame:
+    """How well the strict and the tolerant result recover what was planted, as noise grows."""
+    parts = []
+    for variance in variances:
+        m = save(normalise(synth.add_noise(planted.select("object_id", "vals"), variance, 1)))
+        x = strict.mine(m, least(m), l_min, strategy="bitwords")
+        r = greedy.hierarchy(x, m, levels=3)
+        for kind, who, what in (("strict", x.members, x.clusters), ("tolerant", r.members, r.clusters)):
+            parts.append(experiments.recovery(who, what, planted).withColumn("model", F.lit(kind)).withColumn("variance", F.lit(variance)))
+    return reduce(DataFrame.unionByName, parts)

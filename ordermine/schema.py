@@ -19,7 +19,7 @@ COUNTERS = (
     "pops",
     "retired",
 )
-METRICS = "level int, groups int, clusters_in bigint, clusters_out bigint, " + ", ".join(f"{c} bigint" for c in COUNTERS)
+METRICS = "level int, groups int, clusters_in bigint, clusters_out bigint, " + ", ".join(f"{c} bigint" for c in COUNTERS) + ", kernel_seconds double, slowest_seconds double"
 
 
 def fraction(delta: str | float | Fraction, name: str = "delta") -> Fraction:

@@ -26,11 +26,30 @@ def _own_folder() -> str:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``; a temporary one only where that is unset (tests)."""
+    """The folder in ``spark.checkpoint.dir``. Where that is unset, a temporary one in local mode (tests), and an error on a
+    cluster, whose executors would each write to a disk of their own."""
     given = spark.conf.get("spark.checkpoint.dir", None)
+    if not given and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return (given or f"file://{_own_folder()}").rstrip("/")
 
 
+def _own_tables(spark: SparkSession) -> str:
+    """Where this application's intermediate tables are."""
+    return f"{shared_folder(spark)}/ordermine/{spark.sparkContext.applicationId}"
+
+
+_kept: dict = {}
+
+
+def once(spark: SparkSession, key: tuple, make: Callable[[], object]) -> object:
+    """What ``make`` returned the first time in this application; forgotten by :func:`clear`."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _kept:
+        _kept[key] = make()
+    return _kept[key]
+
+
 def save(df: DataFrame, *partition_by: str) -> DataFrame:
     """Write ``df`` to the shared folder as Parquet and return a reader of it.
 
@@ -38,7 +57,7 @@ def save(df: DataFrame, *partition_by: str) -> DataFrame:
     the optimiser sees the true size of what follows.
     """
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/ordermine/{uuid.uuid4().hex}"
+    path = f"{_own_tables(spark)}/{uuid.uuid4().hex}"
     writer = df.write
     if partition_by:
         writer = writer.partitionBy(*partition_by)
@@ -47,8 +66,9 @@ def save(df: DataFrame, *partition_by: str) -> DataFrame:
 
 
 def clear(spark: SparkSession) -> None:
-    """Delete every table that :func:`save` has written below the shared folder."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/ordermine")
+    """Delete every table that this application's :func:`save` has written, and forget what :func:`once` keeps of them."""
+    _kept.clear()
+    path = spark._jvm.org.apache.hadoop.fs.Path(_own_tables(spark))
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
