@@ -2,13 +2,13 @@
 
 A document fails the base rule by its own words. The method's verdict is about
 its host (``source``): lines are hashed after normalisation, the distinct documents of
-each (host, line) are counted, lines found in at least ``min_docs`` documents and in more
-than ``share`` of the host's documents are removed, and a document that keeps
-less than ``left`` of its words is depleted and rejected. Texts are never shuffled: a line travels as a
-hash, a document's key and its number of words.
+each (host, line) are counted, exact copies once, and lines found in at least ``min_docs`` of them are
+removed. A document is depleted, and rejected, if fewer than ``least`` words or less than ``left`` of its
+words are left. Texts are never shuffled: a line travels as a hash, its text's hash and its number of words.
 
 Each row is a document. Null and empty texts have no words and fail. Rows with a
-null source form one host. An empty table gives an empty result.
+null source form one host. Rows equal in source and text get one verdict, whatever their doc_id; an equal text
+of another host gets that host's. An empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -80,51 +80,44 @@ def _measures(texts: pa.Array) -> pa.Array:
     return pa.StructArray.from_arrays([pa.array(c) for c in table.T], names=list(MEASURES))
 
 
-def shared_host_lines(docs: DataFrame, min_docs: int = 10, share: float = 0.2) -> DataFrame:
-    """``source``, ``line`` (hash), ``n_docs`` of the lines that a host repeats above the limits."""
-    once = docs.select(
-        "source", F.explode(F.array_distinct(F.transform(lines(whole()), lambda x: F.xxhash64(line_key(x))))).alias("line")
-    )
-    hosts = docs.groupBy(F.col("source").alias("_host")).agg(F.count("*").alias("host_docs"))
-    return (
-        once.groupBy("source", "line")
-        .agg(F.count("*").alias("n_docs"))
-        .where(F.col("n_docs") >= min_docs)
-        .join(hosts, F.col("source").eqNullSafe(F.col("_host")))
-        .where(F.col("n_docs") > F.col("host_docs") * share)
-        .select("source", "line", "n_docs")
-    )
+def _host_lines(docs: DataFrame) -> DataFrame:
+    """``source``, ``of`` (hash of the text), ``line`` (hash of the key), ``words`` of every line that has a word."""
+    own = docs.select("source", F.xxhash64("text").alias("of"), F.explode(lines(whole())).alias("own"))
+    return own.select("source", "of", F.xxhash64(line_key(F.col("own"))).alias("line"), word_count(F.col("own")).alias("words")).where("words > 0")
+
+
+def shared_host_lines(docs: DataFrame, min_docs: int = 10) -> DataFrame:
+    """``source``, ``line`` (hash), ``n_docs`` of the lines found in at least ``min_docs`` distinct texts of a host."""
+    seen = _host_lines(docs).groupBy("source", "line").agg(F.count_distinct("of").alias("n_docs"))
+    return seen.where(F.col("n_docs") >= min_docs)
 
 
-def judge(docs: DataFrame, min_docs: int = 10, share: float = 0.2, left: float = 0.5) -> DataFrame:
+def judge(docs: DataFrame, min_docs: int = 10, left: float = 0.5, least: int = 50) -> DataFrame:
     """Per row: ``doc_id``, the five measures, ``n_removed_words``, ``base_failed``, ``kept``."""
     docs = documents(docs, "doc_id", "text", "source")
-    measured = save(docs.select("doc_id", F.xxhash64("text").alias("_text"), _measures(F.col("text")).alias("m")).select("doc_id", "_text", "m.*"))
-    shared = save(shared_host_lines(docs, min_docs, share)).select(F.col("source").alias("_host"), F.col("line").alias("_line"))
-    flat = docs.select(
-        F.col("doc_id").alias("_id"), F.xxhash64("text").alias("_of"), "source", F.explode(lines(whole())).alias("own")
-    ).select("_id", "_of", "source", F.xxhash64(line_key(F.col("own"))).alias("line"), word_count(F.col("own")).alias("words"))
-    removed = (
-        flat.where("words > 0")
+    measured = save(docs.select("doc_id", "source", F.xxhash64("text").alias("of"), _measures(F.col("text")).alias("m")).select("doc_id", "source", "of", "m.*"))
+    shared = save(shared_host_lines(docs, min_docs)).select(F.col("source").alias("_host"), F.col("line").alias("_line"))
+    # Rows alike in host and text add their lines to one sum; their number takes them apart again.
+    times = measured.groupBy(F.col("source").alias("_host"), F.col("of").alias("_of")).agg(F.count("*").alias("times"))
+    lost = (
+        _host_lines(docs)
         .join(shared, F.col("source").eqNullSafe(F.col("_host")) & (F.col("line") == F.col("_line")), "left_semi")
-        .groupBy("_id", "_of")
-        .agg(F.sum("words").alias("lost"), F.count("*").alias("hits"))
+        .groupBy("source", "of")
+        .agg(F.sum("words").alias("words"))
+        .join(times, F.col("source").eqNullSafe(F.col("_host")) & (F.col("of") == F.col("_of")))
+        .select("_host", "_of", (F.col("words") / F.col("times")).cast("long").alias("lost"))
     )
-    # Repeated rows add their lines to one sum; their number takes them apart again.
-    again = measured.groupBy(F.col("doc_id").alias("_id2"), F.col("_text").alias("_of2")).agg(F.count("*").alias("times"))
-    again = again.where("times > 1")
-    per_row = removed.join(again, F.col("_id").eqNullSafe(F.col("_id2")) & (F.col("_of") == F.col("_of2")), "left")
-    per_row = per_row.select("_id", "_of", (F.col("lost") / F.coalesce("times", F.lit(1))).cast("long").alias("lost"))
     failed = (F.col("n_words") < 50) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 50)
     gone = F.coalesce("lost", F.lit(0)).cast("long")
+    stay = F.col("n_words") - gone
     return measured.join(
-        per_row, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_text") == F.col("_of")), "left"
+        save(lost), F.col("source").eqNullSafe(F.col("_host")) & (F.col("of") == F.col("_of")), "left"
     ).select(
         "doc_id",
         *MEASURES,
         gone.alias("n_removed_words"),
         failed.alias("base_failed"),
-        (~failed & (F.col("n_words") - gone >= F.col("n_words") * left)).alias("kept"),
+        (~failed & (stay >= least) & (stay >= F.col("n_words") * left)).alias("kept"),
     )
 
 
@@ -148,10 +141,8 @@ with d as (select row_number() over (order by doc_id) rid, doc_id, source, coale
   select rid, source, len(regexp_extract_all(line, '[^\\x20\\x09-\\x0D]+')) words,
     translate(trim(line, chr(32)||chr(9)||chr(10)||chr(11)||chr(12)||chr(13)),
       'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') key from l
-), host as (select source, count(*) n from d group by source
 ), often as (
-  select k.source, key from k join host on k.source is not distinct from host.source
-  group by k.source, key, host.n having count(distinct rid) >= 10 and count(distinct rid) > host.n * 0.2
+  select k.source, key from k join d using (rid) where words > 0 group by k.source, key having count(distinct d.t) >= 10
 ), lost as (
   select rid, sum(words) n from k join often on k.source is not distinct from often.source and k.key = often.key group by rid
 ), m as (
@@ -160,5 +151,5 @@ with d as (select row_number() over (order by doc_id) rid, doc_id, source, coale
     coalesce(marks.n, 0)::bigint n_repeat_words, coalesce(lost.n, 0)::bigint n_removed_words
   from d left join own using (rid) left join dup using (rid) left join marks using (rid) left join lost using (rid)
 ), b as (select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words base_failed from m)
-select *, not base_failed and n_words - n_removed_words >= n_words * 0.5 kept from b
+select *, not base_failed and n_words - n_removed_words >= 50 and n_words - n_removed_words >= n_words * 0.5 kept from b
 """
