@@ -8,12 +8,15 @@ driver. The model is a fixed-size vector, whatever the input. Grades of the give
 documents of good quality, 2 for the rest; a document is kept if P(grade 2) reaches the cut.
 
 Null and empty texts have one feature of their own, get a grade like others, and are never
-kept. Ratings with a null, or without a document, are not used; a document rated twice counts
-twice. Without ratings every document gets the middle grade's prior and is kept. Repeated rows are graded alike.
+kept. Ratings with a null, or without a document, are not used; equal ratings of equal rows count once. Without ratings
+nothing speaks against any document: the tail probability is that of the empty model, 0.95, and all with a word are kept.
+Repeated rows are graded alike. Columns of the input named like an output give way in :func:`grade` and stay in :func:`keep`.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+import string
 import zlib
 from dataclasses import dataclass
 
@@ -22,11 +25,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ordermine.llm.text import documents
+from ordermine.llm.text import documents, packed, unpacked
 from ordermine.storage import shipped
 
 WIDTH = 1 << 18
 GRADES = 3
+#: Features of one rated document that training takes, about; a longer one gives a seeded sample of its features.
+MAX_FEATURES = 4096
+#: Log-odds of the highest grade where there is nothing to learn from.
+EMPTY = 3.0
 
 
 def features(text: bytes) -> np.ndarray:
@@ -43,7 +50,7 @@ def features(text: bytes) -> np.ndarray:
         if len(core) < len(w):
             keys.add(b"\x00end" + w[len(core) :])
     n = len(text)
-    upper = sum(map(text.count, map(bytes.fromhex, ("45", "54", "41", "4F", "4E", "49"))))
+    upper = n - len(text.translate(None, _CAPITALS))
     runs = text.split()
     full = [x for x in text.split(b"\n") if x.strip()]
     marks = len(text.translate(None, _PLAIN))
@@ -62,13 +69,22 @@ def features(text: bytes) -> np.ndarray:
     return np.unique(np.fromiter((1 + zlib.crc32(k) % (WIDTH - 1) for k in keys), np.int32, len(keys)))
 
 
+_CAPITALS = string.ascii_uppercase.encode()
 _PLAIN = bytes(x for x in range(256) if x >= 0x80 or chr(x).isalnum() or chr(x).isspace() or chr(x) in ".,;:'-")
 
 
+def _some(found: np.ndarray) -> np.ndarray:
+    """At most about ``MAX_FEATURES`` of a document's features, by a hash of each with their number."""
+    if len(found) <= MAX_FEATURES:
+        return found
+    mixed = (found.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(len(found))) >> np.uint64(40)
+    return found[mixed < (1 << 24) * MAX_FEATURES // len(found)]
+
+
 def _features(text: Column) -> Column:
     @F.arrow_udf("array<int>")
     def run(texts: pa.Array) -> pa.Array:
-        each = [features(x.as_py() or b"") for x in texts.cast(pa.large_binary())]
+        each = [_some(features(x.as_py() or b"")) for x in texts.cast(pa.large_binary())]
         ends = np.cumsum([0, *map(len, each)], dtype=np.int32)
         return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*each, np.empty(0, np.int32)])))
 
@@ -113,12 +129,14 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, passes: int = 10, rate: floa
 
     A feature's value is its evidence, so that features that tell grades apart learn first.
     """
-    share = [np.clip((grades > k).mean() if len(grades) else 0.5, 0.02, 0.98) for k in range(GRADES - 1)]
+    if not len(rows):
+        return OrdinalModel(np.zeros(WIDTH, np.float32), np.full(GRADES - 1, -EMPTY))
+    share = [np.clip((grades > k).mean(), 0.02, 0.98) for k in range(GRADES - 1)]
     cuts = np.maximum.accumulate([-np.log(p / (1 - p)) for p in share])
     weights, value = np.zeros(WIDTH), evidence(rows, grades)
     rows = [found[value[found] > 0] for found in rows]
     draw = np.random.default_rng(seed)
-    for k in range(passes if len(rows) else 0):
+    for k in range(passes):
         speed = rate / (1 + 0.3 * k)
         for i in draw.permutation(len(rows)):
             found, g = rows[i], grades[i]
@@ -143,21 +161,27 @@ def rated(docs: DataFrame, labels: DataFrame, max_rated: int = 12_000) -> DataFr
     marks = labels.where("doc_id is not null and quality is not null and toxic is not null").select(
         F.col("doc_id").alias("_id"), grade.alias("grade")
     )
-    n = marks.count()
-    if n > max_rated:
-        marks = marks.where(F.pmod(F.xxhash64("_id"), F.lit(1_000_000)) < int(1_000_000 * max_rated / n))
-    return documents(docs, "doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("_id")).select("text", "grade")
+    marks = _thinned(marks.distinct(), max_rated, F.col("_id"))
+    found = documents(docs, "doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("_id"))
+    # An id that many rows share can still bring more.
+    return _thinned(found, max_rated, F.col("doc_id"), F.col("text")).select("text", "grade")
+
+
+def _thinned(rows: DataFrame, most: int, *key: Column) -> DataFrame:
+    """About ``most`` rows, drawn by a hash of ``key``, or all if they are fewer."""
+    n = rows.count()
+    return rows if n <= most else rows.where(F.pmod(F.xxhash64(F.lit(3), *key), F.lit(1_000_000)) < int(1_000_000 * most / n))
 
 
 def train(docs: DataFrame, labels: DataFrame, max_rated: int = 12_000) -> OrdinalModel:
     """The model fitted to the rated documents; rows come in an order of their own, not the cluster's."""
     sample = rated(docs, labels, max_rated).select("grade", _features(F.col("text")).alias("f"), F.xxhash64("text").alias("h"))
-    table = sample.toArrow().sort_by([("h", "ascending"), ("grade", "ascending")])
+    table = sample.dropDuplicates(["grade", "h"]).toArrow().sort_by([("h", "ascending"), ("grade", "ascending")])
     return fit([x.values.to_numpy() for x in table["f"]], table["grade"].to_numpy().astype(int))
 
 
-def grade(docs: DataFrame, model: OrdinalModel, cut: float = 0.6) -> DataFrame:
-    """``docs`` with ``expected_grade``, ``tail_prob`` (of the highest grade) and ``accepted``."""
+def _graded(docs: DataFrame, model: OrdinalModel, cut: float) -> DataFrame:
+    """``docs`` as ``row``, with ``m`` (``expected_grade``, ``tail_prob``) and ``accepted``."""
     get = shipped(docs.sparkSession, model)
 
     @F.arrow_udf("expected_grade double, tail_prob double")
@@ -169,10 +193,20 @@ def grade(docs: DataFrame, model: OrdinalModel, cut: float = 0.6) -> DataFrame:
             [pa.array(tails.sum(axis=1)), pa.array(tails[:, -1])], names=["expected_grade", "tail_prob"]
         )
 
-    has_words = F.coalesce(F.col("text").rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
-    return docs.withColumn("_graded", run(F.col("text"))).select(
-        *(F.col(f"`{c}`") for c in docs.columns),
-        F.col("_graded.expected_grade").alias("expected_grade"),
-        F.col("_graded.tail_prob").alias("tail_prob"),
-        (has_words & (F.col("_graded.tail_prob") >= cut)).alias("accepted"),
-    )
+    text = F.col("row.text")
+    has_words = F.coalesce(text.rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
+    return packed(docs).withColumn("m", run(text)).withColumn("accepted", has_words & (F.col("m.tail_prob") >= cut))
+
+
+GRADED = ("expected_grade", "tail_prob", "accepted")
+
+
+def grade(docs: DataFrame, model: OrdinalModel, cut: float = 0.6) -> DataFrame:
+    """``docs`` with ``expected_grade``, ``tail_prob`` (of the highest grade) and ``accepted``."""
+    own = [F.col("row").getField(c).alias(c) for c in docs.columns if c not in GRADED]
+    return _graded(docs, model, cut).select(*own, "m.expected_grade", "m.tail_prob", "accepted")
+
+
+def keep(docs: DataFrame, model: OrdinalModel, cut: float = 0.6) -> DataFrame:
+    """The rows of ``docs`` that are accepted, with their columns."""
+    return unpacked(_graded(docs, model, cut).where("accepted"), docs.columns)

@@ -42,3 +42,13 @@ def digest(text: Column) -> Column:
 def documents(df: DataFrame, *columns: str) -> DataFrame:
     """Only the named columns, so that no column that came along can clash with ours."""
     return df.select(*(F.col(f"`{c}`") for c in columns))
+
+
+def packed(df: DataFrame) -> DataFrame:
+    """All columns in one struct ``row``, so that no name among them can clash with a helper's."""
+    return df.select(F.struct(*(F.col(f"`{c}`") for c in df.columns)).alias("row"))
+
+
+def unpacked(df: DataFrame, columns: list[str]) -> DataFrame:
+    """The named columns of ``row`` again."""
+    return df.select(*(F.col("row").getField(c).alias(c) for c in columns))
