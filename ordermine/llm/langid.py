@@ -13,6 +13,8 @@ rows are predicted alike. An empty table gives an empty result.
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -157,31 +159,40 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % 5 == 0, F.lit(True))
 
 
-def sample(docs: DataFrame, per_lang: int = 150) -> DataFrame:
-    """``text``, ``lang`` of about ``per_lang`` learnable documents of each language: a fixed threshold on a hash per language."""
+def sample(docs: DataFrame, per_lang: int = 150, windows: int = 4, seed: int = 1) -> DataFrame:
+    """``lang``, ``w``: up to ``windows`` windows of bytes, at seeded places, of about ``per_lang`` learnable documents of each
+    language; a fixed threshold on a hash of the document per language. Windows are cut where the texts are, equal ones count once.
+    """
     fair = documents(docs, "doc_id", "text", "lang").where(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
     counts = fair.groupBy("lang").agg(F.count("*").alias("n")).withColumnRenamed("lang", "_lang")
-    chance = F.shiftrightunsigned(F.xxhash64("doc_id"), 11) / float(1 << 53)
+    chance = F.shiftrightunsigned(F.xxhash64("doc_id", "text"), 11) / float(1 << 53)
+
+    @F.arrow_udf("binary")
+    def cut(texts: pa.Array) -> pa.Array:
+        out = []
+        for x in texts.cast(pa.large_binary()):
+            raw = x.as_py()
+            every = _windows(raw)
+            draw = np.random.default_rng([seed, zlib.crc32(raw)])
+            out.append(every[draw.permutation(len(every))[:windows]].tobytes())
+        return pa.array(out, pa.binary())
+
     return (
         fair.join(F.broadcast(counts), F.col("lang") == F.col("_lang"))
         .where(chance * F.col("n") < per_lang)
-        .select("text", "lang")
+        .select("lang", cut(F.col("text")).alias("w"))
+        .distinct()
     )
 
 
 def train(docs: DataFrame, per_lang: int = 150, windows: int = 4, seed: int = 1) -> ByteBiGru | None:
-    """The network fitted to :func:`sample`, on ``windows`` windows of each text at seeded places."""
-    rows = sorted({(r["lang"], r["text"]) for r in sample(docs, per_lang).collect()})
+    """The network fitted to the windows of :func:`sample`, a bounded number of bytes per language."""
+    rows = sorted((r["lang"], bytes(r["w"])) for r in sample(docs, per_lang, windows, seed).collect())
     langs = sorted({lang for lang, _ in rows})
     if not langs:
         return None
-    draw = np.random.default_rng(seed)
-    x, y = [], []
-    for lang, text in rows:
-        every = _windows(text.encode())
-        some = every[draw.permutation(len(every))[:windows]]
-        x.append(some)
-        y += [langs.index(lang)] * len(some)
+    x = [np.frombuffer(w, np.uint8).reshape(-1, SPAN) for _, w in rows]
+    y = [langs.index(lang) for (lang, _), part in zip(rows, x, strict=True) for _ in part]
     return ByteBiGru(langs).fit(np.concatenate(x), np.array(y))
 
 
