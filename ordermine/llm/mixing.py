@@ -19,7 +19,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ordermine.llm.text import documents, whole, word_count
+from ordermine.llm.text import documents, packed, unpacked, whole, word_count
 from ordermine.storage import ranked, save
 
 CYCLE = (5, 2, 1)
@@ -77,20 +77,21 @@ def plan_mix(docs: DataFrame, cycle: Sequence[int] = CYCLE, max_epochs: int = 3,
 def mix_documents(docs: DataFrame, cycle: Sequence[int] = CYCLE, max_epochs: int = 3, seed: int = 7) -> DataFrame:
     """The documents of the mix: each row as often as it is drawn, whole, with the columns of ``docs``.
 
-    Two rows with one doc_id are drawn alike. The draw needs doc_id and source only, so texts are not shuffled
+    The rates are those of :func:`plan_mix`, drawn by document instead of by word, so each source's words come near the same
+    target. Two rows with one doc_id are drawn alike. The draw needs doc_id and source only, so texts are not shuffled
     unless the targets of the sources are too many to broadcast.
     """
-    names = docs.columns
-    rates = plan_mix(docs, cycle, max_epochs, seed).groupBy("source").agg(F.first("rate").alias("_rate"))
-    rates = save(rates).withColumnRenamed("source", "_source")
-    times = F.floor(F.col("_rate") + unit(seed, F.col("doc_id"))).cast("int")
-    return (
-        docs.join(rates, F.col("source").eqNullSafe(F.col("_source")))
-        .withColumn("_n", times)
-        .where("_n > 0")
-        .withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_n"))))
-        .select(*(F.col(f"`{c}`") for c in names))
+    rates = plan_mix(docs, cycle, max_epochs, seed).groupBy("source").agg(F.first("rate").alias("rate"))
+    rates = save(rates).withColumnRenamed("source", "of")
+    times = F.floor(F.col("rate") + unit(seed, F.col("row.doc_id"))).cast("int")
+    drawn = (
+        packed(docs)
+        .join(rates, F.col("row.source").eqNullSafe(F.col("of")))
+        .withColumn("n", times)
+        .where("n > 0")
+        .withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n"))))
     )
+    return unpacked(drawn, docs.columns)
 
 
 SQL = """
