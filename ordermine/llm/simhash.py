@@ -1,21 +1,30 @@
 """SimHash near-dedup by tiled exact comparison.
 
-Fingerprints are compared exactly, not by bands: distinct ones are sorted by their
-population counts and cut into tiles of equal size. A pair of tiles is compared with
-exclusive-or and bit counts unless its population counts, of the whole or summed over
-16-bit blocks, differ by more than the radius; two fingerprints that far apart can't
-be within it. Blocks make the tiles of larger inputs narrower, so the share of pairs
+Fingerprints are compared exactly, not by bands: distinct ones are sorted and cut into tiles of equal size, and pairs of
+tiles are compared with exclusive-or and bit counts.
+
+:func:`cluster` links documents by their fingerprints alone. Tiles are sorted by population counts, and a pair of tiles is
+skipped if its population counts, of the whole or summed over 16-bit blocks, differ by more than the radius; two
+fingerprints that far apart can't be within it. Blocks make the tiles of larger inputs narrower, so the share of pairs
 skipped grows with the input. A pair of tiles returns at most one link per fingerprint
 (a spanning forest of what it found), so a group of any size costs linear output.
 
+:func:`keep_one` uses fingerprints to find candidates and decides by the texts. Tiles are sorted by the number of shingles, and a
+pair of tiles is skipped if no two sizes in it allow the similarity, or its population counts differ too much. A
+document has at most three candidates, whatever the size of its group: its nearest, and of the most central documents
+(the middle of a group of copies) the most central one and the first. Links are candidates that are alike as
+whole texts, so work is linear in a group's size.
+
 Null and empty texts, and texts of blanks, have fingerprint zero and are linked like any
 other. Repeated rows are documents like others. In :func:`cluster` a null doc_id gets a
 component by its text, and is never its name; a component without any doc_id is null.
-In :func:`keep_one` rows without a doc_id stay. Empty tables give empty results.
+In :func:`keep_one` rows without a doc_id stay. Empty tables give empty results. Columns that came along are ignored by
+the first and kept by the second, whatever their names.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -24,15 +33,17 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ordermine.llm.graph import components, local_components
-from ordermine.llm.text import digest, documents
-from ordermine.storage import ranked, save, shipped, shuffle_width
+from ordermine.operators.components import components, local_components
+from ordermine.llm.text import digest, documents, packed, unpacked
+from ordermine.storage import ranked, save, shuffle_width
 
 TILE = 8192
-#: Shingles of one side of a comparison of whole texts, about.
-BLOCK_SHINGLES = 200_000
-#: Texts in which shingles are counted, about. The counts only order the shingles; no result depends on them.
-SAMPLE = 10_000
+#: Pairs of tiles for one task, about, and tasks of one comparison at most.
+PAIRS_A_TASK, MAX_TASKS = 8, 20_000
+#: The most central documents of a tile, as candidates for the rest.
+HUBS = 32
+#: Candidate pairs of one document that a task verifies, about.
+EDGES_A_TASK = 1000
 M64 = (1 << 64) - 1
 
 
@@ -96,14 +107,15 @@ def _at(k: int) -> Callable[[Column], Column]:
     return lambda row: row["counts"][k]
 
 
-def _tiles(rows: DataFrame, width: int) -> DataFrame:
-    """Sorted fingerprints in tiles: ids, bits, and the least and greatest population counts."""
+def _tiles(rows: DataFrame, width: int, by_size: bool = False) -> DataFrame:
+    """Sorted fingerprints in tiles: ids, bits, sizes, and the least and greatest population counts and sizes."""
     counts = _blocks(F.col("bits"), width)
     total = sum(counts[1:], counts[0])
-    keyed = rows.select("id", "bits", total.alias("total"), F.array(*counts).alias("counts"))
-    order = ["total", *(F.col("counts")[k] for k in range(3)), "id"]
+    size = F.col("size") if by_size else F.lit(0)
+    keyed = rows.select("id", "bits", size.cast("int").alias("size"), total.alias("total"), F.array(*counts).alias("counts"))
+    order = ["size", "total", "id"] if by_size else ["total", *(F.col("counts")[k] for k in range(3)), "id"]
     placed = ranked(keyed, *order, name="at").withColumn("tile", F.floor(F.col("at") / TILE))
-    row = F.struct("at", "id", "bits", "counts", "total")
+    row = F.struct("at", "id", "bits", "counts", "total", "size")
     body = placed.groupBy("tile").agg(F.array_sort(F.collect_list(row)).alias("r"))  # TILE rows each
 
     def ends(find: Callable[[Column], Column]) -> Column:
@@ -114,14 +126,58 @@ def _tiles(rows: DataFrame, width: int) -> DataFrame:
             "tile",
             F.transform("r", lambda x: x["id"]).alias("ids"),
             F.flatten(F.transform("r", lambda x: x["bits"])).alias("bits"),
+            F.transform("r", lambda x: x["size"]).alias("sizes"),
             ends(F.array_min).alias("low"),
             ends(F.array_max).alias("high"),
             F.array_min(F.transform("r", lambda x: x["total"])).alias("least"),
             F.array_max(F.transform("r", lambda x: x["total"])).alias("most"),
+            F.array_min(F.transform("r", lambda x: x["size"])).alias("small"),
+            F.array_max(F.transform("r", lambda x: x["size"])).alias("large"),
         )
     )
 
 
+def _pairs_of_tiles(tiles: DataFrame, radius: int, width: int, by_size: bool = False) -> DataFrame:
+    """``x``, ``y`` and the ``ids``, ``bits``, ``sizes`` of both: the pairs of tiles that aren't skipped, dealt out by pairs."""
+    spark = tiles.sparkSession
+    zone = tiles.select("tile", "low", "high", "least", "most", "small", "large")
+    if by_size:  # sizes that allow the similarity are in the same class or in neighbouring ones
+        grade = lambda c: F.floor(F.log(F.greatest(F.col(c), F.lit(1)).cast("double")) / math.log(1.25) + 1e-9)
+        ends = grade("small"), grade("large")
+    else:
+        grade = lambda c: F.floor(F.col(c) / (radius + 1))
+        ends = grade("least"), grade("most")
+    left = zone.withColumn("bucket", F.explode(F.sequence(ends[0] - 1, ends[1] + 1)))
+    right = zone.withColumn("bucket", F.explode(F.sequence(*ends)))
+    gap = lambda lo, hi: F.greatest(F.lit(0), lo - hi)
+    apart = F.aggregate(
+        F.sequence(F.lit(0), F.lit(4 * width - 1)),
+        F.lit(0),
+        lambda s, k: s
+        + gap(F.col("x.low")[k], F.col("y.high")[k])
+        + gap(F.col("y.low")[k], F.col("x.high")[k]),
+    )
+    whole = gap(F.col("x.least"), F.col("y.most")) + gap(F.col("y.least"), F.col("x.most"))
+    fits = (5 * F.col("x.large") >= 4 * F.col("y.small")) & (5 * F.col("y.large") >= 4 * F.col("x.small"))
+    pairs = (
+        left.alias("x")
+        .join(right.alias("y"), "bucket")
+        .where((F.col("x.tile") <= F.col("y.tile")) & (whole <= radius) & (apart <= radius) & fits)
+        .select(F.col("x.tile").alias("x"), F.col("y.tile").alias("y"))
+        .distinct()
+    )
+    # A pair goes to where one of its tiles is, either one by turns: one tile travels per pair, and no place gets more than others.
+    turned = F.xxhash64("x", "y") % 2 == 0
+    pairs = save(pairs.select(F.when(turned, F.col("y")).otherwise(F.col("x")).alias("x"), F.when(turned, F.col("x")).otherwise(F.col("y")).alias("y")))
+    # Work goes by pairs, not by bytes: the planner would put many pairs into one task.
+    tasks = min(MAX_TASKS, max(shuffle_width(spark), -(-pairs.count() // PAIRS_A_TASK)))
+    body = tiles.select("tile", "ids", "bits", "sizes")
+    side = lambda t: body.select(F.col("tile").alias(t), *(F.col(c).alias(f"{c}_{t}") for c in ("ids", "bits", "sizes")))
+    # Every pair has a place of its own among the tasks; the side tiles are copied to where their pairs are.
+    placed = ranked(pairs, F.xxhash64("x", "y"), "x", "y", name="turn").withColumn("turn", F.col("turn") % tasks)
+    return placed.join(side("x"), "x").join(side("y"), "y").repartition(tasks, "turn").drop("turn")
+
+
 def _compare(ids: np.ndarray, bits: np.ndarray, m: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Forest of the links between rows before ``m`` and those from ``m`` on; within all rows if m is 0."""
     n, total = len(ids), np.bitwise_count(bits).sum(axis=1, dtype=np.int32)
@@ -143,55 +199,112 @@ def _compare(ids: np.ndarray, bits: np.ndarray, m: int, radius: int) -> tuple[np
     return ids[hung], ids[root[hung]]
 
 
+def _sides(batch: pa.RecordBatch, k: int, width: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Ids, bits and sizes of both tiles of a row."""
+    get = lambda c: batch[c][k].values.to_numpy()
+    return [(get(f"ids_{t}"), get(f"bits_{t}").view(np.uint64).reshape(-1, width), get(f"sizes_{t}")) for t in ("x", "y")]
+
+
 def near_links(rows: DataFrame, radius: int, width: int = 1) -> DataFrame:
     """``a``, ``b``: links that connect all ``id`` (long, unique) whose ``bits`` differ in ``radius`` places or fewer.
 
     Links are a spanning forest of each pair of tiles: the components are those of all pairs within the radius.
     """
-    tiles = _tiles(rows, width)
-    step = radius + 1
-    zone = tiles.select("tile", "low", "high", "least", "most")
-    floor = lambda c: F.floor(F.col(c) / step)
-    left = zone.withColumn("bucket", F.explode(F.sequence(floor("least") - 1, floor("most") + 1)))
-    right = zone.withColumn("bucket", F.explode(F.sequence(floor("least"), floor("most"))))
-    gap = lambda lo, hi: F.greatest(F.lit(0), lo - hi)
-    apart = F.aggregate(
-        F.sequence(F.lit(0), F.lit(4 * width - 1)),
-        F.lit(0),
-        lambda s, k: s
-        + gap(F.col("x.low")[k], F.col("y.high")[k])
-        + gap(F.col("y.low")[k], F.col("x.high")[k]),
-    )
-    whole = gap(F.col("x.least"), F.col("y.most")) + gap(F.col("y.least"), F.col("x.most"))
-    pairs = (
-        left.alias("x")
-        .join(right.alias("y"), "bucket")
-        .where((F.col("x.tile") <= F.col("y.tile")) & (whole <= radius) & (apart <= radius))
-        .select(F.col("x.tile").alias("x"), F.col("y.tile").alias("y"))
-        .distinct()
-    )
-    # A pair goes to where one of its tiles is, either one by turns: one tile travels per pair, and no place gets more than others.
-    turned = F.xxhash64("x", "y") % 2 == 0
-    pairs = pairs.select(F.when(turned, F.col("y")).otherwise(F.col("x")).alias("x"), F.when(turned, F.col("x")).otherwise(F.col("y")).alias("y"))
-    body = tiles.select("tile", "ids", "bits")
-    sides = (
-        pairs.join(body.select(F.col("tile").alias("x"), F.col("ids").alias("ids_x"), F.col("bits").alias("bits_x")), "x")
-        .join(body.select(F.col("tile").alias("y"), F.col("ids").alias("ids_y"), F.col("bits").alias("bits_y")), "y")
-    )
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k in range(batch.num_rows):
-                get = lambda c, k=k: batch[c][k].values.to_numpy()  # noqa: E731, B023
+                (ids, bits, _), (ids_y, bits_y, _) = _sides(batch, k, width)
                 same = batch["x"][k].as_py() == batch["y"][k].as_py()
-                ids, bits = get("ids_x"), get("bits_x")
                 m = 0 if same else len(ids)
                 if not same:
-                    ids, bits = np.concatenate([ids, get("ids_y")]), np.concatenate([bits, get("bits_y")])
-                a, b = _compare(ids, bits.view(np.uint64).reshape(-1, width), m, radius)
+                    ids, bits = np.concatenate([ids, ids_y]), np.concatenate([bits, bits_y])
+                a, b = _compare(ids, bits, m, radius)
                 yield pa.RecordBatch.from_pydict({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return sides.mapInArrow(compare, "a bigint, b bigint")
+    return _pairs_of_tiles(_tiles(rows, width), radius, width).mapInArrow(compare, "a bigint, b bigint")
+
+
+def _apart(one: np.ndarray, other: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(one), len(other)), np.uint8)
+    for w in range(one.shape[1]):
+        out += np.bitwise_count(one[:, w, None] ^ other[None, :, w])
+    return out
+
+
+def _neighbours(x: tuple, y: tuple, same: bool, radius: int) -> dict[str, np.ndarray]:
+    """Candidates of the rows of two tiles, each (ids, bits, sizes), sorted by size: ``a`` with its nearest ``b`` across and with
+    those of the ``HUBS`` of the other side that it is near to. Sizes must allow four fifths of the larger set to be shared."""
+    (ids_x, bits_x, sizes_x), (ids_y, bits_y, sizes_y) = x, y
+    n, m = len(ids_x), len(ids_y)
+    near_x, near_y = np.full(n, 255, np.uint8), np.full(m, 255, np.uint8)
+    who_x, who_y = np.zeros(n, np.int64), np.zeros(m, np.int64)
+    # How near all others are: in a group of edited copies the text they were made from stands out, as copies differ twice as much.
+    central_x, central_y = np.zeros(n, np.int64), np.zeros(m, np.int64)
+    for a in range(0, n, 256):
+        b = min(a + 256, n)
+        lo = np.searchsorted(sizes_y, -(-4 * int(sizes_x[a]) // 5))
+        hi = np.searchsorted(sizes_y, 5 * int(sizes_x[b - 1]) // 4, side="right")
+        if lo >= hi:
+            continue
+        apart = _apart(bits_x[a:b], bits_y[lo:hi])
+        if same:
+            own = np.arange(max(a, lo), min(b, hi))
+            apart[own - a, own - lo] = 255
+        within = apart <= radius
+        close = np.where(within, radius + 1 - apart, 0).astype(np.uint8)
+        central_x[a:b] += close.sum(axis=1, dtype=np.int64)
+        central_y[lo:hi] += close.sum(axis=0, dtype=np.int64)
+        # Of several at one distance the first, so that equal sets come together.
+        at = apart.argmin(axis=1)
+        near_x[a:b], who_x[a:b] = apart[np.arange(b - a), at], at + lo
+        at = apart.argmin(axis=0)
+        closer = apart[at, np.arange(hi - lo)]
+        better = closer < near_y[lo:hi]
+        near_y[lo:hi][better], who_y[lo:hi][better] = closer[better], at[better] + a
+    out = []
+
+    def side(ids: np.ndarray, bits: np.ndarray, near: np.ndarray, who: np.ndarray, others: tuple, central: np.ndarray) -> None:
+        live = np.flatnonzero(near <= radius)
+        out.append((ids[live], others[0][who[live]], near[live], central[who[live]]))
+        hubs = np.argsort(-central, kind="stable")[:HUBS]
+        hubs = hubs[central[hubs] > 0]
+        if len(live) and len(hubs):
+            i, j = np.nonzero(_apart(bits[live], others[1][hubs]) <= radius)
+            far = ids[live][i] != others[0][hubs][j]
+            out.append((ids[live][i][far], others[0][hubs][j][far], np.full(int(far.sum()), 255, np.uint8), central[hubs][j][far]))
+
+    side(ids_x, bits_x, near_x, who_x, y, central_y)
+    if not same:
+        side(ids_y, bits_y, near_y, who_y, x, central_x)
+    a, b, near, central = (np.concatenate([o[k] for o in out]) for k in range(4))
+    # One row a document and tile pair of each kind: its nearest, its most central and its first hub.
+    keep = np.zeros(len(a), bool)
+    for order in (np.lexsort((b, near, a)), np.lexsort((b, -central, a)), np.lexsort((b, near != 255, a))):
+        first = np.r_[True, a[order][1:] != a[order][:-1]] if len(a) else np.empty(0, bool)
+        keep[order[first]] = True
+    return {"a": a[keep], "b": b[keep], "near": near[keep].astype(np.int32), "central": central[keep]}
+
+
+def candidates(rows: DataFrame, radius: int, width: int = 1) -> DataFrame:
+    """``a``, ``b``: at most three candidates ``b`` of each ``id`` among those whose ``bits`` differ in ``radius`` places or fewer and
+    whose ``size`` allows a Jaccard similarity of 0.8."""
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for k in range(batch.num_rows):
+                x, y = _sides(batch, k, width)
+                yield pa.RecordBatch.from_pydict(_neighbours(x, y, batch["x"][k].as_py() == batch["y"][k].as_py(), radius))
+
+    pairs = _pairs_of_tiles(_tiles(rows, width, by_size=True), radius, width, by_size=True)
+    every = save(pairs.mapInArrow(compare, "a bigint, b bigint, near int, central bigint"))
+    best = every.groupBy("a").agg(
+        F.min_by("b", F.struct("near", "b")).alias("nearest"),
+        F.min_by("b", F.struct(-F.col("central"), F.col("b"))).alias("middle"),
+        F.coalesce(F.min(F.when(F.col("near") == 255, F.col("b"))), F.min("b")).alias("first"),
+    )
+    edges = best.select("a", F.explode(F.array("nearest", "middle", "first")).alias("b"))
+    return edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def cluster(docs: DataFrame, words: int = 3, radius: int = 3, seed: int = 42) -> DataFrame:
@@ -216,184 +329,73 @@ def _shingle_set(text: Column, words: int) -> Column:
     return run(text)
 
 
-def alike(sets: list[np.ndarray], share: tuple[int, int] = (4, 5), columns: int = 8192) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of sets whose Jaccard similarity is at least ``share``, exactly, by products of their incidence."""
-    sizes = np.array([len(x) for x in sets], np.int64)
-    owner = np.repeat(np.arange(len(sets)), sizes)
-    _, column, uses = np.unique(np.concatenate([*sets, np.empty(0, np.int64)]), return_inverse=True, return_counts=True)
-    shared = uses > 1
-    column, owner = (np.cumsum(shared) - 1)[column[shared[column]]], owner[shared[column]]
-    both = np.zeros((len(sets), len(sets)), np.float32)
-    for k in range(0, int(shared.sum()), columns):
-        inside = (column >= k) & (column < k + columns)
-        table = np.zeros((len(sets), columns), np.float32)
-        table[owner[inside], column[inside] - k] = 1
-        both += table @ table.T
-    both = both.astype(np.int64)
-    union = sizes[:, None] + sizes[None, :] - both
-    i, j = np.nonzero(share[1] * both >= share[0] * union)
-    return i[i < j], j[i < j]
-
-
-def _verified(members: DataFrame) -> DataFrame:
-    """Links between members (``root``, ``id``, ``shingles``) of a candidate group that are alike as whole texts.
-
-    A group is dealt out in blocks of bounded size and compared block by block; each pair of blocks returns a forest.
-    """
-    sizes = members.groupBy("root").agg(F.ceil(F.sum(F.size("shingles") + 1) / BLOCK_SHINGLES).cast("int").alias("n"))
-    block = F.pmod(F.xxhash64("id"), F.col("n")).cast("int")
-    dealt = (
-        members.join(sizes, "root")
-        .withColumn("block", block)
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
-        .select("root", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "id", "shingles")
-    )
-    keys = ["root", "x", "y"]
-    dealt = dealt.repartition(shuffle_width(members.sparkSession), *keys).sortWithinPartitions(*keys, "id")
-
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, ids, sets = None, [], []
-
-        def links() -> pa.RecordBatch:
-            i, j = alike(sets)
-            root = local_components(len(ids), i, j)
-            hung = np.flatnonzero(root != np.arange(len(ids)))
-            names = np.array(ids, np.int64)
-            return pa.RecordBatch.from_pydict({"a": pa.array(names[hung]), "b": pa.array(names[root[hung]])})
-
-        for batch in batches:
-            for *now, one, shingles in zip(*(batch[c].to_pylist() for c in (*keys, "id")), batch["shingles"], strict=True):
-                if now != key:
-                    if len(ids) > 1:
-                        yield links()
-                    key, ids, sets = now, [], []
-                if not ids or ids[-1] != one:  # a repeated row stands beside its first
-                    ids.append(one)
-                    sets.append(shingles.values.to_numpy().copy())
-        if len(ids) > 1:
-            yield links()
-
-    return dealt.mapInArrow(compare, "a bigint, b bigint")
-
-
-def _common(texts: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted hashes, and counts, of the shingles that occur in several texts of a sample."""
-    every = max(1, texts.count() // SAMPLE)
-    some = texts.where(F.pmod(F.xxhash64("text"), F.lit(every)) == 0).select("text").dropDuplicates()
-    uses = some.select(F.explode(_shingle_set(F.col("text"), words)).alias("h")).groupBy("h").agg(F.count("*").alias("n"))
-    table = uses.where("n > 1").toArrow()
-    h, n = table["h"].to_numpy().view(np.uint64), table["n"].to_numpy()
-    order = np.argsort(h)
-    return h[order], n[order]
-
-
-def _heads(text: Column, words: int, common: Callable[[], tuple[np.ndarray, np.ndarray]]) -> Column:
-    """``size`` of the set of shingles, and ``h``: so many of its rarest that two sets alike share one at least.
-
-    Sets with a Jaccard similarity of 0.8 have at least 0.8 of the larger set in common, so less than what is left of
-    either can miss the other. This holds in any one order of all shingles; rare ones first make few chance meetings.
-    """
+def set_fingerprint(text: Column, words: int = 5, width: int = 2) -> Column:
+    """``size`` of the set of shingles, each counted once, and its SimHash in ``width`` times 64 ``bits``."""
 
-    @F.arrow_udf("struct<size: bigint, h: array<bigint>>")
+    @F.arrow_udf("struct<size: int, bits: array<bigint>>")
     def run(texts: pa.Array) -> pa.Array:
-        known, uses = common()
-        sizes, each = [], []
+        sizes, out = [], []
         for x in texts.cast(pa.large_binary()):
-            one = np.unique(shingle_hashes(x.as_py() or b"", words, 0))
-            if len(known) and len(one):
-                at = np.minimum(np.searchsorted(known, one), len(known) - 1)
-                one = one[np.argsort(np.where(known[at] == one, uses[at], 0), kind="stable")]
-            sizes.append(len(one))
-            each.append(one[: len(one) - _beyond(len(one))].view(np.int64))
-        ends = np.cumsum([0, *map(len, each)], dtype=np.int32)
-        heads = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*each, np.empty(0, np.int64)])))
-        return pa.StructArray.from_arrays([pa.array(sizes, pa.int64()), heads], names=["size", "h"])
+            h = np.unique(shingle_hashes(x.as_py() or b"", words, 0))
+            sizes.append(len(h))
+            for _ in range(width):
+                out.append(majority(h))
+                h = _mixed(h)
+        bits = pa.ListArray.from_arrays(pa.array(np.arange(0, len(out) + 1, width, dtype=np.int32)), pa.array(np.array(out, np.uint64).view(np.int64)))
+        return pa.StructArray.from_arrays([pa.array(sizes, pa.int32()), bits], names=["size", "bits"])
 
     return run(text)
 
 
-def _beyond(size: np.ndarray | int) -> np.ndarray | int:
-    """How many shingles of a set of ``size`` are not in its head."""
-    return np.maximum((4 * size + 4) // 5 - 1, 0)
-
-
-def _meetings(h: np.ndarray, ids: np.ndarray, root: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """Pairs of different roots in the same shingle's head whose sizes allow a similarity of 0.8; rows by ``h``, ``size``."""
-    first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-    mixed = np.minimum.reduceat(root, first) != np.maximum.reduceat(root, first)
-    inside = np.repeat(mixed, np.diff(np.r_[first, len(h)]))
-    h, ids, root, size = h[inside], ids[inside], root[inside], size[inside]
-    at, step = np.arange(len(h)), 0
-    while len(at):
-        step += 1
-        at = at[at + step < len(h)]
-        at = at[(h[at] == h[at + step]) & (5 * size[at] >= 4 * size[at + step])]
-        x = at[root[at] != root[at + step]]
-        y = x + step
-        need = (4 * (size[x] + size[y]) + 8) // 9 - _beyond(np.maximum(size[x], size[y]))
-        a, b = np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])
-        yield pa.RecordBatch.from_pydict({"a": pa.array(a), "b": pa.array(b), "need": pa.array(need)})
-
-
-def far_links(heads: DataFrame) -> DataFrame:
-    """``a``, ``b``: every pair of different ``root`` that can be alike, by ``id``, ``root``, ``heads``; some that aren't.
+def alike(edges: DataFrame, sets: DataFrame) -> DataFrame:
+    """The ``edges`` (``a``, ``b``) whose ``sets`` (``id``, ``shingles``) have a Jaccard similarity of 0.8 or more, exactly.
 
-    A pair alike has as many shingles in both heads as its sizes leave no room for beyond them; pairs with fewer are dropped.
+    The middle of a large group is in an edge of every member; its edges are dealt to several places and its set is copied there.
     """
-    flat = heads.select(F.explode("heads.h").alias("h"), "id", "root", F.col("heads.size").alias("size"))
-    flat = flat.repartition(shuffle_width(heads.sparkSession), "h").sortWithinPartitions("h", "size")
-
-    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.empty(0, np.int64)] * 4
-        for batch in batches:
-            if batch.num_rows:
-                now = [np.concatenate([x, batch[c].to_numpy()]) for x, c in zip(held, ("h", "id", "root", "size"), strict=True)]
-                cut = np.searchsorted(now[0], now[0][-1])  # the last shingle may go on in the next batch
-                if cut:
-                    yield from _meetings(*(x[:cut] for x in now))
-                held = [x[cut:] for x in now]
-        if len(held[0]):
-            yield from _meetings(*held)
-
-    met = flat.mapInArrow(meet, "a bigint, b bigint, need bigint")
-    return met.groupBy("a", "b").agg(F.count("*").alias("n"), F.first("need").alias("need")).where("n >= need").select("a", "b")
-
-
-def keep_one(docs: DataFrame, words: int = 3, radius: int = 28, width: int = 2) -> DataFrame:
+    uses = edges.select(F.explode(F.array("a", "b")).alias("id")).groupBy("id").agg(F.count("*").alias("n"))
+    sets = sets.join(uses, "id").withColumn("places", F.ceil(F.col("n") / EDGES_A_TASK).cast("int"))
+    hot = save(uses.where(F.col("n") > EDGES_A_TASK).select("id", F.ceil(F.col("n") / EDGES_A_TASK).cast("int").alias("places")))
+    copied = sets.select("id", "shingles", F.explode(F.sequence(F.lit(0), F.col("places") - 1)).alias("place"))
+    rows = edges
+    for c in ("a", "b"):
+        spread = rows.join(hot.select(F.col("id").alias(c), "places"), c, "left")
+        place = F.pmod(F.xxhash64("a", "b"), F.coalesce("places", F.lit(1))).cast("int")
+        own = copied.select(F.col("id").alias(c), F.col("place").alias(f"place_{c}"), F.col("shingles").alias(f"set_{c}"))
+        rows = spread.withColumn(f"place_{c}", place).drop("places").join(own, [c, f"place_{c}"])
+    both = F.size(F.array_intersect("set_a", "set_b"))
+    return rows.where(9 * both >= 4 * (F.size("set_a") + F.size("set_b"))).select("a", "b")
+
+
+def keep_one(docs: DataFrame, words: int = 5, radius: int = 32, width: int = 2) -> DataFrame:
     """``docs`` with one document, that of the least doc_id, of each group of near copies.
 
     Exact copies are joined by digest. Texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more are
-    near copies, and so is what they connect. Candidates are first the texts whose 128-bit fingerprints lie within the
-    radius; then, among what those leave apart, all texts that share enough of their rarest shingles (:func:`far_links`).
-    The second finds every pair alike, at any distance of fingerprints; the first leaves it little to do.
+    near copies, and so is what they connect. Candidates have fingerprints of those sets within the radius (:func:`candidates`) and
+    are compared as whole texts (:func:`alike`), so nothing is removed that isn't alike. Sets at 0.8 differ in about 19 of 128 bits with a
+    standard deviation of 4, so about one pair in a thousand at the very threshold lies beyond 32; tests measure what is found.
     Rows equal in doc_id and text are one document; texts that share a doc_id are documents of their own, judged apart.
     """
     same = F.coalesce(digest(F.col("text")), F.lit(b""))
     texts = documents(docs, "doc_id", "text").where("doc_id is not null").withColumn("same", same)
-    common = shipped(docs.sparkSession, _common(texts, 5))
-    prints = save(
-        texts.select("doc_id", "same", fingerprint(F.col("text"), words, 42, width).alias("bits"), _heads(F.col("text"), 5, common).alias("heads"))
-    )
-    once = prints.groupBy("same").agg(F.min("doc_id").alias("doc_id"), F.first("bits").alias("bits"))
+    prints = save(texts.select("doc_id", "same", set_fingerprint(F.col("text"), words, width).alias("f")).select("doc_id", "same", "f.*"))
+    once = prints.groupBy("same").agg(F.min("doc_id").alias("doc_id"), F.first("bits").alias("bits"), F.first("size").alias("size"))
     reps = save(ranked(once, "doc_id", "same", name="id"))  # a doc_id may stand for several texts, its rank for one
     named = reps.select("id", F.col("doc_id").alias("_id"), F.col("same").alias("_same"))
     own = (F.col("doc_id") == F.col("_id")) & (F.col("same") == F.col("_same"))
-
-    def alike_in(candidates: DataFrame) -> DataFrame:
-        groups = save(components(candidates).withColumnRenamed("node", "id").join(named, "id"))
-        members = texts.join(groups, own).select("root", "id", _shingle_set(F.col("text"), 5).alias("shingles"))
-        return save(_verified(save(members)))
-
-    near = alike_in(near_links(reps.select("id", "bits"), radius, width))
-    found = components(near).select(F.col("node").alias("id"), "root")
-    placed = named.join(found, "id", "left").withColumn("root", F.coalesce("root", "id"))
-    heads = prints.join(placed, own).select("id", "root", "heads")
-    links = components(near.union(alike_in(far_links(heads))))
+    edges = save(candidates(reps.select("id", "bits", "size"), radius, width))
+    asked = save(named.join(edges.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi"))
+    repeated = prints.count() != prints.select("doc_id", "same").distinct().count()
+    members = texts.join(asked, own).select("id", "text")
+    members = members.dropDuplicates(["id"]) if repeated else members
+    sets = save(members.select("id", _shingle_set(F.col("text"), words).alias("shingles")))
+    links = components(save(alike(edges, sets)))
     losers = links.where("node <> root").join(named, F.col("node") == F.col("id")).select("_id", "_same")
     copies = prints.join(named, F.col("same") == F.col("_same")).where("doc_id <> _id").select(F.col("doc_id").alias("_id"), "_same")
     gone = save(losers.union(copies).distinct())
-    kept = docs.join(gone, (F.col("doc_id") == F.col("_id")) & (same == F.col("_same")), "left_anti")
-    if prints.count() != prints.select("doc_id", "same").distinct().count():
-        first = kept.where("doc_id is not null").withColumn("_same", same).dropDuplicates(["doc_id", "_same"]).drop("_same")
-        return first.unionByName(kept.where("doc_id is null"))
-    return kept
+    rows = packed(docs).withColumn("same", F.coalesce(digest(F.col("row.text")), F.lit(b"")))
+    kept = rows.join(gone, (F.col("row.doc_id") == F.col("_id")) & (F.col("same") == F.col("_same")), "left_anti")
+    if repeated:
+        kept = kept.withColumn("doc_id", F.col("row.doc_id"))
+        first = kept.where("doc_id is not null").dropDuplicates(["doc_id", "same"])
+        kept = first.unionByName(kept.where("doc_id is null"))
+    return unpacked(kept, docs.columns)
