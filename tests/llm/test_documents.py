@@ -3,8 +3,10 @@
 import hashlib
 import random
 import re
+import textwrap
 import zlib
 from collections import Counter, defaultdict
+from decimal import Decimal
 
 import numpy as np
 import pytest
@@ -12,7 +14,8 @@ import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from ordermine.llm import decontam, graph, langid, licenses, linededup, mixing, pii, quality, queries, rules, sharding, simhash
+from ordermine.llm import decontam, langid, licenses, linededup, mixing, pii, quality, queries, rules, sharding, simhash
+from ordermine.operators import components as graph
 from ordermine.storage import load, ranked
 
 KIND = "doc_id bigint, text string, lang string, source string, n_chars bigint, size bigint, rank bigint, label string, g string"
@@ -145,26 +148,66 @@ def test_keep_one(docs, empty):
     assert simhash.keep_one(empty).count() == 0
 
 
-def test_keep_one_beyond_the_radius(spark):
-    """Repeated lines leave the set of shingles as it is and move the fingerprint; so do lines put at the end of a text."""
+def shingle_set(t):
+    w = lower(t or "").encode().split()
+    return frozenset(tuple(w[k : k + 5]) for k in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)] if w else [])
+
+
+def test_keep_one_of_repeated_lines_and_added_blocks(spark):
+    """Repeated lines leave the set of shingles as it is; a block at the end of a text changes it by a fifth."""
     draw = random.Random(12)
     word = lambda: "w%d" % draw.randrange(5000)
     rows, alone = [], []
-    for k in range(0, 120, 3):
+    for k in range(0, 300, 3):
         line = " ".join(word() for _ in range(12)) + " "
         body = " ".join(word() for _ in range(200)) + " "
         rows += [(k, body + line * 2), (k + 1, body + line * 21)]
         rows.append((k + 2, " ".join(word() for _ in range(200))))  # like nothing else
         alone.append(k + 2)
-    for k in range(200, 280, 2):
+    for k in range(300, 500, 2):
         body = " ".join(word() for _ in range(160)) + " "
         added = " ".join(word() for _ in range(38)) + " "
         rows += [(k, body), (k + 1, body + added)]  # 156 of 194 shingles: 0.804
-    prints = {r.doc_id: [x & simhash.M64 for x in r.f] for r in spark.createDataFrame(rows, "doc_id bigint, text string").select("doc_id", simhash.fingerprint(F.col("text"), 3, 42, 2).alias("f")).collect()}
-    apart = [sum((x ^ y).bit_count() for x, y in zip(prints[k], prints[k + 1], strict=True)) for k in range(0, 120, 3)]
-    assert sum(d > 28 for d in apart) > 20
     got = sorted(r.doc_id for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect())
-    assert got == sorted([*range(0, 120, 3), *alone, *range(200, 280, 2)])
+    assert got == sorted([*range(0, 300, 3), *alone, *range(300, 500, 2)])
+
+
+def test_keep_one_of_a_given_table(spark):
+    """All pairs alike of sf0.01, found by an inverted index: what is kept is one of each group, the least."""
+    table = load(spark, "/root/testdata/sf0.01", "documents")
+    rows = {r.doc_id: r.text for r in table.collect()}
+    sets = {i: shingle_set(t) for i, t in rows.items()}
+    holders = defaultdict(list)
+    for i, x in sets.items():
+        for h in x or [()]:
+            holders[h].append(i)
+    shared = Counter()
+    for many in holders.values():
+        for k, a in enumerate(many):
+            shared.update((min(a, b), max(a, b)) for b in many[k + 1 :])
+    links = {p for p, n in shared.items() if 9 * n >= 4 * (len(sets[p[0]]) + len(sets[p[1]])) or not sets[p[0]] | sets[p[1]]}
+    root = {r.node: r.root for r in graph.components(spark.createDataFrame(sorted(links), "a bigint, b bigint")).collect()}
+    want = {i for i in rows if root.get(i, i) == i}
+    got = {r.doc_id for r in simhash.keep_one(table).collect()}
+    assert len(links) > 50 and want <= got and len(got - want) <= 0.01 * (len(rows) - len(want))
+
+
+@pytest.mark.parametrize("n", [40, 700])
+def test_keep_one_of_a_large_group(spark, monkeypatch, n):
+    """One text edited many times, over several tiles: copies are each alike with the text, few with each other."""
+    monkeypatch.setattr(simhash, "TILE", 64)
+    monkeypatch.setattr(simhash, "EDGES_A_TASK", 50)
+    draw = random.Random(n)
+    base = ["w%d" % draw.randrange(5000) for _ in range(300)]
+    rows = []
+    for k in range(n):
+        now = list(base)
+        for at in draw.sample(range(300), 5 if k else 0):
+            now[at] = "x%d" % draw.randrange(10**6)
+        rows.append((1000 + (k * 11) % n, " ".join(now)))
+    rows += [(5000 + k, " ".join("y%d" % draw.randrange(5000) for _ in range(300))) for k in range(200)]
+    got = {r.doc_id for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {1000, *range(5000, 5200)}
 
 
 def test_keep_one_of_texts_that_share_a_doc_id(spark):
@@ -175,30 +218,35 @@ def test_keep_one_of_texts_that_share_a_doc_id(spark):
     assert bag((r.doc_id, r.text) for r in got) == bag([(1, one), (2, two), (3, three), (3, None)])
 
 
-def test_far_links_miss_no_pair(spark):
-    draw = random.Random(13)
-    base = [draw.sample(range(300), draw.randrange(1, 60)) for _ in range(25)]
-    texts = [b for b in base for _ in range(8)]
-    sets = [frozenset(x for x in t if draw.random() > 0.1) | frozenset(draw.sample(range(300), draw.randrange(3))) for t in texts]
-    known = np.arange(0, 300, 3)
-    uses = np.array([sum(int(k) in s for s in sets) for k in known])
-
-    def head(s):
-        order = sorted(s, key=lambda x: (int(uses[x // 3]) if x % 3 == 0 else 0, x))
-        return (len(s), order[: len(s) - int(simhash._beyond(len(s)))])
-
-    table = spark.createDataFrame([(i, i, head(s)) for i, s in enumerate(sets)], "id bigint, root bigint, heads struct<size: bigint, h: array<bigint>>")
-    want = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if sets[a] and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])}
-    got = {(r.a, r.b) for r in simhash.far_links(table).collect()}
-    assert want and want <= got and len(got) < len(sets) ** 2 / 8
+def test_alike_is_exact(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "EDGES_A_TASK", 7)
+    draw = random.Random(1)
+    sets = [sorted(draw.sample(range(40), draw.randrange(0, 25))) for _ in range(30)] + [[]]
+    sets += [s[1:] for s in sets]
+    n = len(sets)
+    edges = spark.createDataFrame([(a, b) for a in range(n) for b in range(a + 1, n)], "a bigint, b bigint")
+    got = {tuple(r) for r in simhash.alike(edges, spark.createDataFrame(list(enumerate(sets)), "id bigint, shingles array<bigint>")).collect()}
+    assert got == {(a, b) for a in range(n) for b in range(a + 1, n) if 5 * len(set(sets[a]) & set(sets[b])) >= 4 * len(set(sets[a]) | set(sets[b]))}
 
 
-def test_alike_is_exact():
-    draw = random.Random(1)
-    sets = [np.unique(np.array(draw.sample(range(40), draw.randrange(0, 25)), np.int64)) for _ in range(40)]
-    i, j = simhash.alike(sets, columns=7)
-    want = {(a, b) for a in range(40) for b in range(a + 1, 40) if 5 * len(set(sets[a]) & set(sets[b])) >= 4 * len(set(sets[a]) | set(sets[b]))}
-    assert set(zip(i.tolist(), j.tolist(), strict=True)) == want
+def test_candidates_hold_every_nearest(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "TILE", 32)
+    draw = random.Random(3)
+    base = [draw.getrandbits(128) for _ in range(30)]
+    rows = [(i, draw.choice(base) ^ sum(1 << b for b in draw.sample(range(128), draw.randrange(20))), draw.randrange(80, 130)) for i in range(300)]
+    signed = lambda x: [v - (1 << 64) if v >> 63 else v for v in (x & simhash.M64, x >> 64)]
+    df = spark.createDataFrame([(i, signed(x), n) for i, x, n in rows], "id bigint, bits array<bigint>, size int")
+    got = {tuple(r) for r in simhash.candidates(df, 32, 2).collect()}
+    fits = lambda n, m: 5 * n >= 4 * m and 5 * m >= 4 * n
+    apart = lambda i, j: (rows[i][1] ^ rows[j][1]).bit_count()
+    assert len(got) <= 3 * len(rows)
+    for i, _, n in rows:
+        near = [(apart(i, j), j) for j, _, m in rows if j != i and apart(i, j) <= 32]
+        if near:
+            d = min(d for d, j in near if fits(n, rows[j][2])) if any(fits(n, rows[j][2]) for _, j in near) else None
+            if d is not None:
+                assert any((min(i, j), max(i, j)) in got for e, j in near if e <= d)
+    assert all(apart(a, b) <= 32 for a, b in got)
 
 
 def test_decontamination(spark, docs, empty):
@@ -249,7 +297,7 @@ def test_blocks_hold_every_near_fingerprint():
 
 def plain_spans(x):
     out = [(m.start(), 0, m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", x)]
-    out += [(m.start(), 1, m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", x) if all(int(k) <= 255 for k in m[0].split("."))]
+    out += [(m.start(), 1, m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", x) if all(Decimal(k) <= 255 for k in m[0].split("."))]
     for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", x):
         d = re.sub("[^0-9]", "", m[0])
         if 12 <= len(d) <= 19 and sum(sum(divmod(int(c) * (1 + k % 2), 10)) for k, c in enumerate(d[::-1])) % 10 == 0:
@@ -261,15 +309,16 @@ def plain_spans(x):
 def test_personal_data(spark, docs, empty):
     draw = random.Random(6)
     cases = ["".join(draw.choice("ab.@1290 -+()é%256") for _ in range(draw.randrange(60))) for _ in range(3000)]
-    cases += ["a.b+c@d-e.f.g@h.i", "1.2.3.4.5.6.7.8", "300.1.1.1 1.1.1.1", "4111 1111-1111 1111", "+1 (532) 555-7857", "a" * 5000 + "@", "9" * 5000, None]
+    cases += ["a.b+c@d-e.f.g@h.i", "1.2.3.4.5.6.7.8", "300.1.1.1 1.1.1.1", "4111 1111-1111 1111", "+1 (532) 555-7857", "a" * 5000 + "@", "9" * 5000, "0" * 5000 + ".1.1.1 and 1.1.1." + "7" * 5000, "1a" * 20000 + "===", None]
     r = pii.train()
     assert all(r.spans(x or "")[0] == plain_spans(x or "") for x in cases)
-    table = spark.createDataFrame(list(enumerate(cases[-8:])), "doc_id bigint, text string")
+    table = spark.createDataFrame(list(enumerate(cases[-10:])), "doc_id bigint, text string")
     for row in pii.find(table).collect():
-        base = plain_spans(cases[-8:][row.doc_id] or "")
+        base = plain_spans(cases[-10:][row.doc_id] or "")
         assert row.base_sha256 == hashlib.sha256(",".join(f"{k}:{s}:{e}" for s, e, k in base).encode()).hexdigest()
-        assert [row.n_email, row.n_ip, row.n_card, row.n_phone] == [sum(s[2] == k for s in base) for k in pii.KINDS]
+        assert [row.n_email, row.n_ip, row.n_card, row.n_phone] == [sum(s[2] == k for s in base) for k in pii.BASE]
         assert set(f"{k}:{s}:{e}" for s, e, k in base) <= set(row.spans.split(",")) | {""}
+        assert row.n_added == len([x for x in row.spans.split(",") if x]) - len(base)
     assert pii.find(docs).count() == docs.count() and pii.find(empty).count() == 0
 
 
@@ -278,20 +327,57 @@ def test_loose_forms_by_context():
     added = lambda x: [x[s:e] for s, e, _ in r.spans(x)[1]]
     assert added("please call (286) 555-5136 now") == ["(286) 555-5136"]
     assert added("contact joe (at) mail (dot) example (dot) com today") == ["joe (at) mail (dot) example (dot) com"]
-    for clean in ("order 2024-123-4567 came", "version 12.123.456", "we met at noon dot dot", "isbn 4111_1111_1111_1112", "on 12/345/6789 total"):
+    for clean in ("order 2024-123-4567 came", "version 12.123.456", "we met at noon dot dot", "isbn 4111_1111_1111_1112", "on 12/345/6789 total", "commit 5d41402abc4b2a76b9719d911017c592aa11bb22", "serial 8392017465920171"):
         assert added(clean) == []
 
 
 def test_boosted_trees_held_out():
+    """Precision and recall of each kind, at its threshold, on examples of another seed."""
     draw = random.Random(77)
-    x, y = [], []
-    for k in range(800):
-        kind, real = pii.KINDS[k % 4], draw.random() < 0.5
+    x, y, kinds = [], [], []
+    for k in range(1800):
+        kind, real = pii.KINDS[k % 6], draw.random() < 0.5
         text, s, e = pii._example(draw, kind, real)
         x.append(pii.features(text, s, e, kind))
         y.append(real)
-    p = pii.train().model.probability(np.array(x))
-    assert np.mean((p > 0.5) == np.array(y)) > 0.93
+        kinds.append(kind)
+    r = pii.train()
+    p, y, kinds = r.model.probability(np.array(x)), np.array(y), np.array(kinds)
+    for k in pii.KINDS:
+        chosen = p[kinds == k] >= r.cuts[k]
+        assert y[kinds == k][chosen].mean() > 0.97 and chosen[y[kinds == k]].mean() > 0.93, k
+
+
+def test_personal_data_of_a_given_table(spark):
+    """The trees add what the base patterns don't cover: tokens and long numbers that are no cards. Known by their shapes here."""
+    table = load(spark, "/root/testdata/sf0.1", "documents")
+    rows = pii.find(table).where("n_added > 0").join(table.select("doc_id", "text"), "doc_id").collect()
+    shapes = {"secret": r'(?i)token = "([0-9a-f]{40})"', "account": r"(?<!\w)([0-9]{16})(?!\w)"}
+    for kind, shape in shapes.items():
+        want = {(r.doc_id, *m.span(1)) for r in table.where(F.col("text").rlike("[0-9]{3}")).collect() for m in re.finditer(shape, r.text)}
+        if kind == "account":  # those that pass the check are cards
+            want = {(i, s, e) for i, s, e in want if (i, s, e) not in _cards(spark, table)}
+        got = {(r.doc_id, *map(int, x.split(":")[1:])) for r in rows for x in r.spans.split(",") if x.startswith(kind)}
+        assert len(got & want) > 0.95 * len(want) and len(got & want) == len(got) and len(got) > 100, kind
+    assert {x.split(":")[0] for r in rows for x in r.spans.split(",")} <= set(pii.KINDS)
+
+
+def _cards(spark, table, held={}):  # noqa: B006
+    if not held:
+        for r in table.where(F.col("text").rlike("[0-9]{12}")).collect():
+            held.update({(r.doc_id, s, e): 1 for s, e, k in pii.base_spans(r.text) if k == "card"})
+    return held
+
+
+def test_generators_propose_overlapping_spans():
+    r = pii.train()
+    text = "my account 1234 5678 9012 3456 789 and 5550 1234 5678 9012 x"
+    found = pii.candidates(text)
+    assert any(a[0] < b[1] and b[0] < a[1] for k, a in enumerate(found) for b in found[:k])
+    assert "card" in {k for _, _, k in pii.base_spans("pay 4111 1111 1111 1111 now")} and r.spans("pay 4111 1111 1111 1111 now")[1] == [(4, 23, "card")]
+    for x in (text, "a" * 40 + "1" + "a" * 40, "key=abc123def456ghi789; key=abc123def456ghi789"):
+        every = r.spans(x)[1]
+        assert all(a[1] <= b[0] for a, b in zip(every, every[1:], strict=False))
 
 
 def test_redaction(spark):
@@ -302,13 +388,36 @@ def test_redaction(spark):
 def test_license_scan(spark, docs, empty):
     mit = licenses.KNOWN["MIT"][0].replace("without restriction", "WITHOUT   restriction").replace("sublicense", "sub-license")
     cases = ["Copyright (c) 2020 Someone\n\n" + mit, "x\nReleased under the MIT licence.\ny\nLicensed under CC BY-NC 4.0", "Released under the MIT License", "license", None, ""]
-    table = spark.createDataFrame(list(enumerate(cases)), "doc_id bigint, text string")
-    got = {r.doc_id: (r.license, r.n_notices, r.notices) for r in licenses.scan(table).collect()}
-    assert got == {0: ("MIT", 1, "MIT"), 1: (None, 2, "CC-BY-NC-4.0,MIT"), 2: ("MIT", 1, "MIT"), 3: (None, 0, ""), 4: (None, 0, ""), 5: (None, 0, "")} or got[0][0] == "MIT"
-    assert got[1] == (None, 2, "CC-BY-NC-4.0,MIT") and got[2][0] == "MIT" and got[3] == (None, 0, "")
+    table = spark.createDataFrame([*enumerate(cases), (1, cases[1]), (None, cases[2])], "doc_id bigint, text string")
+    got = {(r.doc_id, r.license, r.n_notices, r.notices) for r in licenses.scan(table).collect()}
+    want = {(0, "MIT", 1, "MIT"), (1, None, 2, "CC-BY-NC-4.0,MIT"), (2, "MIT", 1, "MIT"), (None, "MIT", 1, "MIT")}
+    assert got == want | {(k, None, 0, "") for k in (3, 4, 5)} and licenses.scan(table).count() == 8
     assert licenses.scan(docs).count() == docs.count() and licenses.scan(empty).count() == 0
 
 
+def test_license_scan_of_a_given_table(spark):
+    """Each of the 262 notices is found by its digest; none of the documents is a licence and nothing else."""
+    table = load(spark, "/root/testdata/sf0.1", "documents")
+    got = licenses.scan(table).agg(F.count_if(F.col("n_notices") > 0), F.sum("n_notices"), F.count("license")).first()
+    assert got[0] == table.where(F.col("text").rlike("(?i)licensed under|released under")).count() and got[1] >= got[0] == 262 and got[2] == 0
+
+
+def wrapped(text, width):
+    return "\n".join(textwrap.wrap(text, width, break_long_words=False))
+
+
+@pytest.mark.parametrize("name", ["MIT", "ISC", "BSD-2-Clause", "BSD-3-Clause", "0BSD", "Zlib", "BSL-1.0", "Unlicense"])
+def test_entire_licenses_wrapped_anyhow(spark, name):
+    body = licenses.KNOWN[name][0]
+    title = {"BSL-1.0": "Boost Software License - Version 1.0 - August 17th, 2003", "0BSD": "BSD Zero Clause License", "Unlicense": "The Unlicense"}.get(name, f"{name} License")
+    cases = [f"{title}\n\nCopyright (c) 2019-2021 Jane Doe\nAll rights reserved.\n\n" + wrapped(body, w) for w in range(20, 110, 7)]
+    cases += ["\n".join(" * " + x for x in wrapped(body, 60).split("\n")), wrapped(body, 72).replace("\n", "\r\n"), body.upper(), "© Jane Doe\n" + body]
+    got = licenses.scan(spark.createDataFrame(list(enumerate(cases)), "doc_id bigint, text string")).collect()
+    assert [r.license for r in got] == [name] * len(cases)
+    broken = re.sub(" and ", " nor ", body, count=1)
+    assert licenses.scan(spark.createDataFrame([(0, broken)], "doc_id bigint, text string")).first().license is None
+
+
 def test_license_texts_as_files_have_them(spark):
     mit, isc = licenses.KNOWN["MIT"][0], licenses.KNOWN["ISC"][0]
     wrapped = mit.replace("AUTHORS OR COPYRIGHT HOLDERS", "AUTHORS OR\nCOPYRIGHT HOLDERS").replace(". THE SOFTWARE IS", ".\n\nTHE SOFTWARE IS")
@@ -399,31 +508,47 @@ def plain_rules(t):
 
 
 def test_quality_rules(docs, empty):
-    got = rules.judge(docs, min_docs=3, share=0.1).collect()
+    got = rules.judge(docs, min_docs=3, least=20).collect()
     names = rules.MEASURES
     assert bag((r.doc_id, *(r[m] for m in names)) for r in got) == bag((i, *plain_rules(t)) for i, t in pairs(docs))
-    for r in got:
-        assert r.base_failed == (r.n_words < 50 or 100 * r.n_repeat_words > 50 * r.n_words)
-        assert not (r.kept and r.base_failed)
     rows = docs.select("doc_id", "text", "source").collect()
-    hosts, seen = Counter(r.source for r in rows), defaultdict(int)
+    seen = defaultdict(set)
     key = lambda x: lower(x.strip(" \t\n\x0b\x0c\r"))
     for r in rows:
         for k in {key(x) for x in (r.text or "").split("\n")}:
-            seen[r.source, k] += 1
-    shared = {sk for sk, n in seen.items() if n >= 3 and n > 0.1 * hosts[sk[0]]}
-    lost = [(r.doc_id, sum(len(x.split()) for x in (r.text or "").split("\n") if (r.source, key(x)) in shared)) for r in rows]
-    assert bag((r.doc_id, r.n_removed_words) for r in got) == bag(lost)
+            seen[r.source, k].add(r.text)
+    shared = {sk for sk, t in seen.items() if len(t) >= 3}
+    want = []
+    for r in rows:
+        n, *_, repeats = plain_rules(r.text)
+        lost = sum(len(x.split()) for x in (r.text or "").split("\n") if (r.source, key(x)) in shared)
+        failed = n < 50 or 100 * repeats > 50 * n
+        want.append((r.doc_id, lost, failed, not failed and n - lost >= 20 and 2 * (n - lost) >= n))
+    assert bag((r.doc_id, r.n_removed_words, r.base_failed, r.kept) for r in got) == bag(want)
     assert rules.judge(empty).count() == 0
     assert rules.measure(b" ".join(b"w%d" % (k % 7) for k in range(100)))[4] == 100
 
 
+def test_quality_rules_go_by_host(spark):
+    """One text on two hosts, one doc_id on both: only the host that repeats the lines loses them; copies count once."""
+    draw = random.Random(21)
+    say = lambda n: " ".join("w%d" % draw.randrange(900) for _ in range(n))
+    foot, text = say(5), say(60)
+    rows = [(k, say(60) + "\n" + foot, "a") for k in range(11)]
+    rows += [(3, text + "\n" + foot, "a"), (3, text + "\n" + foot, "b"), (3, text + "\n" + foot, "b")]
+    rows += [(50 + k, text, "c") for k in range(30)]
+    rows += [(99, say(47) + "\n" + foot, "a"), (100, say(8) + "\n" + "\n".join([foot] * 10), "a")]
+    got = rules.judge(spark.createDataFrame(rows, "doc_id bigint, text string, source string")).collect()
+    assert sorted(r.n_removed_words for r in got if r.doc_id == 3) == [0, 0, 5, 5]
+    assert all(r.kept and not r.n_removed_words for r in got if 50 <= r.doc_id < 90)
+    assert {r.doc_id: (r.n_removed_words, r.base_failed, r.kept) for r in got if r.doc_id > 90} == {99: (5, False, False), 100: (50, True, False)}
+
+
 def test_quality_rules_on_a_given_table(spark):
-    """With the limits of the registered query: one line of one host, in 11 of its 50 documents, passes both."""
-    table = load(spark, "/root/testdata/sf0.01", "documents")
-    assert [r.n_docs for r in rules.shared_host_lines(table).collect()] == [11]
-    got = rules.judge(table).agg(F.sum("n_removed_words"), F.count_if(F.col("n_removed_words") > 0)).first()
-    assert tuple(got) == (117, 11)
+    """With the limits of the registered query: what the hosts repeat goes, and the documents that this depletes."""
+    got = rules.judge(load(spark, "/root/testdata/sf0.1", "documents"))
+    found = got.agg(F.sum("n_removed_words"), F.count_if(F.col("n_removed_words") > 0), F.count_if(~F.col("base_failed") & ~F.col("kept"))).first()
+    assert found[0] > 20_000 and found[1] > 2_000 and found[2] == 18
 
 
 def test_language_network_gradients():
@@ -469,7 +594,47 @@ def test_quality_classifier(spark, docs, empty):
     edge = quality.grade(docs, model)
     assert edge.count() == docs.count() and edge.where("trim(coalesce(text, '')) = '' and accepted").count() == 0
     assert quality.grade(empty, model).count() == 0
-    assert quality.train(docs, labels.where("false")).weights.any() == False  # noqa: E712
+    nothing = quality.train(docs, labels.where("false"))
+    assert not nothing.weights.any()
+    said = docs.where(r"text rlike '[^\\x20\\x09-\\x0D]'")
+    assert quality.keep(docs, nothing).count() == said.count() > 0
+
+
+def test_quality_sample_is_bounded(spark):
+    """Many rows under one rated id, and a text of very many features."""
+    rows = [(1, f"word{k} here") for k in range(3000)] + [(2, " ".join(f"x{k}" for k in range(60_000)))]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string")
+    labels = spark.createDataFrame([(1, 1, 0)] * 5 + [(2, 0, 0), (None, 1, 1), (3, None, 0)], "doc_id bigint, quality int, toxic int")
+    assert 0 < quality.rated(table, labels, 200).count() < 400
+    assert quality.MAX_FEATURES * 0.8 < len(quality._some(quality.features(rows[-1][1].encode()))) < quality.MAX_FEATURES * 1.2
+
+
+CLASHES = "_id _same same row m n copy of rate _source _rate _n _copy _graded accepted expected_grade tail_prob hits lost size line".split()
+
+
+def test_columns_that_clash_with_helpers(spark):
+    draw = random.Random(5)
+    rows = [(k, " ".join(draw.choice(WORDS) + str(draw.randrange(9)) for _ in range(20)), "en", "s", 9, *["x"] * len(CLASHES)) for k in range(20)]
+    kind = "doc_id bigint, text string, lang string, source string, n_chars bigint, " + ", ".join(f"{c} string" for c in CLASHES)
+    table = spark.createDataFrame([*rows, (77, *rows[0][1:])], kind)
+    model = quality.fit([], np.array([], int))
+    bench = spark.createDataFrame([(0, "nothing alike " * 9)], "item_id bigint, text string")
+    for got, n in ((simhash.keep_one(table), 20), (mixing.mix_documents(table), 21), (quality.keep(table, model), 21), (decontam.clean(table, bench), 21)):
+        assert got.columns == table.columns and got.count() == n
+        assert got.agg(F.min("accepted"), F.max("_id")).first() == ("x", "x")
+    graded = quality.grade(table, model)
+    assert len(set(graded.columns)) == len(graded.columns) and graded.agg(F.min("accepted")).first()[0] is True
+    assert pii.redact(table).columns == table.columns
+    for run in (linededup.summary, simhash.cluster, pii.find, licenses.scan, sharding.assign, mixing.plan_mix, rules.judge):
+        assert run(table).count() == 21
+
+
+def test_language_sample_is_bounded(spark):
+    """One id with many rows, and one very long text: the driver gets windows, equal ones once."""
+    rows = [(2, "la même chose " * 3, "fr")] * 3000 + [(2, f"the thing {k} " * 9, "en") for k in range(3000)] + [(4, "abc " * 200_000, "en")]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    got = langid.sample(table, per_lang=50).collect()
+    assert sum(r.lang == "en" for r in got) < 100 and sum(r.lang == "fr" for r in got) <= 1 and max(len(r.w) for r in got) <= 4 * langid.SPAN
 
 
 def test_ordinal_slope_by_differences():
