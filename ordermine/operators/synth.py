@@ -63,7 +63,7 @@ def plant(matrix: DataFrame, clusters: int, share: float, length: int, width: in
     return rows.select("object_id", F.when(F.col("planted").isNull(), F.col("vals")).otherwise(moved).alias("vals"), "planted", "order")
 
 
-def literal(spark: SparkSession, objects: int = 799, width: int = 18, clusters: int = 8, share: float = 0.9, length: int = 9, variance: float = 1e-3, seed: int = 7) -> DataFrame:
+def literal(spark: SparkSession, objects: int = 799, width: int = 18, clusters: int = 8, share: float = 0.9, length: int = 8, variance: float = 5e-3, seed: int = 7) -> DataFrame:
     """A planted matrix of the published size: ``object_id``, ``vals``, ``planted``, ``order``, with noise over all cells."""
     cell = F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda k: normal(seed, F.col("object_id"), k))
     plain = spark.range(objects).select(F.col("id").alias("object_id"), cell.alias("vals"))

@@ -757,7 +757,7 @@ def greedy_distributed(spark, sf_dir):
 
 
 def planted_rows(spark) -> DataFrame:
-    """799 objects by 18 attributes: normal values, 8 hidden clusters on 9 attributes over nine tenths of the objects, and noise."""
+    """799 objects by 18 attributes: normal values, 8 hidden clusters on 8 attributes over nine tenths of the objects, and noise."""
     return _once(spark, ("planted", "rows"), lambda: save(synth.literal(spark)))
 
 

@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from ordermine.functions.udf import fisher_p
-from ordermine.operators import cost, experiments, lineage, merge, robustness, significance, strict, synth
+from ordermine.operators import cost, experiments, greedy, lineage, merge, robustness, significance, strict, synth
 from ordermine.operators.kernel import rises
 from ordermine.plans import workloads
 from ordermine.schema import fraction, reaches
@@ -52,6 +52,65 @@ def test_fisher_equals_exact_fractions(spark):
         assert math.isclose(10**r.p, float(sum(x for x in mass if x <= own)), rel_tol=1e-6)
 
 
+def test_fisher_of_large_tables(spark):
+    """Tables of a million: a tail's sum stops after some standard deviations, the p-value doesn't change."""
+    n = 1_000_000
+    cases = [(k, 400_000, 300_000, n) for k in (119_000, 119_990, 120_000, 120_010, 121_000, 125_000)] + [(40, 5000, 2000, n), (3, 5000, 2000, n)]
+    df = spark.createDataFrame(cases, "k bigint, m bigint, big bigint, n bigint")
+    lf = [0.0] * (n + 1)
+    for i in range(1, n + 1):
+        lf[i] = lf[i - 1] + math.log(i)
+    choose = lambda a, b: lf[a] - lf[b] - lf[a - b]
+    args = [F.col(c) for c in ("k", "m", "big", "n")]
+    for r in df.select("*", significance.log10_p(*args).alias("p"), significance.log10_p(*args, "two-sided").alias("q")).collect():
+        i = np.arange(max(0, r.m + r.big - n), min(r.m, r.big) + 1)
+        mass = np.array([choose(r.big, j) + choose(n - r.big, r.m - j) - choose(n, r.m) for j in i.tolist()])
+        log_sum = lambda x: x.max() + math.log(math.fsum(np.exp(x - x.max())))
+        assert math.isclose(r.p, min(0.0, log_sum(mass[i >= r.k]) / math.log(10)), rel_tol=1e-5, abs_tol=1e-6)
+        own = mass[i == r.k][0]
+        assert math.isclose(r.q, min(0.0, log_sum(mass[mass <= own + 1e-7]) / math.log(10)), rel_tol=1e-4, abs_tol=1e-5)
+
+
+def test_voted_consensus_and_fresh_noise(spark):
+    t = synth.trials(spark, 25, seed=4).cache()
+    held = {}
+    for r in t.collect():
+        held.setdefault(r.trial, []).append((r.vals, r.noise))
+    dc, ds = fraction("0.6"), fraction("0.2")
+    voted = {r.trial: r.sigma_star for r in robustness.tolerant_turning_points(t, consensus="vote").collect()}
+    for trial, rows in held.items():
+        vals, noise = (np.array([x[k] for x in rows]) for k in (0, 1))
+        at = math.sqrt(voted[trial])
+        assert not robustness.is_tolerant(vals + at * 1.01 * noise, dc, ds, consensus="vote")[0] or not robustness.is_tolerant(vals + at * noise, dc, ds, consensus="vote")[0]
+        assert robustness.is_tolerant(vals + 0.5e-4 * noise, dc, ds, consensus="vote")[0]
+    fresh = robustness.fresh_turning_points(t, refine=50).collect()
+    steps = [r.sigma_star / 1e-7 for r in fresh]
+    assert len(fresh) == 50 and all(0 < s <= 1e8 for s in steps)
+    again = robustness.fresh_turning_points(t.repartition(3), refine=50).collect()
+    assert sorted(map(tuple, fresh)) == sorted(map(tuple, again))
+    with pytest.raises(ValueError):
+        robustness.tolerant_turning_points(t, consensus="x")
+
+
+def test_counted_costs_follow_the_models(spark, data):
+    x, m = workloads.mined(spark, data, "supp_year"), workloads.ranked_matrix(spark, data, "supp_year")
+    rows = {r.what: r for r in cost.predicted_and_counted(greedy.run(x, m).metrics, 2, 4).collect()}
+    assert 0.1 < rows["pair_tests"].counted / rows["pair_tests"].predicted < 1.01
+    deep = cost.survivors(greedy.hierarchy(x, m, levels=3).metrics, greedy.run(x, m).metrics).orderBy("groups").collect()
+    assert [r.groups for r in deep] == [1, 2, 4, 8] and all(0 < r.p <= 1 and r.counted_ratio > 0 for r in deep)
+    assert deep[0].counted_ratio == max(r.counted_ratio for r in deep)
+
+
+def test_planted_matrix_of_the_published_size(spark):
+    """At 60 objects and 5 attributes: noise breaks what was planted into many strict clusters, merging brings it together, and
+    more of the merged clusters have more than six strong categories."""
+    rows = {r.model: r for r in workloads.QUERIES["strong_distribution__planted"](spark, "").where("n_strong is null").collect()}
+    assert workloads.planted_matrix(spark).count() == 799 and rows["strict"].clusters > 100
+    assert rows["basic"].clusters < rows["strict"].clusters and abs(rows["basic"].clusters - rows["hierarchical"].clusters) < 0.2 * rows["strict"].clusters
+    share = {k: r.above / r.clusters for k, r in rows.items()}
+    assert share["basic"] >= share["strict"] and share["hierarchical"] >= share["strict"]
+
+
 def test_strong_categories_of_a_planted_matrix(spark):
     rows = [(i, [float((i * 37 + a * 11) % 101) for a in range(6)]) for i in range(400)]
     base = spark.createDataFrame(rows, "object_id bigint, vals array<double>")

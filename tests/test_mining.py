@@ -8,8 +8,10 @@ from itertools import combinations, permutations
 import pytest
 from pyspark.sql import functions as F
 
+from ordermine import storage
 from ordermine.operators import exhaustive, experiments, greedy, lineage, merge, strict, tolerant
 from ordermine.plans import workloads
+from ordermine.schema import COUNTERS, LINEAGE
 from ordermine.sources.matrices import normalise
 
 BROKEN = [(0, [1, 2, 6, 4, 5]), (1, [1, 2, 3, 4, 5]), (2, [1, 2, 3, 4, 5]), (3, [1, 2, 3, 4, 0])]
@@ -265,3 +267,129 @@ def test_plan_costs_are_counted(spark, data):
     m = workloads.ranked_matrix(spark, data, "cust_prio")
     counted = experiments.spark_cost(strict.pair_counts(m))
     assert counted["shuffle_bytes"] > 0 and counted["bytes_read"] > 0 and counted["rows_made"] > 0
+
+
+def test_two_pass_in_many_partitions_and_dfs_bound(spark, monkeypatch):
+    rows = noisy(21, n=60, width=5)
+    m = table(spark, rows)
+    monkeypatch.setattr(strict, "LEAST_LOCAL", 3)
+    assert found(strict.mine(m, 9, 2, strategy="two_pass")) == brute(rows, 9, 2)
+    monkeypatch.setattr(strict, "MAX_DFS_CELLS", 100)
+    with pytest.raises(ValueError, match="cells"):
+        strict.mine(m, 9, 2, strategy="dfs")
+
+
+def test_members_and_support_without_comparing_objects_with_orders(spark):
+    rows = noisy(22, n=70, width=5, holes=0.1)
+    m = table(spark, rows)
+    vals = dict(rows)
+    orders = [[0], [3], [0, 1], [2, 1, 0], [4, 3, 2, 1, 0], [1, 4, 2]]
+    follow = lambda i, o: all(vals[i][a] is not None for a in o) and all(vals[i][a] < vals[i][b] for a, b in zip(o, o[1:], strict=False))
+    given = spark.createDataFrame([(k, o) for k, o in enumerate(orders)], "seq bigint, ord array<int>")
+    got = {tuple(r.ord): r.n for r in strict.support(m, given).collect()}
+    assert got == {tuple(o): sum(follow(i, o) for i in vals) for o in orders}
+    who = {(r.seq, r.object_id) for r in strict.followers(m, given).collect()}
+    assert who == {(k, i) for k, o in enumerate(orders) for i in vals if follow(i, o)}
+    for df in (strict.support(m, given), strict.followers(m, given), strict.mine(m, 9, 2, strategy="occurrence").members):
+        assert "NestedLoop" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_candidates_have_only_frequent_parts(spark):
+    orders = [(0, 1, 2), (1, 2, 3), (0, 2, 3), (0, 1, 3), (1, 2, 0), (2, 3, 4)]
+    frequent = spark.createDataFrame([(list(o), 5) for o in orders], "ord array<int>, n bigint")
+    got = {(tuple(r.ord), x) for r in strict.candidates(frequent, 3).collect() for x in r.nexts}
+    assert got == {((0, 1, 2), 3)}
+
+
+def random_clusters(draw, n, objects):
+    """Clusters with cores, a few objects in nearly all of them."""
+    out = []
+    for k in range(n):
+        who = set(draw.sample(range(objects), draw.randrange(3, 25))) | {0, 1}
+        core = {x for x in who if draw.random() < 0.7} or {0}
+        out.append((k, who, core))
+    return out
+
+
+@pytest.mark.parametrize("delta", ["0.1", "0.34", "1"])
+def test_pair_tests_equal_sets(spark, monkeypatch, delta):
+    monkeypatch.setattr(merge, "SIDE", 16)
+    some = random_clusters(random.Random(8), 70, 60)
+    some += [(70 + k, set(some[k][1]), set(some[k][1])) for k in range(3)]
+    some += [(80 + k, set(some[k][1]), set(some[k][1])) for k in range(3)]
+    clusters = spark.createDataFrame([(k, [0, 1], len(w), len(c)) for k, w, c in some], "seq bigint, ord array<int>, n_objects bigint, n_core bigint")
+    members = spark.createDataFrame([(k, x, x in c, 2) for k, w, c in some for x in w], "seq bigint, object_id bigint, in_core boolean, lcs_len int")
+    d = Fraction(delta)
+    for boundary in ("inclusive", "exclusive"):
+        want = set()
+        for (i, w, c), (j, v, e) in combinations(some, 2):
+            n, u = len(c & e), len(w | v)
+            if n and (n >= d * u if boundary == "inclusive" else n > d * u):
+                want.add((i, j, n, u))
+        assert {tuple(r) for r in merge.overlap_pairs(clusters, members, delta, boundary).collect()} == want
+        assert {tuple(r) for r in merge.overlap_pairs_bits(clusters, members, delta, boundary).collect()} == want
+
+
+def test_a_hot_object_makes_no_pairs_by_itself(spark):
+    """Two thousand clusters that share one object and nothing else."""
+    rows = [(k, x, True, 2) for k in range(2000) for x in (0, 1 + 5 * k, 2 + 5 * k, 3 + 5 * k, 4 + 5 * k)]
+    members = spark.createDataFrame(rows, "seq bigint, object_id bigint, in_core boolean, lcs_len int")
+    clusters = spark.createDataFrame([(k, [0, 1], 5, 5) for k in range(2000)], "seq bigint, ord array<int>, n_objects bigint, n_core bigint")
+    assert merge.overlap_candidates(clusters, members, "0.4").count() == 0
+
+
+def test_components_give_the_flat_result(spark):
+    for seed in (5, 31):
+        rows = noisy(seed, n=14, width=5)
+        m = table(spark, rows)
+        mined = strict.mine(m, 3, 3)
+        base = greedy.run(mined, m, "0.6", "0.4")
+        parts = greedy.by_component(mined, m, "0.6", "0.4")
+        assert final(parts) == final(base) and parts.metrics.first().merges == base.metrics.first().merges
+        assert parts.metrics.first().clusters_in == base.metrics.first().clusters_in
+
+
+def test_distributed_counters_are_the_kernels(spark):
+    rows = noisy(26, n=9, width=4)
+    m = table(spark, rows)
+    mined = strict.mine(m, 3, 3)
+    want = greedy.run(mined, m, "0.6", "0.4", retire=False).metrics.first().asDict()
+    got = greedy.distributed(mined, m, "0.6", "0.4").metrics.first().asDict()
+    assert {c: got[c] for c in COUNTERS} == {c: want[c] for c in COUNTERS} and got["merges"] > 0
+
+
+def test_kernel_of_many_attributes_and_its_bound(spark):
+    width = 300
+    up, down = list(range(width)), [float(width - k) for k in range(width)]
+    swapped = [1, 0, *range(2, width)]
+    m = table(spark, [(0, up), (1, up), (2, swapped), (3, down)])
+    clusters = spark.createDataFrame([(0, [*range(250, 280)], 3, 3), (1, [*range(260, 299)], 3, 3)], "seq bigint, ord array<int>, n_objects bigint, n_core bigint")
+    members = strict.followers(m, clusters)
+    mined = strict.Mined(clusters, members)
+    r = greedy.run(mined, m, "0.6", "0.5")
+    assert [(c.ord, c.n_objects, c.n_core) for c in r.clusters.collect()] == [([*range(250, 299)], 3, 3)]
+    with pytest.raises(Exception, match="more than 1000"):
+        greedy.run(mined, m, "0.6", "0.5", max_bytes=1000).clusters.count()
+
+
+def test_lineage_of_roots_below_roots(spark):
+    edges = [(10, 0), (10, 1), (11, 2), (11, 3), (12, 10), (12, 4), (13, 12), (13, 11), (20, 5), (20, 6)]
+    table_ = spark.createDataFrame([(c, p, 1, 0, 0.5) for c, p in edges], LINEAGE)
+    roots = spark.createDataFrame([(13,), (10,), (20,), (7,)], "seq bigint")
+    got = {(r.root, r.leaf) for r in lineage.leaves(table_, roots).collect()}
+    assert got == {*((13, k) for k in range(5)), (10, 0), (10, 1), (20, 5), (20, 6), (7, 7)}
+    depth = {(r.child, r.parent): r.depth for r in lineage.trace(table_, 13).collect()}
+    assert depth == {(13, 12): 1, (13, 11): 1, (12, 10): 2, (12, 4): 2, (11, 2): 2, (11, 3): 2, (10, 0): 3, (10, 1): 3}
+    chain = spark.createDataFrame([(k + 1, k, 1, 0, 0.5) for k in range(40)], LINEAGE)
+    assert lineage.trace(chain, 40).count() == 40
+
+
+def test_cleared_tables_are_made_again(spark, data):
+    before = workloads.mined(spark, data, "user_type").clusters.count()
+    storage.clear(spark)
+    assert workloads.mined(spark, data, "user_type").clusters.count() == before
+
+
+def test_the_earlier_miner_loses_clusters(spark, data):
+    rows = {r.miner: r for r in workloads.QUERIES["earlier_miner__supp_year"](spark, data).collect()}
+    assert rows["grouped"].lost > 0 and rows["ours"].lost == rows["unordered"].lost == 0
