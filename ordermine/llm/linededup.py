@@ -23,7 +23,7 @@ from ordermine.storage import save
 
 def _keys(text: Column) -> Column:
     """md5 of each line's key in order; null for keys that are never dropped."""
-    return F.transform(lines(text), lambda x: F.when(line_key(x) != "", F.md5(line_key(x))))
+    return F.transform(F.transform(lines(text), line_key), lambda k: F.when(k != "", F.md5(k)))
 
 
 def frequent_lines(docs: DataFrame, min_docs: int = 10) -> DataFrame:

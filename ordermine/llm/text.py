@@ -11,10 +11,13 @@ WORD = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+#: Characters beyond A-Z that have a lower-case form are all of these kinds.
+_CASED = r"[\p{Lu}\p{Lt}\p{Nl}\p{So}&&[^A-Z]]"
+
+
 def ascii_lower(text: Column) -> Column:
-    """Lower-case A-Z only. Pure ASCII takes the fast path, where both mean the same."""
-    plain = F.octet_length(text) == F.char_length(text)
-    return F.when(plain, F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
+    """Lower-case A-Z only. A text without another character that has a lower-case form takes the fast path, where both mean the same."""
+    return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).when(~text.rlike(_CASED), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
 
 
 def whole(text: str = "text") -> Column:
