@@ -33,9 +33,9 @@ def _chance(*columns: Column) -> Column:
 def propagate(linked: DataFrame, shards: int, cap: int, rounds: int = 24) -> DataFrame:
     """``linked`` (``g``, ``label``, ...) after moving rows towards the shards of their group.
 
-    Ends when under a thousandth of the rows asked to move or nothing had room.
+    Ends when no row asks to move to a shard with room, or after ``rounds`` rounds, whatever the number of rows. What is still
+    apart then, as full shards left no room, stays a cut group: :func:`cut_groups` lists them.
     """
-    total = linked.count()
     for k in range(rounds):
         held = {r["label"]: r["n"] for r in linked.groupBy("label").agg(F.count("*").alias("n")).collect()}
         room = [max(0, cap - held.get(s, 0)) for s in range(shards)]
@@ -60,7 +60,7 @@ def propagate(linked: DataFrame, shards: int, cap: int, rounds: int = 24) -> Dat
         )
         asks = save(asks)
         wanted = {r["target"]: r["n"] for r in asks.groupBy("target").agg(F.sum("own").alias("n")).collect()}
-        if sum(wanted.values()) <= total // 1000:
+        if not wanted:
             break
         share = [min(1.0, room[s] / wanted[s]) if wanted.get(s) else 0.0 for s in range(shards)]
         small = F.col("members") * 50 <= cap
@@ -113,7 +113,12 @@ def assign(docs: DataFrame, shards: int = 24) -> DataFrame:
 
 
 def cut_groups(placed: DataFrame, groups: DataFrame) -> DataFrame:
-    """``groups`` (``doc_id``, ``g``) over more than one shard: ``g``, ``shards``, ``rows``."""
+    """``groups`` (``doc_id``, ``g``) over more than one shard: ``g``, ``shards``, ``rows``.
+
+    Rows without a doc_id or group are left out. A doc_id that several rows share counts once for each pair of its rows in the two
+    tables, so ids should be unique here; other columns are ignored.
+    """
+    placed, groups = placed.select("doc_id", "shard"), groups.where("g is not null").select("doc_id", "g")
     return (
         placed.join(groups, "doc_id")
         .groupBy("g")
