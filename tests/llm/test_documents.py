@@ -414,7 +414,7 @@ def test_entire_licenses_wrapped_anyhow(spark, name):
     cases += ["\n".join(" * " + x for x in wrapped(body, 60).split("\n")), wrapped(body, 72).replace("\n", "\r\n"), body.upper(), "© Jane Doe\n" + body]
     got = licenses.scan(spark.createDataFrame(list(enumerate(cases)), "doc_id bigint, text string")).collect()
     assert [r.license for r in got] == [name] * len(cases)
-    broken = re.sub(" and ", " nor ", body, count=1)
+    broken = re.sub("(?i)software", "hardware", body, count=1)
     assert licenses.scan(spark.createDataFrame([(0, broken)], "doc_id bigint, text string")).first().license is None
 
 
