@@ -320,11 +320,14 @@ def cluster(docs: DataFrame, words: int = 3, radius: int = 3, seed: int = 42) ->
 
 
 def _shingle_set(text: Column, words: int) -> Column:
-    @F.arrow_udf("array<bigint>")
+    """The set of shingles as 32-bit hashes. Two long texts of 20 000 words that share nothing share 0.1 of them by chance."""
+
+    @F.arrow_udf("array<int>")
     def run(texts: pa.Array) -> pa.Array:
-        each = [np.unique(shingle_hashes(x.as_py() or b"", words, 0)).view(np.int64) for x in texts.cast(pa.large_binary())]
+        hashed = (shingle_hashes(x.as_py() or b"", words, 0) for x in texts.cast(pa.large_binary()))
+        each = [np.unique((h >> np.uint64(32)).astype(np.uint32)).view(np.int32) for h in hashed]
         ends = np.cumsum([0, *map(len, each)], dtype=np.int32)
-        return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*each, np.empty(0, np.int64)])))
+        return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*each, np.empty(0, np.int32)])))
 
     return run(text)
 
@@ -351,17 +354,18 @@ def alike(edges: DataFrame, sets: DataFrame) -> DataFrame:
     """The ``edges`` (``a``, ``b``) whose ``sets`` (``id``, ``shingles``) have a Jaccard similarity of 0.8 or more, exactly.
 
     The middle of a large group is in an edge of every member; its edges are dealt to several places and its set is copied there.
+    Sets travel to their edges, at every size of the input: a broadcast of the one or the other would only suit small ones.
     """
     uses = edges.select(F.explode(F.array("a", "b")).alias("id")).groupBy("id").agg(F.count("*").alias("n"))
-    sets = sets.join(uses, "id").withColumn("places", F.ceil(F.col("n") / EDGES_A_TASK).cast("int"))
     hot = save(uses.where(F.col("n") > EDGES_A_TASK).select("id", F.ceil(F.col("n") / EDGES_A_TASK).cast("int").alias("places")))
-    copied = sets.select("id", "shingles", F.explode(F.sequence(F.lit(0), F.col("places") - 1)).alias("place"))
+    spread = F.explode(F.sequence(F.lit(0), F.coalesce("places", F.lit(1)) - 1))
+    copied = save(sets.join(hot, "id", "left").select("id", spread.alias("place"), "shingles"))
     rows = edges
     for c in ("a", "b"):
-        spread = rows.join(hot.select(F.col("id").alias(c), "places"), c, "left")
         place = F.pmod(F.xxhash64("a", "b"), F.coalesce("places", F.lit(1))).cast("int")
+        dealt = rows.join(hot.select(F.col("id").alias(c), "places"), c, "left").withColumn(f"place_{c}", place).drop("places")
         own = copied.select(F.col("id").alias(c), F.col("place").alias(f"place_{c}"), F.col("shingles").alias(f"set_{c}"))
-        rows = spread.withColumn(f"place_{c}", place).drop("places").join(own, [c, f"place_{c}"])
+        rows = dealt.join(own.hint("merge"), [c, f"place_{c}"])
     both = F.size(F.array_intersect("set_a", "set_b"))
     return rows.where(9 * both >= 4 * (F.size("set_a") + F.size("set_b"))).select("a", "b")
 
@@ -387,7 +391,7 @@ def keep_one(docs: DataFrame, words: int = 5, radius: int = 32, width: int = 2)
     repeated = prints.count() != prints.select("doc_id", "same").distinct().count()
     members = texts.join(asked, own).select("id", "text")
     members = members.dropDuplicates(["id"]) if repeated else members
-    sets = save(members.select("id", _shingle_set(F.col("text"), words).alias("shingles")))
+    sets = members.select("id", _shingle_set(F.col("text"), words).alias("shingles"))
     links = components(save(alike(edges, sets)))
     losers = links.where("node <> root").join(named, F.col("node") == F.col("id")).select("_id", "_same")
     copies = prints.join(named, F.col("same") == F.col("_same")).where("doc_id <> _id").select(F.col("doc_id").alias("_id"), "_same")

@@ -225,7 +225,7 @@ def test_alike_is_exact(spark, monkeypatch):
     sets += [s[1:] for s in sets]
     n = len(sets)
     edges = spark.createDataFrame([(a, b) for a in range(n) for b in range(a + 1, n)], "a bigint, b bigint")
-    got = {tuple(r) for r in simhash.alike(edges, spark.createDataFrame(list(enumerate(sets)), "id bigint, shingles array<bigint>")).collect()}
+    got = {tuple(r) for r in simhash.alike(edges, spark.createDataFrame(list(enumerate(sets)), "id bigint, shingles array<int>")).collect()}
     assert got == {(a, b) for a in range(n) for b in range(a + 1, n) if 5 * len(set(sets[a]) & set(sets[b])) >= 4 * len(set(sets[a]) | set(sets[b]))}
 
 
