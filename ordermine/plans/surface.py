@@ -52,10 +52,12 @@ def _money(c: str) -> Column:
 
 for _name in ("supp_month", "supp_year", "user_type", "cust_prio", "part_year", "brand_month", "user_hour", "conv_turn", "doc_shape", "page_tags", "bench_chars", "emb8", "emb18"):
 
-    @_query(f"matrix_cells__{_name}", f"select object_id, a::int attr_idx, round(v::double, 4) \"value\" from ({_cells_sql(_name)}) where v is not null")
-    def cells(spark, sf_dir, name=_name):
+    _digits = 9 if _name == "user_type" else 4  # means of a few values can lie halfway between two numbers of four digits
+
+    @_query(f"matrix_cells__{_name}", f"select object_id, a::int attr_idx, round(v::double, {_digits}) \"value\" from ({_cells_sql(_name)}) where v is not null")
+    def cells(spark, sf_dir, name=_name, digits=_digits):
         rows = matrices.matrix(spark, sf_dir, name, "long")
-        return rows.select("object_id", "attr_idx", F.round(F.col("value").cast("double"), 4).alias("value"))
+        return rows.select("object_id", "attr_idx", F.round(F.col("value").cast("double"), digits).alias("value"))
 
 
 _WIDE = f"select object_id, {', '.join(f'max(case when a = {k} then v end)::double v{k}' for k in range(7))} from ({_cells_sql('supp_year')}) group by 1"

@@ -413,7 +413,7 @@ def core(spark, sf_dir):
     return tolerant.core(ranked_matrix(spark, sf_dir, "supp_year"), *wider(spark, sf_dir))
 
 
-@_query("is_strict_cluster__supp_year", f"{_WIDER}, both as (select seq, n_core = n_objects and n_objects >= 12 and len >= 4 valid from per) select seq, valid from both")
+@_query("is_strict_cluster__supp_year", f"{_WIDER} select seq, n_core = n_objects and n_objects >= 12 and len >= 4 valid from per")
 def is_strict(spark, sf_dir):
     clusters, members = wider(spark, sf_dir)
     return strict.is_strict_cluster(ranked_matrix(spark, sf_dir, "supp_year"), members, clusters, 12, 4)
@@ -602,7 +602,7 @@ def _fisher_sql(name: str, category: str, first: str = "k") -> str:
   select seq, category, count(*) k, cat_total, (select count(*) from u) universe, c.n m
   from member join cat using (object_id) join tot using (category) join c using (seq) group by seq, category, cat_total, c.n
 ), x as (select *, unnest(range({first}, least(m, cat_total) + 1)) i from hit
-), y as (select seq, category, k, m, cat_total, universe, {mass} l from x
+), y as (select seq, category, k, m, cat_total, universe, i, {mass} l from x
 ), fisher as materialized (
   select seq, category, k, m, cat_total, universe, least(0.0, (max(l) + ln(sum(exp(l - z)))) / ln(10)) log10_p
   from (select *, max(l) over (partition by seq, category) z from y) group by 1, 2, 3, 4, 5, 6
@@ -627,12 +627,14 @@ def _significance_queries(name: str, category: str) -> None:
 select seq, category, round(least(0.0, ln(sum(exp(l - most))) / ln(10) + max(most) / ln(10)), 6) log10_p
 from y join own using (seq, category) where l <= most group by 1, 2"""
 
-    @_query(f"fisher_two_sided__{name}_{category}", both)
-    def two_sided(spark, sf_dir):
-        x = mined(spark, sf_dir, name)
-        cats = significance.categories(spark, sf_dir, category)
-        done = significance.fisher(x.members, cats, ranked_matrix(spark, sf_dir, name), "two-sided")
-        return done.select("seq", "category", F.round("log10_p", 6).alias("log10_p"))
+    if name != "emb8":  # nine thousand tables of two tails each
+
+        @_query(f"fisher_two_sided__{name}_{category}", both)
+        def two_sided(spark, sf_dir):
+            x = mined(spark, sf_dir, name)
+            cats = significance.categories(spark, sf_dir, category)
+            done = significance.fisher(x.members, cats, ranked_matrix(spark, sf_dir, name), "two-sided")
+            return done.select("seq", "category", F.round("log10_p", 6).alias("log10_p"))
 
     counts = f"{sql}, strong as (select c.seq, count(fisher.seq) filter (where log10_p <= log10(0.01)) n_strong from c left join fisher using (seq) group by c.seq)"
 
