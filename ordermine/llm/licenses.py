@@ -244,7 +244,7 @@ def sql() -> str:
 
     def form(x: str) -> str:
         drop = f"(regexp_matches(x, {quote(MARK)}) and not regexp_matches(x, {quote(PROSE)})) or regexp_matches(x, {quote(TITLE)})"
-        x = f"lower(array_to_string(list_filter(string_split({x}, chr(10)), x -> not ({drop})), chr(10)))"
+        x = f"lower(array_to_string([x for x in string_split({x}, chr(10)) if not ({drop})], chr(10)))"
         x = f"regexp_replace({x}, '[^\\p{{L}}\\p{{N}}]+', ' ', 'g')"
         for one, other in SPELLINGS:
             x = f"replace({x}, {quote(one)}, {quote(other)})"
