@@ -42,6 +42,8 @@ TILE = 8192
 PAIRS_A_TASK, MAX_TASKS = 8, 20_000
 #: The most central documents of a tile, as candidates for the rest.
 HUBS = 32
+#: Documents named to all executors at once (an id and a digest each, some 60 MB); texts are only shuffled to find more than these.
+NAMED = 1_000_000
 #: Candidate pairs of one document that a task verifies, about.
 EDGES_A_TASK = 1000
 M64 = (1 << 64) - 1
@@ -370,6 +372,12 @@ def alike(edges: DataFrame, sets: DataFrame) -> DataFrame:
     return rows.where(9 * both >= 4 * (F.size("set_a") + F.size("set_b"))).select("a", "b")
 
 
+def _told(names: DataFrame) -> DataFrame:
+    """``names`` as a broadcast if they are at most ``NAMED``, whatever the planner would guess; else to be joined by a shuffle."""
+    names = save(names)
+    return F.broadcast(names) if names.count() <= NAMED else names
+
+
 def keep_one(docs: DataFrame, words: int = 5, radius: int = 32, width: int = 2) -> DataFrame:
     """``docs`` with one document, that of the least doc_id, of each group of near copies.
 
@@ -387,7 +395,7 @@ def keep_one(docs: DataFrame, words: int = 5, radius: int = 32, width: int = 2)
     named = reps.select("id", F.col("doc_id").alias("_id"), F.col("same").alias("_same"))
     own = (F.col("doc_id") == F.col("_id")) & (F.col("same") == F.col("_same"))
     edges = save(candidates(reps.select("id", "bits", "size"), radius, width))
-    asked = save(named.join(edges.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi"))
+    asked = _told(named.join(edges.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi"))
     repeated = prints.count() != prints.select("doc_id", "same").distinct().count()
     members = texts.join(asked, own).select("id", "text")
     members = members.dropDuplicates(["id"]) if repeated else members
@@ -395,7 +403,7 @@ def keep_one(docs: DataFrame, words: int = 5, radius: int = 32, width: int = 2)
     links = components(save(alike(edges, sets)))
     losers = links.where("node <> root").join(named, F.col("node") == F.col("id")).select("_id", "_same")
     copies = prints.join(named, F.col("same") == F.col("_same")).where("doc_id <> _id").select(F.col("doc_id").alias("_id"), "_same")
-    gone = save(losers.union(copies).distinct())
+    gone = _told(losers.union(copies).distinct())
     rows = packed(docs).withColumn("same", F.coalesce(digest(F.col("row.text")), F.lit(b"")))
     kept = rows.join(gone, (F.col("row.doc_id") == F.col("_id")) & (F.col("same") == F.col("_same")), "left_anti")
     if repeated:
