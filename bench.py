@@ -31,7 +31,7 @@ def main() -> None:
     from ordermine.storage import save
 
     times: dict[str, float] = {}
-    facts: dict[str, float] = {}
+    facts: dict = {}
 
     def timed(name: str, run):
         began = time.time()
@@ -49,11 +49,29 @@ def main() -> None:
     facts["strict_clusters"] = rows(x.clusters)
     for strategy in ("occurrence", "bitwords", "two_pass"):
         timed(f"phase1_{strategy}", lambda s=strategy: rows(strict.mine(m, least, 4, strategy=s).clusters))
-    for groups in (1, 8, 64):
-        r = timed(f"phase2_groups_{groups}", lambda g=groups: greedy.hierarchy(x, m, levels=g.bit_length() - 1))
-        facts[f"tolerant_groups_{groups}"] = rows(r.clusters)
-        facts[f"overlap_tests_groups_{groups}"] = r.metrics.agg({"overlap_tests": "sum"}).first()[0]
-    timed("phase2_no_prefilter_64", lambda: rows(greedy.hierarchy(x, m, levels=6, prefilter=False).clusters))
+
+    def cell(name: str, mined, ranks, levels: int, **options) -> float:
+        """One cell of runtime by groups: wall seconds, and the kernels' own, in all and of the slowest group of each level."""
+        began = time.time()
+        r = greedy.hierarchy(mined, ranks, levels=levels, **options)
+        n, wall = rows(r.clusters), time.time() - began
+        sums = r.metrics.agg({"overlap_tests": "sum", "merge_tests": "sum", "kernel_seconds": "sum", "slowest_seconds": "sum"}).first().asDict()
+        facts[f"{name}_groups_{2**levels}"] = {"clusters": n, "wall_seconds": round(wall, 2), **{k[4:-1]: round(v, 2) for k, v in sorted(sums.items())}}
+        return round(wall, 3)
+
+    for levels in range(7):
+        wall = cell("phase2", x, m, levels)
+        if levels in (0, 3, 6):  # the others are in the facts only
+            times[f"phase2_groups_{2**levels}"] = wall
+    times["phase2_no_prefilter_64"] = cell("phase2_no_prefilter", x, m, 6, prefilter=False)
+    # The published size and thresholds: 799 objects, 18 attributes, at least 60 objects and 5 attributes.
+    p = save(normalise(synth.literal(spark).select("object_id", "vals")))
+    planted = strict.mine(p, 60, 5, strategy="bitwords")
+    facts["planted_strict_clusters"] = rows(planted.clusters)
+    for levels in range(7):
+        cell("planted", planted, p, levels)
+    for levels in (0, 6):
+        cell("planted_no_prefilter", planted, p, levels, prefilter=False)
     for stop in (4, 2):
         r = timed(f"phase2_stop_{stop}", lambda s=stop: greedy.hierarchy(x, m, levels=6, stop_groups=s))
         facts[f"tolerant_stop_{stop}"] = rows(r.clusters)
