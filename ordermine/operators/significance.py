@@ -76,7 +76,7 @@ def log10_p(k: Column, m: Column, big_k: Column, n: Column, alternative: str = "
         lower = F.log1p(-F.least(F.lit(1.0), F.exp(_sum_from(k - 1, -1, F.greatest(low, k - 1 - reach), m, big_k, n))))
         total = F.when(k > mean, upper).otherwise(F.when(k <= low, F.lit(0.0)).otherwise(lower))
     else:
-        limit = _log_mass(k, m, big_k, n) + 1e-9
+        limit = _log_mass(k, m, big_k, n) + 1e-7  # logarithms of factorials of a million are good to about 1e-8
         # Both tails, each from the mean, or from the table itself if that is further out than the reach.
         far = F.abs(k - mean) + reach
         right = _sum_from(F.least(high, mean + 1), 1, F.least(high, mean + far), m, big_k, n, limit)

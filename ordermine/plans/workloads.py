@@ -623,7 +623,7 @@ def _significance_queries(name: str, category: str) -> None:
         return _fisher(spark, sf_dir, name, category).select("seq", "category", "k", "m", "cat_total", "universe", F.round("log10_p", 6).alias("log10_p"))
 
     mass = _fisher_sql(name, category, "greatest(0, m + cat_total - universe)").split(", fisher as materialized")[0]
-    both = f"""{mass}, own as (select seq, category, l + 1e-9 most from y where i = k)
+    both = f"""{mass}, own as (select seq, category, l + 1e-7 most from y where i = k)
 select seq, category, round(least(0.0, ln(sum(exp(l - most))) / ln(10) + max(most) / ln(10)), 6) log10_p
 from y join own using (seq, category) where l <= most group by 1, 2"""
 
