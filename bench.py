@@ -68,10 +68,9 @@ def main() -> None:
     p = save(normalise(synth.literal(spark).select("object_id", "vals")))
     planted = strict.mine(p, 60, 5, strategy="bitwords")
     facts["planted_strict_clusters"] = rows(planted.clusters)
-    for levels in range(7):
+    for levels in (0, 3, 6):
         cell("planted", planted, p, levels)
-    for levels in (0, 6):
-        cell("planted_no_prefilter", planted, p, levels, prefilter=False)
+    cell("planted_no_prefilter", planted, p, 6, prefilter=False)
     for stop in (4, 2):
         r = timed(f"phase2_stop_{stop}", lambda s=stop: greedy.hierarchy(x, m, levels=6, stop_groups=s))
         facts[f"tolerant_stop_{stop}"] = rows(r.clusters)
