@@ -191,6 +191,19 @@ def test_hierarchy_on_a_table(spark, data):
     assert few.clusters.count() >= r.clusters.count()
 
 
+def test_metrics_count_the_clusters_that_came_in(spark, data):
+    """Not the children born on the way: each level takes in what the one below left."""
+    mined = workloads.mined(spark, data, "supp_year")
+    for levels in (0, 3):
+        r = workloads.merged(spark, data, "supp_year", levels)
+        into = mined.clusters.count()
+        for row in r.metrics.orderBy(F.desc("level")).collect():
+            assert row.clusters_in == into and row.clusters_out == into - row.merges
+            into = row.clusters_out
+        assert into < mined.clusters.count()
+        assert workloads.QUERIES[f"hierarchy_{levels}_conserved__supp_year"](spark, data).first().conserved
+
+
 def test_more_groups_than_clusters(spark):
     m = table(spark, BROKEN)
     mined = strict.mine(m, 2, 4)
