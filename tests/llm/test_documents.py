@@ -210,6 +210,17 @@ def test_keep_one_of_a_large_group(spark, monkeypatch, n):
     assert got == {1000, *range(5000, 5200)}
 
 
+def test_keep_one_of_texts_that_are_only_like_their_neighbours(spark, monkeypatch):
+    """Windows along one long text: three candidates a document leave the chain in pieces."""
+    monkeypatch.setattr(simhash, "TILE", 16)
+    words = [f"w{k}" for k in range(1400)]
+    rows = [(k, " ".join(words[20 * k : 20 * k + 200])) for k in range(60)]
+    sets = [{" ".join(t.split()[i : i + 5]) for i in range(196)} for _, t in rows]
+    assert all((len(x & y) >= 0.8 * len(x | y)) == (abs(i - k) == 1) for i, x in enumerate(sets) for k, y in enumerate(sets) if i != k)
+    got = simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string"))
+    assert [r.doc_id for r in got.collect()] == [0]
+
+
 def test_keep_one_of_texts_that_share_a_doc_id(spark):
     draw = random.Random(14)
     one, two, three = (" ".join(draw.choice(WORDS) + str(draw.randrange(99)) for _ in range(60)) for _ in range(3))
