@@ -48,3 +48,16 @@ def test_whole_table_queries_agree_with_their_sql(spark, data):
         assert want == Counter(repr(tuple(r)) for r in queries[name](spark, data).collect()), name
     raw = "select count(*) from lineitem join orders on o_orderdate >= l_shipdate and o_orderdate < l_shipdate + interval 2 day"
     assert base.execute(raw).fetchone()[0] == sum(r.n for r in queries["join_interval_whole__lineitem"](spark, data).collect())
+
+
+def test_made_up_inputs_come_from_given_tables(spark, data):
+    duckdb = pytest.importorskip("duckdb")
+    queries, sql = entry.queries(), entry.oracle_sql()
+    for name, table in (("hierarchy_ratio", "lineitem"), ("join_lateral__orders", "orders")):
+        base = duckdb.connect()
+        base.execute(f"create view {table} as select * from '{data}/{table}.parquet'")
+        df = queries[name](spark, data)
+        assert [os.path.basename(f) for f in df.inputFiles()] == [f"{table}.parquet"]
+        shown = lambda rows: Counter(tuple(f"{v:.9g}" if isinstance(v, float) else v for v in r) for r in rows)
+        got = shown(df.collect())
+        assert len(got) > 100 and got == shown(base.execute(sql[name]).fetchall()), name
