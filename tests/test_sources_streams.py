@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from ordermine.operators import greedy, strict
 from ordermine.plans import workloads
-from ordermine.sources import files
+from ordermine.sources import files, matrices
 from ordermine.sources.matrices import ATTRS, EVENT_TYPES, matrix, normalise
 from ordermine.storage import clear, load, save, shared_folder
 from ordermine.streaming import matrices as streams
@@ -160,3 +160,11 @@ def test_restart_gives_the_same(spark, slices):
         query = streams.dedup(streams.read(spark, path)).writeStream.format("parquet").option("path", f"{tmp}/out").option("checkpointLocation", f"{tmp}/c_restart").trigger(availableNow=True).start()
         query.awaitTermination()
         assert spark.read.parquet(f"{tmp}/out").count() == events.count()
+
+
+def test_equal_means_are_tied_whatever_the_order_they_are_added_in(spark):
+    cells = [(1, 0, v) for v in (0.1, 0.2, 0.3)] + [(1, 1, v) for v in (0.3, 0.2, 0.1)] + [(1, 2, 0.2), (2, 0, float("nan")), (2, 0, 1.0), (2, 1, 5.0), (2, 2, None)]
+    df = spark.createDataFrame(cells, "object_id bigint, a int, v double").coalesce(1)
+    spec = matrices.MatrixSpec(F.col("object_id"), F.col("a").cast("string"), F.col("v"), ("0", "1", "2"), matrices.exact_mean)
+    m = matrices.normalise(matrices.wide(matrices.long(df, spec), 3))
+    assert {r.object_id: r.ranks for r in m.collect()} == {1: [0, 0, 0], 2: [None, 0, None]}
