@@ -406,3 +406,16 @@ def test_cleared_tables_are_made_again(spark, data):
 def test_the_earlier_miner_loses_clusters(spark, data):
     rows = {r.miner: r for r in workloads.QUERIES["earlier_miner__supp_year"](spark, data).collect()}
     assert rows["grouped"].lost > 0 and rows["ours"].lost == rows["unordered"].lost == 0
+
+
+def test_a_sweep_packs_its_clusters_once(spark, monkeypatch):
+    m = table(spark, BROKEN)
+    mined = strict.mine(m, 2, 4)
+    calls, pack = [], greedy.pack
+    monkeypatch.setattr(greedy, "pack", lambda *x: calls.append(x[2:]) or pack(*x))
+    rows = experiments.sweep(mined, m, ["0.6", "0.8"], ["0.2", "0.5"]).collect()
+    assert calls == [(1, "fifo")]
+    for r in rows:
+        alone = greedy.run(mined, m, r.delta_c, r.delta_s)
+        assert r.final_clusters == alone.clusters.count() and r.merge_tests == alone.metrics.first().merge_tests
+    assert [(r.delta_c, r.delta_s) for r in rows] == [("0.6", "0.2"), ("0.6", "0.5"), ("0.8", "0.2"), ("0.8", "0.5")]
