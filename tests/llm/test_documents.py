@@ -221,6 +221,75 @@ def test_keep_one_of_texts_that_are_only_like_their_neighbours(spark, monkeypatc
     assert [r.doc_id for r in got.collect()] == [0]
 
 
+def edits(draw, base, n, least, most):
+    """``n`` copies of a list of words, ``least`` to ``most`` words of each changed."""
+    out = []
+    for _ in range(n):
+        now = list(base)
+        for k in draw.sample(range(len(base)), draw.randrange(least, most + 1)):
+            now[k] = "x%d" % draw.randrange(10**6)
+        out.append(" ".join(now))
+    return out
+
+
+def test_keep_one_hands_over_few_links_of_a_group_that_stays_apart(spark, monkeypatch):
+    """Copies near enough by their fingerprints and not alike: their pairs go with the square of the group and must not become rows."""
+    monkeypatch.setattr(simhash, "TILE", 64)
+    draw = random.Random(21)
+    n, made = 200, []
+    base = [f"w{k}" for k in range(300)]
+    rows = list(enumerate(edits(draw, base, n, 8, 9)))
+    sets = [shingle_set(t) for _, t in rows]
+    link = {(i, k) for i in range(n) for k in range(i) if 5 * len(sets[i] & sets[k]) >= 4 * len(sets[i] | sets[k])}
+    assert len(link) < n / 2
+    kept = simhash.save
+    monkeypatch.setattr(simhash, "save", lambda df, *c: made.append(kept(df, *c)) or made[-1])
+    got = [r.doc_id for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()]
+    want = groups(set(range(n)), lambda a, b: (max(a, b), min(a, b)) in link)
+    assert sorted(got) == sorted(set(want.values()))
+    assert max(t.count() for t in made if t.columns == ["a", "b"]) <= 3 * n
+
+
+def test_pairs_still_apart_are_found_and_settled(spark, monkeypatch):
+    """Against all pairs: who has a partner by fingerprint, size and marks, and what is alike by sets of any size, over many tiles."""
+    monkeypatch.setattr(simhash, "TILE", 16)
+    monkeypatch.setattr(simhash, "SHINGLES_A_TILE", 900)
+    monkeypatch.setattr(simhash, "PAIRS_AT_ONCE", 50)
+    draw = random.Random(22)
+    texts = []
+    for size, n in ((4, 6), (60, 40), (200, 40), (1500, 4)):
+        base = [f"{size}w{k}" for k in range(size)]
+        texts += edits(draw, base, n, 0, max(1, size // 20))
+    texts += ["", " "]
+    n = len(texts)
+    roots = [draw.randrange(k + 1) if k % 3 == 0 else k for k in range(n)]
+    df = spark.createDataFrame([(k, t, roots[k]) for k, t in enumerate(texts)], "id bigint, text string, root bigint")
+    rows = df.select("id", "root", simhash.set_fingerprint(F.col("text")).alias("f"), simhash._shingle_set(F.col("text"), 5).alias("shingles"))
+    rows = simhash.save(rows.select("id", "root", "f.bits", F.size("shingles").alias("size"), "shingles", simhash._marks(F.col("shingles")).alias("marks")))
+    held = {r.id: r for r in rows.collect()}
+    apart = lambda a, b: sum(((x ^ y) & simhash.M64).bit_count() for x, y in zip(a, b, strict=True))
+
+    def near(a, b, marked):
+        x, y = held[a], held[b]
+        fits = roots[a] != roots[b] and apart(x.bits, y.bits) <= 32 and 5 * min(x.size, y.size) >= 4 * max(x.size, y.size)
+        return fits and (not marked or 9 * apart(x.marks, y.marks) <= x.size + y.size)
+
+    def like(a, b):
+        x, y = set(held[a].shingles), set(held[b].shingles)
+        return near(a, b, False) and 5 * len(x & y) >= 4 * len(x | y)
+
+    pairs_ = [(a, b) for a in range(n) for b in range(a + 1, n)]
+    assert all(near(a, b, True) for a, b in pairs_ if like(a, b))
+    for marked, columns in ((False, ["id", "root", "bits", "size"]), (True, ["id", "root", "bits", "size", "marks"])):
+        got = [r.id for r in simhash.unsettled(rows.select(columns), 32, 2).collect()]
+        assert sorted(got) == sorted({k for p in pairs_ if near(*p, marked) for k in p})
+    links = [tuple(r) for r in simhash.settle(rows.drop("marks"), 32, 2).collect()]
+    wanted = [p for p in pairs_ if like(*p)]
+    assert set(links) <= set(wanted) and len(wanted) > 100
+    join = lambda edges: groups(set(range(n)), lambda a, b, e=frozenset(edges): (min(a, b), max(a, b)) in e or roots[a] == roots[b])
+    assert join(links) == join(wanted)
+
+
 def test_keep_one_of_texts_that_share_a_doc_id(spark):
     draw = random.Random(14)
     one, two, three = (" ".join(draw.choice(WORDS) + str(draw.randrange(99)) for _ in range(60)) for _ in range(3))
